@@ -105,7 +105,7 @@ def thresholds(documents: DataFrame, *, lang: str = "lang", source: str = "sourc
     sketched = materialise(sketched, "quality-sketches")
     merged = lambda keys, tag: sketched.groupBy(*keys).agg(F.sum("n").alias(f"n_{tag}"), *(F.kll_merge_agg_double(m).alias(f"{m}_{tag}") for m in MEASURES))
     by_lang = merged(["g_lang"], "lang")
-    joined = sketched.join(by_lang, "g_lang").crossJoin(merged([], "all"))
+    joined = sketched.join(by_lang, "g_lang").withColumn("g_one", F.lit(1)).join(F.broadcast(merged([], "all").withColumn("g_one", F.lit(1))), "g_one")  # one row
     out = [F.col("g_lang"), F.col("g_source")]
     for m, (width, low) in MEASURES.items():
         sketch = F.when(F.col("n") >= min_rows, F.col(m)).when(F.col("n_lang") >= min_rows, F.col(f"{m}_lang")).otherwise(F.col(f"{m}_all"))

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ngraph.llm import quality
+from ngraph.llm import packing, quality, secrets, token_files, tokens
 from ngraph.llm.common import table
 
 
@@ -18,3 +18,24 @@ def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {"op1_quality_rules": op1_quality_rules}
 ORACLES: dict[str, str] = {}
+
+
+def op10_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    rows, base, every = secrets.scanned(docs, secrets.fitted(spark, docs))
+    n = lambda rank: F.size(F.filter(F.col(base), lambda s: s["rank"] == rank)).cast("long")
+    return rows.select("doc_id", n(0).alias("n_assign"), n(1).alias("n_access"), n(2).alias("n_hex"), F.sha2(secrets.described(F.col(base)), 256).alias("base_sha256"), secrets.described(F.col(every)).alias("spans"))
+
+
+QUERIES["op10_secret_scans"] = op10_secret_scans
+
+
+def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.packed(table(spark, sf_dir, "documents"), tokens.public_path("word_bpe_49k.json"), 1)
+
+
+def op5_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_files.round_trip(table(spark, sf_dir, "documents"), tokens.public_path("byte_bpe_50k.json"), 0)
+
+
+QUERIES |= {"op4_packing": op4_packing, "op5_token_files": op5_token_files}
