@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ngraph.llm import packing, quality, secrets, token_files, tokens
-from ngraph.llm.common import table
+from ngraph.llm import decontamination, packing, quality, secrets, suffix_tree, token_files, tokens, toxicity
+from ngraph.llm.common import crc_mod, table
 
 
 def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -39,3 +39,31 @@ def op5_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES |= {"op4_packing": op4_packing, "op5_token_files": op5_token_files}
+
+
+def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    held = crc_mod("doc_id", 4) == 2
+    texts, marks = toxicity.labelled_sample(docs, table(spark, sf_dir, "labels"), ~held)
+    rows = toxicity.scored(docs, toxicity.fit(texts, marks))
+    return rows.select("doc_id", held.alias("held_out"), "score", (F.col("score") >= toxicity.THRESHOLD).cast("int").alias("predicted"))
+
+
+def op3_suffix_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    held = suffix_tree.held_out()
+    rows = suffix_tree.scored(table(spark, sf_dir, "documents").select("doc_id", "text"), ~held)
+    return rows.select("doc_id", held.alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")
+
+
+QUERIES |= {"op2_toxicity": op2_toxicity, "op3_suffix_tree": op3_suffix_tree}
+
+
+def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    rows, verdict = decontamination.matched(docs, table(spark, sf_dir, "benchmark"))
+    v = F.col(verdict)
+    return rows.select("doc_id", v["n_words"].alias("n_words"), v["n_hit"].alias("n_hit"), F.size(v["item_ids"]).cast("long").alias("n_items"), F.sha2(F.array_join(v["item_ids"], ","), 256).alias("items_sha256"), (v["n_hit"] > 0).alias("contaminated"))
+
+
+QUERIES["op7_decontamination"] = op7_decontamination
+ORACLES["op7_decontamination"] = decontamination.ORACLE
