@@ -29,7 +29,9 @@ from ngraph.llm.textkernel import Texts, Words
 
 #: Bounds of the fitting sample: rows labelled 1 and rows labelled 0.
 SAMPLE = (3000, 6000)
-LANDMARKS = 256
+LANDMARKS = 512
+#: Rounds in which the clean words that score highest join the negative strings.
+ROUNDS = 3
 DECAY = 0.7
 REACH = 6
 THRESHOLD = 0.3
@@ -190,6 +192,29 @@ def _vocabulary(texts: list[str]) -> list[set[bytes]]:
     return [{w for w in set(each.findall(t.encode().lower())) if len(w.translate(None, _DROPPED)) >= 3} for t in texts]
 
 
+def _distinct(sets: list[set[bytes]]) -> list[int]:
+    """Numbers of the word sets that are no near copies of earlier ones, by pairs of least hashes."""
+    import zlib
+
+    seen, out = set(), []
+    for i, words in enumerate(sets):
+        codes = np.array([zlib.crc32(w) for w in words], np.uint64)
+        keys = {(k, int((codes * np.uint64(2 * k + 3) % np.uint64(4_294_967_291)).min()), int((codes * np.uint64(2 * k + 101) % np.uint64(4_294_967_279)).min())) for k in range(4)} if len(codes) else {(-1, 0, 0)}
+        if not keys & seen:
+            out.append(i)
+        seen |= keys
+    return out
+
+
+def _disguised(words: list[bytes], rng: np.random.Generator, each: int = 4) -> list[bytes]:
+    """Copies of the words with one letter put in somewhere inside."""
+    out = []
+    for w in words:
+        for at in rng.integers(1, max(2, len(w)), each).tolist():
+            out.append(w[:at] + bytes([97 + int(rng.integers(26))]) + w[at:])
+    return out
+
+
 def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS) -> Model:
     """Train on labelled texts: the machine on two thirds of them, the logistic curve on the rest."""
     y = np.asarray(labels)
@@ -200,33 +225,41 @@ def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS) -> Mode
     sets = _vocabulary([t for t, h in zip(texts, held, strict=True) if not h])
     seen = y[~held]
     toxic, clean = {}, {}
-    for words, label in zip(sets, seen, strict=True):
-        into = toxic if label else clean
-        for w in words:
+    for k in _distinct(sets):
+        into = toxic if seen[k] else clean
+        for w in sets[k]:
             into[w] = into.get(w, 0) + 1
     chance = min(0.9, max(1, int((seen == 1).sum())) / len(seen))
     # a word counts as typical when so many toxic rows would hardly hold it by chance, whatever the size of the vocabulary
     least = (math.log(len(toxic) + 1) + 3) / -math.log(chance)
-    positive = sorted(w for w, n in toxic.items() if n >= max(3.0, least) and clean.get(w, 0) <= 0.02 * n)
+    positive = sorted((w for w, n in toxic.items() if n >= max(3.0, least) and clean.get(w, 0) <= 0.02 * n), key=lambda w: (-toxic[w], w))[:4_000]
     rng = np.random.Generator(np.random.PCG64(7))
-    negative = sorted(w for w in clean if w not in set(positive))
-    if not positive or not negative:
+    known = set(positive)
+    others = sorted(w for w in clean if w not in known)
+    if not positive or not others:
         return never
-    negative = [negative[i] for i in rng.permutation(len(negative))[:20_000]] + sorted(clean, key=lambda w: (-clean[w], w))[:2_000]
-    positive = [positive[i] for i in rng.permutation(len(positive))[:4_000]]
-    marks = [*positive[: landmarks // 2], *negative[: landmarks - min(len(positive), landmarks // 2)]]
-    at = Strings.of(marks)
-    values, vectors = np.linalg.eigh(kernel(at, at).astype(np.float64))
-    use = values > 1e-4 * values.max()
-    whiten = vectors[:, use] / np.sqrt(values[use])
-    x = kernel(Strings.of([*positive, *negative]), at) @ whiten
-    sign = np.r_[np.ones(len(positive)), -np.ones(len(negative))]
-    weight = np.r_[np.full(len(positive), len(negative) / len(positive)), np.ones(len(negative))] / len(negative) * 2_000
-    w = squared_hinge(x, sign, weight, ridge=0.1)
-    alpha = whiten @ w[:-1]
-    owner, code, scaled = at.features()
-    table = np.zeros(1 << 15)
-    np.add.at(table, code, scaled * alpha[owner])
+    others = [others[i] for i in rng.permutation(len(others))[:100_000]]
+    hard = Strings.of(others)
+    negative = others[:10_000]
+    typical = positive
+    positive = [*typical, *_disguised(typical, rng)]
+    for turn in range(ROUNDS + 1):
+        half = min(len(typical), landmarks // 2)
+        at = Strings.of([*typical[:half], *negative[-(landmarks - half) :]])
+        values, vectors = np.linalg.eigh(kernel(at, at).astype(np.float64))
+        use = values > 1e-5 * values.max()
+        whiten = vectors[:, use] / np.sqrt(values[use])
+        x = kernel(Strings.of([*positive, *negative]), at) @ whiten
+        sign = np.r_[np.ones(len(positive)), -np.ones(len(negative))]
+        weight = np.r_[np.full(len(typical), 4.0), np.ones(len(positive) - len(typical)), np.ones(len(negative))]
+        w = squared_hinge(x, sign, weight, ridge=0.05)
+        alpha = whiten @ w[:-1]
+        owner, code, scaled = at.features()
+        table = np.zeros(1 << 15)
+        np.add.at(table, code, scaled * alpha[owner])
+        if turn < ROUNDS:
+            worst = np.argsort(-hard.decision(table), kind="stable")[:3_000]
+            negative = list(dict.fromkeys([*negative, *(others[i] for i in worst[::-1])]))
     model = Model(table, float(w[-1]), 1.0, 0.0)
     rest = [t for t, h in zip(texts, held, strict=True) if h]
     model.slope, model.offset = logistic(model.decisions(pa.array(rest)), y[held]) if rest else (4.0, 0.0)
