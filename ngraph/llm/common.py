@@ -2,14 +2,14 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ngraph.runtime import materialise, scratch_dir  # noqa: F401
+
 #: Text bytes that one numpy pass works on; a longer single text is a pass of its own.
 PASS_BYTES = 3 << 20
 
@@ -18,27 +18,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def scratch_dir(spark: SparkSession) -> str:
-    """The shared folder for intermediates: spark.checkpoint.dir, or a temporary one where that is unset."""
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        base = f"file://{tempfile.mkdtemp(prefix='scratch-')}"
-        try:
-            spark.conf.set("spark.checkpoint.dir", base)
-        except Exception as fixed:  # a session may refuse to change it; the folder itself still serves
-            if "CANNOT_MODIFY" not in str(fixed):
-                raise
-    return base.rstrip("/")
-
-
-def materialise(df: DataFrame, tag: str) -> DataFrame:
-    """Write df once as Parquet in the shared folder and read it back: cuts lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = f"{scratch_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def slices(batches: Iterable[pa.RecordBatch], column: str, limit: int = PASS_BYTES) -> Iterator[pa.RecordBatch]:
     """Cut Arrow batches into runs of rows whose texts hold about `limit` bytes; no text is cut."""
     import numpy as np

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ngraph.llm import decontamination, packing, quality, secrets, suffix_tree, token_files, tokens, toxicity
+from ngraph.llm import decontamination, jaccard, packing, quality, secrets, substrings, suffix_tree, token_files, tokens, toxicity
 from ngraph.llm.common import crc_mod, table
 
 
@@ -67,3 +67,19 @@ def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES["op7_decontamination"] = op7_decontamination
 ORACLES["op7_decontamination"] = decontamination.ORACLE
+
+
+def op8_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = substrings.deduplicated(table(spark, sf_dir, "documents").select("doc_id", "text"), with_text=False)
+    return rows.select(F.col("doc_key").alias("doc_id"), "n_words", "n_removed", "kept_sha256")
+
+
+QUERIES["op8_substring_dedup"] = op8_substring_dedup
+
+
+def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    classes, _ = jaccard.joined(table(spark, sf_dir, "documents").select("doc_id", "text"), n=4, percent=85)
+    return classes.select(F.col("doc_key").alias("doc_id"), "n_shingles", F.col("component").alias("component_id"))
+
+
+QUERIES["op9_jaccard_join"] = op9_jaccard_join

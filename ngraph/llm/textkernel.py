@@ -126,9 +126,8 @@ class Words:
 
     def covered(self, at: np.ndarray, n: int | np.ndarray) -> np.ndarray:
         """Which words lie in a run of n words that begins at one of `at`."""
-        edge = np.zeros(len(self.start) + 1, np.int32)
-        np.add.at(edge, at, 1) if not _ascending(at) else edge.__setitem__(at, edge[at] + 1)
-        np.subtract.at(edge, at + n, 1)
+        m = len(self.start) + 1
+        edge = np.bincount(at, minlength=m) - np.bincount(at + n, minlength=m)
         return np.cumsum(edge[:-1]) > 0
 
     def per_text(self, flags: np.ndarray) -> np.ndarray:
@@ -137,10 +136,6 @@ class Words:
         return sums[self.first[1:]] - sums[self.first[:-1]]
 
 
-def _ascending(at: np.ndarray) -> bool:
-    return len(at) < 2 or bool((np.diff(at) > 0).all())
-
-
 def repeats(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """For each key: does it occur more than once; and is it an occurrence after the first (in index order)."""
     if not len(keys):
