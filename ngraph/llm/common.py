@@ -10,8 +10,8 @@ from pyspark.sql import functions as F
 
 from ngraph.runtime import materialise, scratch_dir  # noqa: F401
 
-#: Text bytes that one numpy pass works on; a longer single text is a pass of its own.
-PASS_BYTES = 3 << 20
+#: Text bytes that one numpy pass works on; a longer single text is a pass of its own. Some 40 bytes of arrays each.
+PASS_BYTES = 2_000_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

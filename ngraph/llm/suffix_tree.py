@@ -69,9 +69,9 @@ class Stream:
         keep = words.inside.copy()
         inner = np.flatnonzero(words.doc[1:] == words.doc[:-1]) if len(words.doc) else np.zeros(0, np.int64)
         keep[words.end[inner]] = True  # one separator after each word but a text's last
-        lead = np.zeros(len(data) + 1, np.int64)
+        lead = np.zeros(len(data) + 1, np.int32)
         is_lead = data >= 0xC0
-        lead[1:][is_lead] = (data[is_lead] & 0x3F).astype(np.int64) + 1
+        lead[1:][is_lead] = (data[is_lead] & 0x3F).astype(np.int32) + 1
         keep &= ~is_lead
         place = np.flatnonzero(keep)
         counts = texts.per_text(keep)
@@ -79,25 +79,25 @@ class Stream:
         at = np.arange(len(place)) + doc
         n = len(place) + texts.n
         self.first = np.concatenate([[0], np.cumsum(counts + 1)])
-        self.symbol = np.zeros(n, np.int64)
+        self.symbol = np.zeros(n, np.int32)
         byte = data[place]
         self.symbol[at] = _SYMBOL[byte]
-        emit = _LOWER[byte]
+        emit = _LOWER[byte].astype(np.int32)
         tail = byte >= 0x80
         emit[tail] = 256 + lead[place[tail]] * 64 + (byte[tail] & 0x3F)
         emit[self.symbol[at] == SPACE] = 32
-        self.emit = np.zeros(n, np.int64)
+        self.emit = np.zeros(n, np.int32)
         self.emit[at] = emit
-        self.emit[self.first[1:] - 1] = 0
-        since = np.arange(n) - np.repeat(self.first[:-1], counts + 1)
-        self.context = np.zeros(n, np.int64)
+        since = (np.arange(n) - np.repeat(self.first[:-1], counts + 1)).astype(np.int32)
+        self.context = np.zeros(n, np.int32)
         scale = 1
         for k in range(1, DEPTH + 1):
-            self.context[k:] += np.where(since[k:] >= k, self.symbol[:-k], END) * scale if n > k else 0
+            if n > k:
+                self.context[k:] += np.where(since[k:] >= k, self.symbol[:-k], END) * np.int32(scale)
             scale *= ALPHABET
 
     def sums(self, values: np.ndarray) -> np.ndarray:
-        return np.add.reduceat(values, self.first[:-1]) if len(self.first) > 1 else np.zeros(0)
+        return np.add.reduceat(values, self.first[:-1], dtype=np.float64) if len(self.first) > 1 else np.zeros(0)
 
 
 def _merge(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
@@ -116,11 +116,11 @@ def run_counts(documents: DataFrame, text: str = "text") -> DataFrame:
         parts, emitted = [], np.zeros(_EMIT, np.int64)
         for piece in slices(batches, "text"):
             stream = Stream(Words(Texts(piece.column("text"))))
-            codes = np.sort((stream.context * ALPHABET + stream.symbol).astype(np.uint32))
+            codes = np.sort(stream.context * np.int32(ALPHABET) + stream.symbol)
             first = np.flatnonzero(np.append(True, codes[1:] != codes[:-1]))
             parts.append((codes[first].astype(np.int64), np.diff(np.append(first, len(codes)))))
             emitted += np.bincount(stream.emit, minlength=_EMIT)
-            if len(parts) >= 16:
+            if len(parts) >= 8:
                 parts = [_merge(parts)]
         if parts:
             keys, counts = _merge(parts)
@@ -150,7 +150,7 @@ class Tree:
     def scores(self, words: Words) -> np.ndarray:
         stream = Stream(words)
         state = self.table()[stream.context]
-        return stream.sums(self.logp[state * ALPHABET + stream.symbol] + self.emission[stream.emit])
+        return stream.sums(self.logp[state * np.int32(ALPHABET) + stream.symbol] + self.emission[stream.emit])
 
 
 def build(counts: DataFrame, least_share: float = LEAST_SHARE, prior: float = PRIOR, gain: float = GAIN) -> Tree:
@@ -206,7 +206,7 @@ def _emission(emitted: np.ndarray) -> np.ndarray:
     smooth = np.where(symbol >= 0, emitted + 0.5, 0.0)
     smooth[[0, 32]] = 1.0
     total = np.bincount(np.maximum(symbol, 0), weights=smooth, minlength=ALPHABET)
-    return np.log10(np.maximum(smooth, 1e-12) / np.maximum(total[np.maximum(symbol, 0)], 1e-12))
+    return np.log10(np.maximum(smooth, 1e-12) / np.maximum(total[np.maximum(symbol, 0)], 1e-12)).astype(np.float32)
 
 
 PACKED = "bucket int, hashes binary, trained binary, pairs binary, pair_doc binary, pair_n binary, docs array<bigint>, own binary"
