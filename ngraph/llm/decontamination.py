@@ -41,9 +41,9 @@ def _key(column: Column) -> Column:
     return F.coalesce(column.cast("long"), F.lit(_NO_ID))
 
 
-def windows_of(benchmark: DataFrame, *, item: str = "item_id", text: str = "text", window: int = WINDOW) -> DataFrame:
-    """Distinct windows: window_id, words, size, items (the item ids, as strings, that contain it)."""
-    words = benchmark.where(F.col(item).isNotNull()).select(F.col(item).cast("string").alias("item"), words_of(F.col(text)).alias("w")).where(F.size("w") > 0)
+def windows_of(benchmark: DataFrame, *, item: str = "item_id", text: str = "text", window: int = WINDOW, least: int = 1) -> DataFrame:
+    """Distinct windows of items of `least` words or more: window_id, words, size, items (ids, as strings, that contain it)."""
+    words = benchmark.where(F.col(item).isNotNull()).select(F.col(item).cast("string").alias("item"), words_of(F.col(text)).alias("w")).where(F.size("w") >= max(1, least))
     size = F.least(F.lit(window), F.size("w"))
     starts = F.sequence(F.lit(1), F.size("w") - size + 1)
     each = words.select("item", F.explode(F.transform(starts, lambda s: F.slice(F.col("w"), s, size))).alias("words"))
@@ -73,9 +73,9 @@ def anchored(windows: DataFrame, counts: DataFrame, anchors: int = ANCHORS) -> D
     return ranked.select("window_id", F.slice(first, 1, anchors).alias("anchors"))
 
 
-def candidates(documents: DataFrame, benchmark: DataFrame, *, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text", window: int = WINDOW, anchors: int = ANCHORS) -> tuple[DataFrame, DataFrame]:
+def candidates(documents: DataFrame, benchmark: DataFrame, *, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text", window: int = WINDOW, anchors: int = ANCHORS, least: int = 1) -> tuple[DataFrame, DataFrame]:
     """Places (doc_key, start, window_id) where a window's rarest terms stand as in the window; and the windows."""
-    windows = materialise(windows_of(benchmark, item=item, text=item_text, window=window), "benchmark-windows")
+    windows = materialise(windows_of(benchmark, item=item, text=item_text, window=window, least=least), "benchmark-windows")
     n_windows = windows.count()
     terms = windows.select(F.explode("words").alias("term")).distinct()
     counts = materialise(term_counts(documents, maybe_broadcast(terms, n_windows * window, BROADCAST_ROWS), text), "term-counts")

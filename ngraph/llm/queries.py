@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ngraph.llm import decontamination, jaccard, packing, quality, secrets, substrings, suffix_tree, token_files, tokens, toxicity
+from ngraph.llm import decontamination, html_text, jaccard, packing, quality, secrets, substrings, suffix_tree, token_files, tokens, toxicity
 from ngraph.llm.common import crc_mod, table
 
 
@@ -83,3 +83,10 @@ def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES["op9_jaccard_join"] = op9_jaccard_join
+
+
+def op6_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_text.extracted(table(spark, sf_dir, "pages").select("page_id", "url", "html")).drop("html")
+
+
+QUERIES["op6_html_text"] = op6_html_text
