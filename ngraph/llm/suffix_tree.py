@@ -6,7 +6,9 @@ DEPTH + 1 symbols; Spark sums them, and contexts of up to DEPTH symbols with at
 are gathered, at most DEPTH / LEAST_SHARE of them whatever the corpus. A context stays in the tree if its next-symbol
 distribution diverges from its nearest kept suffix's by more than a description-length bound. Distributions are
 smoothed towards the suffix's. Scoring takes, at each place, the longest suffix state, and adds the chance of
-the character within its class, so that the score is a log10 probability of the text.
+the character within its class: `tree_score` is the log10 probability of the text's symbols in a row. `score` is that
+of its tokens: a word's chance is its discounted corpus count, and the discounts are dealt out to all words, seen or not,
+by the tree's chance of their spelling between two spaces.
 
 The baseline needs every word's corpus count for every word of every document. Each slice of texts ships its
 distinct words once, packed by hash bucket, with (document, occurrences) lists; a bucket's task adds the counts and
@@ -38,6 +40,8 @@ PRIOR = 12.0
 GAIN = 2.0
 ALPHABET = 48
 END, SPACE = 0, 1
+#: Taken from each known word's count and dealt out to all words by their spelling.
+DISCOUNT = 0.75
 END_HASH = np.uint64(0x0123456789ABCDEF)
 _EMIT = 256 + 65 * 64
 
@@ -63,7 +67,8 @@ _LOWER[65:91] += 32
 class Stream:
     """Symbols of a slice of texts, the codes of the contexts before them, and what each symbol stands for."""
 
-    def __init__(self, words: Words):
+    def __init__(self, words: Words, border: int = END):
+        """`border` stands before and after each text: the end symbol, or a space where texts are single words."""
         texts = words.texts
         data = texts.data
         keep = words.inside.copy()
@@ -88,12 +93,15 @@ class Stream:
         emit[self.symbol[at] == SPACE] = 32
         self.emit = np.zeros(n, np.int32)
         self.emit[at] = emit
+        self.symbol[self.first[1:] - 1] = border
+        self.emit[self.first[1:] - 1] = 32 if border == SPACE else 0
         since = (np.arange(n) - np.repeat(self.first[:-1], counts + 1)).astype(np.int32)
         self.context = np.zeros(n, np.int32)
         scale = 1
         for k in range(1, DEPTH + 1):
             if n > k:
                 self.context[k:] += np.where(since[k:] >= k, self.symbol[:-k], END) * np.int32(scale)
+            self.context[since == k - 1] += np.int32(border * scale)
             scale *= ALPHABET
 
     def sums(self, values: np.ndarray) -> np.ndarray:
@@ -147,8 +155,9 @@ class Tree:
             self._table = table
         return self._table
 
-    def scores(self, words: Words) -> np.ndarray:
-        stream = Stream(words)
+    def scores(self, words: Words, border: int = END) -> np.ndarray:
+        """log10 probability of each text."""
+        stream = Stream(words, border)
         state = self.table()[stream.context]
         return stream.sums(self.logp[state * np.int32(ALPHABET) + stream.symbol] + self.emission[stream.emit])
 
@@ -209,7 +218,7 @@ def _emission(emitted: np.ndarray) -> np.ndarray:
     return np.log10(np.maximum(smooth, 1e-12) / np.maximum(total[np.maximum(symbol, 0)], 1e-12)).astype(np.float32)
 
 
-PACKED = "bucket int, hashes binary, trained binary, pairs binary, pair_doc binary, pair_n binary, docs array<bigint>, own binary"
+PACKED = "bucket int, hashes binary, trained binary, spelled binary, pairs binary, pair_doc binary, pair_n binary, docs array<bigint>, own binary"
 
 
 def _pack(piece: pa.RecordBatch, tree: Tree, buckets: int):
@@ -219,7 +228,10 @@ def _pack(piece: pa.RecordBatch, tree: Tree, buckets: int):
     train = piece.column("train").to_numpy(zero_copy_only=False).astype(bool)
     hashes = np.concatenate([words.hash, np.full(texts.n, END_HASH)])
     doc = np.concatenate([words.doc, np.arange(texts.n)])
-    keys, inverse = np.unique(hashes, return_inverse=True)
+    keys, sample, inverse = np.unique(hashes, return_index=True, return_inverse=True)
+    spelled = np.full(len(keys), -300.0, np.float32)
+    real = np.flatnonzero(sample < len(words.hash))
+    spelled[real] = tree.scores(words.only(sample[real]), SPACE)
     rank = (mix(keys) % np.uint64(buckets)).astype(np.int64)
     order = np.argsort(rank, kind="stable")  # words by bucket, then hash
     new_place = np.empty(len(keys), np.int64)
@@ -231,18 +243,18 @@ def _pack(piece: pa.RecordBatch, tree: Tree, buckets: int):
     pair_word, pair_doc = pair[first] // texts.n, (pair[first] % texts.n).astype(np.uint32)
     trained = np.bincount(pair_word, weights=pair_n * train[pair_doc], minlength=len(keys)).astype(np.uint32)
     pairs = np.bincount(pair_word, minlength=len(keys)).astype(np.uint32)
-    keys = keys[order]
+    keys, spelled = keys[order], spelled[order]
     word_at = np.searchsorted(rank[order], np.arange(buckets + 1))
     pair_at = np.concatenate([[0], np.cumsum(pairs, dtype=np.int64)])[word_at]
     ids = piece.column("doc_id").to_pylist()
     own = np.stack([words.count + 1.0, tree.scores(words)]).tobytes()
     home = int(keys[0] % np.uint64(buckets)) if len(keys) else 0
-    rows = [(b, keys[i:j].tobytes(), trained[i:j].tobytes(), pairs[i:j].tobytes(), pair_doc[s:t].tobytes(), pair_n[s:t].tobytes(), ids, own if b == home else None) for b in range(buckets) for i, j, s, t in [(word_at[b], word_at[b + 1], pair_at[b], pair_at[b + 1])] if j > i or b == home]
-    kinds = [pa.int32(), *[pa.binary()] * 5, pa.list_(pa.int64()), pa.binary()]
-    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["bucket", "hashes", "trained", "pairs", "pair_doc", "pair_n", "docs", "own"])
+    rows = [(b, keys[i:j].tobytes(), trained[i:j].tobytes(), spelled[i:j].tobytes(), pairs[i:j].tobytes(), pair_doc[s:t].tobytes(), pair_n[s:t].tobytes(), ids, own if b == home else None) for b in range(buckets) for i, j, s, t in [(word_at[b], word_at[b + 1], pair_at[b], pair_at[b + 1])] if j > i or b == home]
+    kinds = [pa.int32(), *[pa.binary()] * 6, pa.list_(pa.int64()), pa.binary()]
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["bucket", "hashes", "trained", "spelled", "pairs", "pair_doc", "pair_n", "docs", "own"])
 
 
-PARTIAL = "doc_id long, total boolean, n_tokens double, tree double, logs double, known long, train_tokens long, distinct long"
+PARTIAL = "doc_id long, total boolean, n_tokens double, tree double, logs double, mixed double, known long, train_tokens long, distinct long"
 
 
 def _joined(table: pa.Table, name: str, kind) -> tuple[np.ndarray, np.ndarray]:
@@ -250,7 +262,7 @@ def _joined(table: pa.Table, name: str, kind) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate(values) if values else np.zeros(0, kind), np.array([len(v) for v in values])
 
 
-def _reduce(table: pa.Table) -> pa.Table:
+def _reduce(table: pa.Table, buckets: int) -> pa.Table:
     """Corpus counts of a bucket's words, and what they add to each document's sums."""
     hashes, sizes = _joined(table, "hashes", np.uint64)
     trained, _ = _joined(table, "trained", np.uint32)
@@ -265,6 +277,11 @@ def _reduce(table: pa.Table) -> pa.Table:
     place = pair_doc + np.repeat(base[:-1], pair_sizes)
     n = int(base[-1])
     logs = np.bincount(place, weights=pair_n * np.log10(of_pair + 0.1), minlength=n)
+    spelled, _ = _joined(table, "spelled", np.float32)
+    # discounted count, and the discounts of all words dealt out by spelling; words are hashed evenly over buckets
+    escape = DISCOUNT * max(1, int((count > 0).sum())) * buckets
+    chance = np.maximum(count[inverse] - DISCOUNT, 0) + escape * 10.0 ** np.maximum(spelled.astype(np.float64), -300)
+    mixed = np.bincount(place, weights=pair_n * np.log10(np.repeat(chance, pairs)), minlength=n)
     known = np.bincount(place, weights=pair_n * (of_pair > 0), minlength=n).astype(np.int64)
     own = np.zeros((2, n))
     for at, raw in zip(base.tolist(), table.column("own").to_pylist(), strict=False):
@@ -275,12 +292,12 @@ def _reduce(table: pa.Table) -> pa.Table:
     flat = pa.array([i for x in ids for i in x], pa.int64()).take(pa.array(touched))
     m, zero = len(touched), np.zeros(1)
     with_total = lambda values, last: pa.array(np.append(values, last))
-    columns = [pa.concat_arrays([flat, pa.nulls(1, pa.int64())]), pa.array([False] * m + [True]), with_total(own[0][touched], zero), with_total(own[1][touched], zero), with_total(logs[touched], zero), with_total(known[touched], np.int64(0)), with_total(np.zeros(m, np.int64), np.int64(trained.sum())), with_total(np.zeros(m, np.int64), np.int64((count > 0).sum()))]
-    return pa.Table.from_arrays(columns, ["doc_id", "total", "n_tokens", "tree", "logs", "known", "train_tokens", "distinct"])
+    columns = [pa.concat_arrays([flat, pa.nulls(1, pa.int64())]), pa.array([False] * m + [True]), with_total(own[0][touched], zero), with_total(own[1][touched], zero), with_total(logs[touched], zero), with_total(mixed[touched], zero), with_total(known[touched], np.int64(0)), with_total(np.zeros(m, np.int64), np.int64(trained.sum())), with_total(np.zeros(m, np.int64), np.int64((count > 0).sum()))]
+    return pa.Table.from_arrays(columns, ["doc_id", "total", "n_tokens", "tree", "logs", "mixed", "known", "train_tokens", "distinct"])
 
 
 def scored(documents: DataFrame, train: Column, *, key: str = "doc_id", text: str = "text", least_share: float = LEAST_SHARE) -> DataFrame:
-    """doc_id, n_tokens, n_known, train_tokens, base_score, score; `train` marks the rows to learn from."""
+    """doc_id, n_tokens, n_known, train_tokens, base_score, score, tree_score; `train` marks the rows to learn from."""
     spark = documents.sparkSession
     rows = documents.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))
     tree = build(materialise(run_counts(rows.where("train")), "symbol-runs"), least_share)
@@ -291,12 +308,12 @@ def scored(documents: DataFrame, train: Column, *, key: str = "doc_id", text: st
         for piece in slices(batches, "text"):
             yield _pack(piece, held.value, buckets)
 
-    partial = rows.mapInArrow(run, PACKED).groupBy("bucket").applyInArrow(lambda t: _reduce(t), PARTIAL)
-    sums = materialise(partial.groupBy("doc_id", "total").agg(*(F.sum(c).alias(c) for c in ("n_tokens", "tree", "logs", "known", "train_tokens", "distinct"))), "word-sums")
+    partial = rows.mapInArrow(run, PACKED).groupBy("bucket").applyInArrow(lambda t: _reduce(t, buckets), PARTIAL)
+    sums = materialise(partial.groupBy("doc_id", "total").agg(*(F.sum(c).alias(c) for c in ("n_tokens", "tree", "logs", "mixed", "known", "train_tokens", "distinct"))), "word-sums")
     totals = sums.where("total").select(F.col("train_tokens").alias("all_tokens"), F.col("distinct").alias("all_distinct"))  # one row
     out = sums.where("NOT total").withColumn("one", F.lit(1)).join(F.broadcast(totals.withColumn("one", F.lit(1))), "one")
     denominator = F.log10(F.col("all_tokens") + 0.1 * (F.col("all_distinct") + 1))
-    return out.select("doc_id", F.col("n_tokens").cast("long").alias("n_tokens"), F.col("known").alias("n_known"), F.col("all_tokens").alias("train_tokens"), (F.col("logs") - F.col("n_tokens") * denominator).alias("base_score"), F.col("tree").alias("score"))
+    return out.select("doc_id", F.col("n_tokens").cast("long").alias("n_tokens"), F.col("known").alias("n_known"), F.col("all_tokens").alias("train_tokens"), (F.col("logs") - F.col("n_tokens") * denominator).alias("base_score"), (F.col("mixed") - F.col("n_tokens") * F.log10(F.greatest(F.col("all_tokens"), F.lit(1)))).alias("score"), F.col("tree").alias("tree_score"))
 
 
 def held_out(key: str = "doc_id") -> Column:

@@ -124,6 +124,15 @@ class Words:
             return at, mix(out)
         return at, segment_hash(self.hash, at, at + n)
 
+    def only(self, which: np.ndarray) -> Words:
+        """The chosen words, each as a text of its own."""
+        length = self.end[which] - self.start[which]
+        off = np.concatenate([[0], np.cumsum(length)])
+        at = np.repeat(self.start[which] - off[:-1], length) + np.arange(int(off[-1]))
+        texts = Texts.__new__(Texts)
+        texts.data, texts.off, texts.n = self.texts.data[at], off, len(which)
+        return Words(texts, self._fold)
+
     def covered(self, at: np.ndarray, n: int | np.ndarray) -> np.ndarray:
         """Which words lie in a run of n words that begins at one of `at`."""
         m = len(self.start) + 1
