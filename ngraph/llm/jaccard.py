@@ -169,6 +169,25 @@ def least_overlap(a: np.ndarray, b: np.ndarray, percent: int) -> np.ndarray:
     return (percent * (a + b) + 99 + percent) // (100 + percent)
 
 
+def _may_link(na: np.ndarray, nb: np.ndarray, at_a: np.ndarray, at_b: np.ndarray, percent: int) -> np.ndarray:
+    """Length and positional filters of two sets whose first common shingle stands at these places."""
+    return (100 * np.minimum(na, nb) >= percent * np.maximum(na, nb)) & (np.minimum(na - at_a, nb - at_b) >= least_overlap(na, nb, percent))
+
+
+def _has_partner(marks: np.ndarray, n: np.ndarray, place: np.ndarray, percent: int, small: int = 16) -> np.ndarray:
+    """Which entries (sorted by mark) pass the filters with another of their group; all of groups of over `small`."""
+    if not len(marks):
+        return np.zeros(0, bool)
+    first = np.flatnonzero(np.append(True, marks[1:] != marks[:-1]))
+    size = np.diff(np.append(first, len(marks)))
+    out = np.repeat(size > small, size)
+    for k in range(1, min(small, len(marks))):
+        good = (marks[k:] == marks[:-k]) & _may_link(n[:-k], n[k:], place[:-k], place[k:], percent)
+        out[:-k] |= good
+        out[k:] |= good
+    return out
+
+
 def _stars(table: pa.Table, percent: int) -> pa.Table:
     """Every group's members against its smallest id, one row for each such pair of the bucket."""
     get = lambda name, kind: [np.frombuffer(x, kind) for x in table.column(name).to_pylist()]
@@ -183,6 +202,8 @@ def _stars(table: pa.Table, percent: int) -> pa.Table:
     new = np.ones(len(doc), bool)
     new[1:] = (marks[1:] != marks[:-1]) | (sigs[doc][1:] != sigs[doc][:-1])
     marks, doc, place = marks[new], doc[new], place[new]
+    possible = _has_partner(marks, sizes[doc], place, percent)
+    marks, doc, place = marks[possible], doc[possible], place[possible]
     order = np.lexsort((keys[doc], marks))
     marks, doc, place = marks[order], doc[order], place[order]
     first = np.flatnonzero(np.append(True, marks[1:] != marks[:-1])) if len(marks) else np.zeros(0, np.int64)
@@ -192,7 +213,7 @@ def _stars(table: pa.Table, percent: int) -> pa.Table:
     lead, member = lead[other], other
     a, b, pa_, pb = keys[doc[lead]], keys[doc[member]], place[lead], place[member]
     na, nb = sizes[doc[lead]], sizes[doc[member]]
-    likely = (100 * np.minimum(na, nb) >= percent * np.maximum(na, nb)) & (1 + np.minimum(na - pa_, nb - pb) - 1 >= least_overlap(na, nb, percent))
+    likely = _may_link(na, nb, pa_, pb, percent)
     group = marks[member].view(np.int64)
     order = np.lexsort((group, b, a))
     a, b, likely, group, na, nb, pa_, pb = (x[order] for x in (a, b, likely, group, na, nb, pa_, pb))
