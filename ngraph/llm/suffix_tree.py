@@ -254,7 +254,11 @@ def _pack(piece: pa.RecordBatch, tree: Tree, buckets: int):
     return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["bucket", "hashes", "trained", "spelled", "pairs", "pair_doc", "pair_n", "docs", "own"])
 
 
-PARTIAL = "doc_id long, total boolean, n_tokens double, tree double, logs double, mixed double, known long, train_tokens long, distinct long"
+#: What a bucket adds to its documents, packed by hash of the document; one row more holds the bucket's own totals.
+PARTIAL = "target int, ids binary, sums binary, train_tokens long, distinct long"
+SUMS = ("n_tokens", "tree", "logs", "mixed", "known")
+SUMMED = "doc_id long, " + ", ".join(f"{c} double" for c in SUMS) + ", train_tokens long, distinct long"
+_NO_ID = -(2**63)
 
 
 def _joined(table: pa.Table, name: str, kind) -> tuple[np.ndarray, np.ndarray]:
@@ -263,7 +267,7 @@ def _joined(table: pa.Table, name: str, kind) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _reduce(table: pa.Table, buckets: int) -> pa.Table:
-    """Corpus counts of a bucket's words, and what they add to each document's sums."""
+    """Corpus counts of a bucket's words, and what they add to each document's sums: at most buckets + 1 rows."""
     hashes, sizes = _joined(table, "hashes", np.uint64)
     trained, _ = _joined(table, "trained", np.uint32)
     pairs, _ = _joined(table, "pairs", np.uint32)
@@ -289,17 +293,34 @@ def _reduce(table: pa.Table, buckets: int) -> pa.Table:
             part = np.frombuffer(raw).reshape(2, -1)
             own[:, at : at + part.shape[1]] = part
     touched = np.flatnonzero((np.bincount(place, minlength=n) > 0) | (own[0] > 0))
-    flat = pa.array([i for x in ids for i in x], pa.int64()).take(pa.array(touched))
-    m, zero = len(touched), np.zeros(1)
-    with_total = lambda values, last: pa.array(np.append(values, last))
-    columns = [pa.concat_arrays([flat, pa.nulls(1, pa.int64())]), pa.array([False] * m + [True]), with_total(own[0][touched], zero), with_total(own[1][touched], zero), with_total(logs[touched], zero), with_total(mixed[touched], zero), with_total(known[touched], np.int64(0)), with_total(np.zeros(m, np.int64), np.int64(trained.sum())), with_total(np.zeros(m, np.int64), np.int64((count > 0).sum()))]
-    return pa.Table.from_arrays(columns, ["doc_id", "total", "n_tokens", "tree", "logs", "mixed", "known", "train_tokens", "distinct"])
+    flat = np.fromiter((i for x in ids for i in x), np.int64, n)[touched]
+    sums = np.stack([own[0], own[1], logs, mixed, known], 1)[touched]
+    rank = (mix(flat.view(np.uint64)) % np.uint64(buckets)).astype(np.int64)
+    order = np.argsort(rank, kind="stable")
+    flat, sums = flat[order], sums[order]
+    bounds = np.searchsorted(rank[order], np.arange(buckets + 1)).tolist()
+    rows = [(t, flat[i:j].tobytes(), sums[i:j].tobytes(), None, None) for t, (i, j) in enumerate(zip(bounds[:-1], bounds[1:], strict=True)) if j > i]
+    rows.append((-1, None, None, int(trained.sum(dtype=np.int64)), int((count > 0).sum())))
+    kinds = [pa.int32(), pa.binary(), pa.binary(), pa.int64(), pa.int64()]
+    return pa.Table.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["target", "ids", "sums", "train_tokens", "distinct"])
+
+
+def _by_document(table: pa.Table) -> pa.Table:
+    """One row a document with its sums; of the totals' target, one row with the totals alone."""
+    whole = [sum(x or 0 for x in table.column(c).to_pylist()) for c in ("train_tokens", "distinct")]
+    if table.column("target")[0].as_py() < 0:
+        return pa.Table.from_arrays([pa.nulls(1, pa.int64()), *[pa.nulls(1, pa.float64())] * len(SUMS), *(pa.array([x], pa.int64()) for x in whole)], ["doc_id", *SUMS, "train_tokens", "distinct"])
+    ids, _ = _joined(table, "ids", np.int64)
+    sums = _joined(table, "sums", np.float64)[0].reshape(-1, len(SUMS))
+    keys, inverse = np.unique(ids, return_inverse=True)
+    columns = [pa.array(np.bincount(inverse, weights=sums[:, k], minlength=len(keys))) for k in range(len(SUMS))]
+    return pa.Table.from_arrays([pa.array(keys), *columns, *[pa.nulls(len(keys), pa.int64())] * 2], ["doc_id", *SUMS, "train_tokens", "distinct"])
 
 
 def scored(documents: DataFrame, train: Column, *, key: str = "doc_id", text: str = "text", least_share: float = LEAST_SHARE) -> DataFrame:
     """doc_id, n_tokens, n_known, train_tokens, base_score, score, tree_score; `train` marks the rows to learn from."""
     spark = documents.sparkSession
-    rows = documents.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))
+    rows = documents.select(F.coalesce(F.col(key).cast("long"), F.lit(_NO_ID)).alias("doc_id"), F.col(text).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))
     tree = build(materialise(run_counts(rows.where("train")), "symbol-runs"), least_share)
     held = spark.sparkContext.broadcast(tree)
     buckets = parallelism(spark)
@@ -309,11 +330,14 @@ def scored(documents: DataFrame, train: Column, *, key: str = "doc_id", text: st
             yield _pack(piece, held.value, buckets)
 
     partial = rows.mapInArrow(run, PACKED).groupBy("bucket").applyInArrow(lambda t: _reduce(t, buckets), PARTIAL)
-    sums = materialise(partial.groupBy("doc_id", "total").agg(*(F.sum(c).alias(c) for c in ("n_tokens", "tree", "logs", "mixed", "known", "train_tokens", "distinct"))), "word-sums")
-    totals = sums.where("total").select(F.col("train_tokens").alias("all_tokens"), F.col("distinct").alias("all_distinct"))  # one row
-    out = sums.where("NOT total").withColumn("one", F.lit(1)).join(F.broadcast(totals.withColumn("one", F.lit(1))), "one")
+    sums = materialise(partial.groupBy("target").applyInArrow(lambda t: _by_document(t), SUMMED), "word-sums")
+    totals = sums.where("doc_id IS NULL").select(F.lit(1).alias("one"), F.col("train_tokens").alias("all_tokens"), F.col("distinct").alias("all_distinct"))  # one row
+    out = sums.where("doc_id IS NOT NULL").withColumn("one", F.lit(1)).join(F.broadcast(totals), "one")
     denominator = F.log10(F.col("all_tokens") + 0.1 * (F.col("all_distinct") + 1))
-    return out.select("doc_id", F.col("n_tokens").cast("long").alias("n_tokens"), F.col("known").alias("n_known"), F.col("all_tokens").alias("train_tokens"), (F.col("logs") - F.col("n_tokens") * denominator).alias("base_score"), (F.col("mixed") - F.col("n_tokens") * F.log10(F.greatest(F.col("all_tokens"), F.lit(1)))).alias("score"), F.col("tree").alias("tree_score"))
+    n = F.col("n_tokens")
+    score = F.col("mixed") - n * F.log10(F.greatest(F.col("all_tokens"), F.lit(1)))
+    ident = F.when(F.col("doc_id") != _NO_ID, F.col("doc_id"))
+    return out.select(ident.alias("doc_id"), n.cast("long").alias("n_tokens"), F.col("known").cast("long").alias("n_known"), F.col("all_tokens").alias("train_tokens"), (F.col("logs") - n * denominator).alias("base_score"), score.alias("score"), F.col("tree").alias("tree_score"))
 
 
 def held_out(key: str = "doc_id") -> Column:
