@@ -25,7 +25,8 @@ def _ranked(rows: DataFrame, k: int) -> DataFrame:
 
 def build(points: DataFrame, k: int, sim: Sim) -> DataFrame:
     """Exact edges from half of all pairs, mirrored; plain joins and expressions."""
-    a, b = points.select(F.col("node_id").alias("a"), F.col("point").alias("pa")), points.select(F.col("node_id").alias("b"), F.col("point").alias("pb"))
+    spread = points.repartition(int(points.sparkSession.conf.get("spark.sql.shuffle.partitions")), "node_id")  # small files would make one task
+    a, b = spread.select(F.col("node_id").alias("a"), F.col("point").alias("pa")), points.select(F.col("node_id").alias("b"), F.col("point").alias("pb"))
     pairs = a.join(b, F.col("a") < F.col("b")).select("a", "b", sim.expr(F.col("pa"), F.col("pb")).alias("sim"))
     both = pairs.select(F.explode(F.array(F.struct(F.col("a").alias("src"), F.col("b").alias("dst")), F.struct(F.col("b").alias("src"), F.col("a").alias("dst")))).alias("e"), "sim")
     return _ranked(both.select("e.src", "e.dst", "sim"), k)
@@ -129,6 +130,7 @@ def search(points: DataFrame, queries: DataFrame, k: int, sim: Sim, blocks: int
 
 def search_joined(points: DataFrame, queries: DataFrame, k: int, sim: Sim) -> DataFrame:
     """The same in expressions alone: queries are broadcast, so they must be few."""
+    points = points.repartition(int(points.sparkSession.conf.get("spark.sql.shuffle.partitions")), "node_id")
     pairs = points.join(F.broadcast(queries.select("query_id", F.col("point").alias("q"))), F.col("query_id") != F.col("node_id"))
     rows = pairs.select("query_id", F.col("node_id").alias("id"), sim.expr(F.col("q"), F.col("point")).alias("sim"))
     return top_k(rows, "query_id", k).select("query_id", "id", "sim", F.col("rank").cast("int").alias("rank"))
