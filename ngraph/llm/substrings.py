@@ -33,7 +33,8 @@ BROADCAST_KEYS = 2_000_000
 _NO_ID = -(2**63)
 _TOP = np.uint64(2**64 - 1)
 PACKED = "bucket int, keys binary, prints binary, hashes binary, docs binary, places binary"
-FOUND = "doc_key long, print long, places binary"
+FOUND = "target int, keys binary, prints binary, counts binary, places binary"
+GATHERED = "doc_key long, print long, places binary"
 
 
 def keyed(documents: DataFrame, key: str, text: str) -> DataFrame:
@@ -117,36 +118,63 @@ class _Bucket:
         high[self.order] = np.repeat(np.maximum.reduceat(ranked, self.first), self.size)
         return low, high
 
-    def found(self, chosen: np.ndarray) -> pa.Table:
-        """The chosen windows' places by document."""
+    def found(self, chosen: np.ndarray, targets: int) -> pa.Table:
+        """The chosen windows' places by document, packed by hash of the document: at most `targets` rows."""
         doc, place = self.doc[chosen], self.place[chosen]
-        order = np.lexsort((place, doc))
-        doc, place = doc[order], place[order]
-        first = np.flatnonzero(np.append(True, doc[1:] != doc[:-1])) if len(doc) else np.zeros(0, np.int64)
-        raw = [p.tobytes() for p in np.split(place, first[1:])] if len(doc) else []
-        return pa.Table.from_arrays([pa.array(self.keys[doc[first]]), pa.array(self.prints[doc[first]]), pa.array(raw, pa.binary())], ["doc_key", "print", "places"])
-
-
-def shared_anchors(table: pa.Table) -> pa.Table:
+        rank = (mix(self.keys.view(np.uint64) ^ mix(self.prints.view(np.uint64))) % np.uint64(targets)).astype(np.int64)[doc]
+        order = np.lexsort((place, doc, rank))
+        doc, place, rank = doc[order], place[order], rank[order]
+        rows = []
+        bounds = np.searchsorted(rank, np.arange(targets + 1)).tolist()
+        for t, (i, j) in enumerate(zip(bounds[:-1], bounds[1:], strict=True)):
+            if j > i:
+                part = doc[i:j]
+                first = np.flatnonzero(np.append(True, part[1:] != part[:-1]))
+                counts = np.diff(np.append(first, j - i)).astype(np.uint32)
+                rows.append((t, self.keys[part[first]].tobytes(), self.prints[part[first]].tobytes(), counts.tobytes(), place[i:j].tobytes()))
+        columns = list(zip(*rows, strict=True)) or [()] * 5
+        kinds = [pa.int32(), *[pa.binary()] * 4]
+        return pa.Table.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], ["target", "keys", "prints", "counts", "places"])
+
+
+def shared_anchors(table: pa.Table, targets: int) -> pa.Table:
     bucket = _Bucket(table)
     low, high = bucket.extent()
-    return bucket.found(np.flatnonzero(low < high))
+    return bucket.found(np.flatnonzero(low < high), targets)
 
 
-def later_windows(table: pa.Table) -> pa.Table:
+def later_windows(table: pa.Table, targets: int) -> pa.Table:
     bucket = _Bucket(table)
-    return bucket.found(np.flatnonzero(bucket.extent()[0] < bucket.key))
+    return bucket.found(np.flatnonzero(bucket.extent()[0] < bucket.key), targets)
+
+
+def _by_document(table: pa.Table) -> pa.Table:
+    """One row a document with all its places, from the packed rows of one target."""
+    get = lambda name, kind: np.concatenate([np.frombuffer(x, kind) for x in table.column(name).to_pylist()])
+    keys, prints, counts = get("keys", np.int64), get("prints", np.int64), get("counts", np.uint32)
+    owner = np.repeat(np.arange(len(keys)), counts)
+    order = np.lexsort((prints, keys))
+    new = np.append(True, (keys[order][1:] != keys[order][:-1]) | (prints[order][1:] != prints[order][:-1]))
+    number = np.empty(len(keys), np.int64)
+    number[order] = np.cumsum(new) - 1
+    chosen = order[new]
+    doc, place = number[owner], get("places", np.uint32)
+    by_doc = np.lexsort((place, doc))
+    raw = place[by_doc].tobytes()
+    ends = np.cumsum(np.bincount(doc, minlength=len(chosen))) * 4
+    bodies = [raw[i:j] for i, j in zip(np.append(0, ends[:-1]).tolist(), ends.tolist(), strict=True)]
+    return pa.Table.from_arrays([pa.array(keys[chosen]), pa.array(prints[chosen]), pa.array(bodies, pa.binary())], ["doc_key", "print", "places"])
 
 
 def gathered(found: DataFrame, tag: str) -> DataFrame:
-    return materialise(found.groupBy("doc_key", "print").agg(F.collect_list("places").alias("parts")), tag)
+    return materialise(found.groupBy("target").applyInArrow(lambda t: _by_document(t), GATHERED), tag)
 
 
 def _places(words: Words, piece: pa.RecordBatch) -> np.ndarray:
     """Word numbers, within the slice, of the places that came with each document."""
     out = [np.zeros(0, np.int64)]
-    for d, parts in enumerate(piece.column("parts").to_pylist()):
-        for raw in parts or ():
+    for d, raw in enumerate(piece.column("places").to_pylist()):
+        if raw:
             out.append(np.frombuffer(raw, np.uint32).astype(np.int64) + words.first[d])
     return np.unique(np.concatenate(out))
 
@@ -162,7 +190,7 @@ def windows_around(words: Words, anchor: np.ndarray, window: int, half: int) ->
 
 
 def removed_windows(rows: DataFrame, window: int = WINDOW) -> DataFrame:
-    """(doc_key, print, parts): starts of the windows that also start in a document with a smaller key."""
+    """(doc_key, print, places): starts of the windows that also start in a document with a smaller key."""
     buckets = parallelism(rows.sparkSession)
     half = (window + 1) // 2
 
@@ -178,9 +206,9 @@ def removed_windows(rows: DataFrame, window: int = WINDOW) -> DataFrame:
             if (out := pack(piece, words, *windows_around(words, _places(words, piece), window, half), buckets)) is not None:
                 yield out
 
-    shared = gathered(rows.mapInArrow(level_one, PACKED).groupBy("bucket").applyInArrow(lambda t: shared_anchors(t), FOUND), "shared-anchors")
+    shared = gathered(rows.mapInArrow(level_one, PACKED).groupBy("bucket").applyInArrow(lambda t: shared_anchors(t, buckets), FOUND), "shared-anchors")
     near = rows.join(maybe_broadcast(shared.select("doc_key", "print"), shared.count(), BROADCAST_KEYS), ["doc_key", "print"], "left_semi").join(shared, ["doc_key", "print"])
-    return gathered(near.mapInArrow(level_two, PACKED).groupBy("bucket").applyInArrow(lambda t: later_windows(t), FOUND), "later-windows")
+    return gathered(near.mapInArrow(level_two, PACKED).groupBy("bucket").applyInArrow(lambda t: later_windows(t, buckets), FOUND), "later-windows")
 
 
 def kept_text(words: Words, keep: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -213,7 +241,7 @@ def deduplicated(documents: DataFrame, *, key: str = "doc_id", text: str = "text
         for piece in slices(batches, "text"):
             words = Words(Texts(piece.column("text")))
             keep = np.ones(len(words.start), bool)
-            if "parts" in piece.schema.names:
+            if "places" in piece.schema.names:
                 keep &= ~words.covered(_places(words, piece), window)
             data, bounds = kept_text(words, keep)
             raw = data.tobytes()
@@ -222,7 +250,7 @@ def deduplicated(documents: DataFrame, *, key: str = "doc_id", text: str = "text
             texts = pa.array([b.decode() for b in bodies]) if with_text else pa.nulls(len(bodies), pa.string())
             yield pa.RecordBatch.from_arrays([piece.column("doc_key"), pa.array(words.count.astype(np.int64)), pa.array(words.count - words.per_text(keep)), texts, shas], ["doc_key", "n_words", "n_removed", "kept_text", "kept_sha256"])
 
-    cut = rows.join(keys, ["doc_key", "print"], "left_semi").join(later, ["doc_key", "print"]).select("doc_key", "text", "parts")
+    cut = rows.join(keys, ["doc_key", "print"], "left_semi").join(later, ["doc_key", "print"]).select("doc_key", "text", "places")
     whole = rows.join(keys, ["doc_key", "print"], "left_anti").select("doc_key", "text")
     out = cut.mapInArrow(finish, OUT).unionByName(whole.mapInArrow(finish, OUT))
     return out.withColumn("doc_key", F.when(F.col("doc_key") != _NO_ID, F.col("doc_key")))
@@ -252,7 +280,7 @@ def repeated(documents: DataFrame, *, key: str = "doc_id", text: str = "text", w
                     yield out
 
         source = rows if before is None else rows.join(before, ["doc_key", "print"])
-        before = gathered(source.mapInArrow(level, PACKED).groupBy("bucket").applyInArrow(lambda t: shared_anchors(t), FOUND), "repeated-windows")
+        before = gathered(source.mapInArrow(level, PACKED).groupBy("bucket").applyInArrow(lambda t: shared_anchors(t, buckets), FOUND), "repeated-windows")
         if not before.take(1):
             break
         levels.append(before.withColumn("length", F.lit(length)))
@@ -260,8 +288,8 @@ def repeated(documents: DataFrame, *, key: str = "doc_id", text: str = "text", w
 
     def unpack(batches):
         for batch in batches:
-            for k, n, parts in zip(*(batch.column(c).to_pylist() for c in ("doc_key", "length", "parts")), strict=True):
-                at = np.unique(np.concatenate([np.frombuffer(x, np.uint32) for x in parts])).astype(np.int64)
+            for k, n, raw in zip(*(batch.column(c).to_pylist() for c in ("doc_key", "length", "places")), strict=True):
+                at = np.frombuffer(raw, np.uint32).astype(np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), n, np.int32)), pa.array(np.full(len(at), k)), pa.array(at)], ["length", "doc_key", "start"])
 
     kind = "length int, doc_key long, start long"
