@@ -402,10 +402,10 @@ def _balanced_sql(shards: int) -> list[str]:
     hashed = lambda tag: O.u(f"'{tag}:'", "CAST(node_id AS VARCHAR)")
     return [
         *MEDOIDS,
-        f"o AS MATERIALIZED (SELECT node_id, point, shard, row_number() OVER (PARTITION BY shard ORDER BY h, node_id) AS at, ceil(count(*) OVER (PARTITION BY shard) * 1.1 / 4) AS cap FROM (SELECT node_id, point, CAST(floor({hashed('shard')} * {shards}) AS BIGINT) AS shard, {hashed('ord')} AS h FROM p))",
-        f"s AS MATERIALIZED (SELECT o.shard, o.at, o.node_id, any_value(o.cap) AS cap, list({O.sim('euclidean3', 'o.point', 'm.point')} ORDER BY m.part) AS sims FROM o, m GROUP BY 1, 2, 3)",
-        "pick AS (SELECT shard, CAST(0 AS BIGINT) AS at, CAST(NULL AS BIGINT) AS node_id, CAST(-1 AS BIGINT) AS best, [0, 0, 0, 0]::BIGINT[] AS sizes FROM s GROUP BY shard UNION ALL "
-        "SELECT shard, at, node_id, best, [sizes[1] + CAST(best = 0 AS BIGINT), sizes[2] + CAST(best = 1 AS BIGINT), sizes[3] + CAST(best = 2 AS BIGINT), sizes[4] + CAST(best = 3 AS BIGINT)] FROM (SELECT c.shard, s.at, s.node_id, c.sizes, list_position(sc, list_max(sc)) - 1 AS best FROM (SELECT c.shard, c.at, c.sizes, list_transform([1, 2, 3, 4], lambda i: CASE WHEN c.sizes[i] < s.cap THEN s.sims[i] * (1.0 - c.sizes[i] / s.cap) ELSE -1.0 END) AS sc FROM pick c JOIN s ON s.shard = c.shard AND s.at = c.at + 1) c JOIN s ON s.shard = c.shard AND s.at = c.at + 1))",
+        f"o AS MATERIALIZED (SELECT node_id, point, shard, row_number() OVER (PARTITION BY shard ORDER BY h, node_id) AS turn, ceil(count(*) OVER (PARTITION BY shard) * 1.1 / 4) AS cap FROM (SELECT node_id, point, CAST(floor({hashed('shard')} * {shards}) AS BIGINT) AS shard, {hashed('ord')} AS h FROM p))",
+        f"s AS MATERIALIZED (SELECT o.shard, o.turn, o.node_id, any_value(o.cap) AS cap, list({O.sim('euclidean3', 'o.point', 'm.point')} ORDER BY m.part) AS sims FROM o, m GROUP BY 1, 2, 3)",
+        "pick AS (SELECT shard, CAST(0 AS BIGINT) AS turn, CAST(NULL AS BIGINT) AS node_id, CAST(-1 AS BIGINT) AS best, [0, 0, 0, 0]::BIGINT[] AS sizes FROM s GROUP BY shard UNION ALL "
+        "SELECT shard, turn, node_id, best, [sizes[1] + CAST(best = 0 AS BIGINT), sizes[2] + CAST(best = 1 AS BIGINT), sizes[3] + CAST(best = 2 AS BIGINT), sizes[4] + CAST(best = 3 AS BIGINT)] FROM (SELECT c.shard, s.turn, s.node_id, c.sizes, list_position(sc, list_max(sc)) - 1 AS best FROM (SELECT c.shard, c.turn, c.sizes, list_transform([1, 2, 3, 4], lambda i: CASE WHEN c.sizes[i] < s.cap THEN s.sims[i] * (1.0 - c.sizes[i] / s.cap) ELSE -1.0 END) AS sc FROM pick c JOIN s ON s.shard = c.shard AND s.turn = c.turn + 1) c JOIN s ON s.shard = c.shard AND s.turn = c.turn + 1))",
     ]
 
 
