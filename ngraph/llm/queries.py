@@ -44,8 +44,8 @@ QUERIES |= {"op4_packing": op4_packing, "op5_token_files": op5_token_files}
 def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     held = crc_mod("doc_id", 4) == 2
-    texts, marks = toxicity.labelled_sample(docs, table(spark, sf_dir, "labels"), ~held)
-    rows = toxicity.scored(docs, toxicity.fit(texts, marks))
+    sample = toxicity.labelled_sample(docs, table(spark, sf_dir, "labels"), crc_mod("id", 4) != 2)
+    rows = toxicity.scored(docs, toxicity.fit_sample(sample))
     return rows.select("doc_id", held.alias("held_out"), "score", (F.col("score") >= toxicity.THRESHOLD).cast("int").alias("predicted"))
 
 

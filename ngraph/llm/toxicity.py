@@ -17,6 +17,8 @@ rows score alike; with no labels of one of the classes, every score is 0; other
 from __future__ import annotations
 
 import math
+import re
+import zlib
 from dataclasses import dataclass
 
 import numpy as np
@@ -28,7 +30,7 @@ from ngraph.llm.common import with_column
 from ngraph.llm.textkernel import Texts, Words
 
 #: Bounds of the fitting sample: rows labelled 1 and rows labelled 0.
-SAMPLE = (3000, 6000)
+SAMPLE = (2000, 4000)
 LANDMARKS = 512
 #: Rounds in which the clean words that score highest join the negative strings.
 ROUNDS = 3
@@ -113,6 +115,7 @@ def kernel(a: Strings, b: Strings) -> np.ndarray:
     owner, code, weight = b.features()
     np.add.at(dense, (owner, code), weight)
     by_code = np.ascontiguousarray(dense.T)
+    del dense
     owner, code, weight = a.features()
     order = np.argsort(owner, kind="stable")
     owner, code, weight = owner[order], code[order], weight[order].astype(np.float32)
@@ -184,26 +187,26 @@ def spelled(words: Words) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 _DROPPED = bytes(b for b in range(256) if _SYMBOL[b] == 0)
 
 
-def _vocabulary(texts: list[str]) -> list[set[bytes]]:
-    """Each text's distinct words of three letters or more, A-Z lowered."""
-    import re
+_WORD = re.compile(rb"[^\x20\x09-\x0D]+")
 
-    each = re.compile(rb"[^\x20\x09-\x0D]+")
-    return [{w for w in set(each.findall(t.encode().lower())) if len(w.translate(None, _DROPPED)) >= 3} for t in texts]
 
+def _vocabulary(text: str) -> set[bytes]:
+    """A text's distinct words of three letters or more, A-Z lowered."""
+    return {w for w in set(_WORD.findall(text.encode().lower())) if len(w.translate(None, _DROPPED)) >= 3}
 
-def _distinct(sets: list[set[bytes]]) -> list[int]:
-    """Numbers of the word sets that are no near copies of earlier ones, by pairs of least hashes."""
-    import zlib
 
-    seen, out = set(), []
-    for i, words in enumerate(sets):
+class _Copies:
+    """Tells whether a word set is a near copy of an earlier one, by pairs of least hashes."""
+
+    def __init__(self):
+        self.seen: set = set()
+
+    def new(self, words: set[bytes]) -> bool:
         codes = np.array([zlib.crc32(w) for w in words], np.uint64)
         keys = {(k, int((codes * np.uint64(2 * k + 3) % np.uint64(4_294_967_291)).min()), int((codes * np.uint64(2 * k + 101) % np.uint64(4_294_967_279)).min())) for k in range(4)} if len(codes) else {(-1, 0, 0)}
-        if not keys & seen:
-            out.append(i)
-        seen |= keys
-    return out
+        fresh = not keys & self.seen
+        self.seen |= keys
+        return fresh
 
 
 def _disguised(words: list[bytes], rng: np.random.Generator, each: int = 4) -> list[bytes]:
@@ -222,13 +225,13 @@ def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS) -> Mode
     if not (y == 1).any() or not (y == 0).any():
         return never
     held = np.arange(len(texts)) % 3 == 2
-    sets = _vocabulary([t for t, h in zip(texts, held, strict=True) if not h])
     seen = y[~held]
-    toxic, clean = {}, {}
-    for k in _distinct(sets):
-        into = toxic if seen[k] else clean
-        for w in sets[k]:
-            into[w] = into.get(w, 0) + 1
+    toxic, clean, copies = {}, {}, _Copies()
+    for text, label, skip in zip(texts, labels, held.tolist(), strict=True):
+        if not skip and copies.new(words := _vocabulary(text)):
+            into = toxic if label else clean
+            for w in words:
+                into[w] = into.get(w, 0) + 1
     chance = min(0.9, max(1, int((seen == 1).sum())) / len(seen))
     # a word counts as typical when so many toxic rows would hardly hold it by chance, whatever the size of the vocabulary
     least = (math.log(len(toxic) + 1) + 3) / -math.log(chance)
@@ -239,6 +242,7 @@ def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS) -> Mode
     if not positive or not others:
         return never
     others = [others[i] for i in rng.permutation(len(others))[:100_000]]
+    del toxic, clean, copies, known
     hard = Strings.of(others)
     negative = others[:10_000]
     typical = positive
@@ -279,14 +283,27 @@ def logistic(value: np.ndarray, y: np.ndarray, ridge: float = 1e-2) -> tuple[flo
     return max(float(w[0]), 0.0), float(w[1])
 
 
-def labelled_sample(documents: DataFrame, labels: DataFrame, usable, *, key: str = "doc_id", text: str = "text", label: str = "toxic", rows: tuple[int, int] = SAMPLE) -> tuple[list[str], list[int]]:
-    """At most `rows` texts labelled 1 and 0 among usable rows, by hash of their id. Only this sample comes to the driver."""
-    known = labels.where(F.col(label).isNotNull() & F.col(key).isNotNull()).select(key, F.col(label).cast("int").alias("y")).where(usable).dropDuplicates([key])
-    pick = lambda y: known.where(F.col("y") == y).orderBy(F.xxhash64(key), key).limit(rows[1 - y])
+def labelled_sample(documents: DataFrame, labels: DataFrame, usable, *, key: str = "doc_id", text: str = "text", label: str = "toxic", rows: tuple[int, int] = SAMPLE) -> DataFrame:
+    """(id, t, y): at most `rows` texts labelled 1 and 0 among usable rows, by hash of their id."""
+    known = labels.where(F.col(label).isNotNull() & F.col(key).isNotNull()).select(F.col(key).alias("id"), F.col(label).cast("int").alias("y")).where(usable).dropDuplicates(["id"])
+    pick = lambda y: known.where(F.col("y") == y).orderBy(F.xxhash64("id"), "id").limit(rows[1 - y])
     sample = F.broadcast(pick(1).unionByName(pick(0)))  # sum(rows) ids at most
-    got = documents.select(key, F.coalesce(F.col(text), F.lit("")).alias("t")).join(sample, key).toPandas()
-    got = got.sort_values([key, "t"])
-    return got["t"].tolist(), got["y"].tolist()
+    return documents.select(F.col(key).alias("id"), F.coalesce(F.col(text), F.lit("")).alias("t")).join(sample, "id")
+
+
+def fit_sample(sample: DataFrame, landmarks: int = LANDMARKS) -> Model:
+    """Train in one task on the bounded sample; the model's 32 ** 3 weights alone come to the driver."""
+    from ngraph.llm.common import release_memory
+
+    def train(table: pa.Table) -> pa.Table:
+        rows = sorted(zip(table.column("id").to_pylist(), table.column("t").to_pylist(), table.column("y").to_pylist(), strict=True))
+        m = fit([r[1] for r in rows], [r[2] for r in rows], landmarks)
+        del rows
+        release_memory()
+        return pa.table({"weight": pa.array([m.weight.tobytes()], pa.binary()), "bias": [m.bias], "slope": [m.slope], "offset": [m.offset]})
+
+    got = sample.withColumn("one", F.lit(1)).groupBy("one").applyInArrow(train, "weight binary, bias double, slope double, offset double").first()
+    return Model(np.frombuffer(got["weight"]), got["bias"], got["slope"], got["offset"]) if got else Model(np.zeros(1 << 15), 0.0, 0.0, -500.0)
 
 
 def scored(documents: DataFrame, model: Model, name: str = "score", text: str = "text") -> DataFrame:
