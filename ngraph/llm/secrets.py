@@ -32,6 +32,8 @@ LEAST_RATIO = 14.0
 SMOOTHING = 0.5
 #: Generated random strings of each form in the default labelled sample (the documented bound of that sample).
 RANDOM_STRINGS = 4000
+#: Words that the generated ordinary identifiers of the default sample are made of.
+PARTS = "access account action active address amount array available balance batch buffer cache category channel client column command config content context count current customer database default description directory document element error event example feature field file filter format function group handler header history image index information instance interface item language length level library license line list local location manager message method model module name network number object operation option order output page parameter parent password path pattern payment position process product profile project property query range record reference region request resource response result return route sample schema score search section select sequence server service session setting source state status storage string style system table target template text thread time title token total type update user value vector version view visible warning width window".split()
 KINDS = ("assign", "access", "hex", "random")
 _SPANS = "array<struct<start:int,rank:int,end:int>>"
 
@@ -73,14 +75,20 @@ def _pair(token: Column, i: Column) -> Column:
 def labelled_sample(documents: DataFrame, text: str = "text", strings: int = RANDOM_STRINGS) -> DataFrame:
     """Default labelled sample (value, is_random).
 
-    Ordinary: every long token of the corpus without digits. Random: `strings` digests in each of five spellings."""
+    Ordinary: every long token of the corpus without digits, and as many identifiers made of PARTS as there are random
+    strings. Random: `strings` digests in each of five spellings."""
     spark = documents.sparkSession
     ordinary = documents.select(F.explode(F.regexp_extract_all(F.coalesce(F.col(text), F.lit("")), F.lit(TOKEN), F.lit(0))).alias("value")).where(~F.col("value").rlike("[0-9]")).withColumn("is_random", F.lit(False))
     h = F.sha2(F.col("id").cast("string"), 512)
     b64 = F.base64(F.unhex(F.substring(h, 1, 48)))
     b36 = F.concat(F.conv(F.substring(h, 1, 14), 16, 36), F.conv(F.substring(h, 20, 14), 16, 36), F.conv(F.substring(h, 40, 14), 16, 36))
     random = spark.range(strings).select(F.explode(F.array(b64, F.translate(b64, "+/", "-_"), b36, F.lower(b36), F.substring(h, 1, 40))).alias("value")).withColumn("is_random", F.lit(True))
-    return ordinary.unionByName(random)
+    part = lambda k: F.element_at(F.array(*map(F.lit, PARTS)), (F.pmod(F.crc32(F.concat(F.col("id").cast("string"), F.lit(f"/{k}")).cast("binary")), F.lit(len(PARTS))) + 1).cast("int"))
+    names = spark.range(strings).select(part(0).alias("a"), part(1).alias("b"), part(2).alias("c"), (F.col("id") % 100).cast("string").alias("n"))
+    a, b, c, n = map(F.col, "abcn")
+    forms = F.array(F.concat_ws("_", a, b, c), F.concat(F.initcap(a), F.initcap(b), F.initcap(c)), F.concat_ws("-", a, b, c), F.upper(F.concat_ws("_", a, b, c)), F.concat(F.concat_ws("/", a, b, c), n))
+    made = names.select(F.explode(forms).alias("value")).withColumn("is_random", F.lit(False))
+    return ordinary.unionByName(made).unionByName(random)
 
 
 def train(samples: DataFrame, smoothing: float = SMOOTHING) -> list[float]:

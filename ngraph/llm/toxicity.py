@@ -11,7 +11,7 @@ the machine did not see, turns it into a score.
 
 Fitting uses at most SAMPLE rows of each label, chosen by a hash of their id; scoring covers every
 whole text in one map pass. Defined results: null and empty texts get the score of a text without words; repeated
-rows score alike; with no labels of one of the classes, every score is 0; other columns pass through.
+rows score alike; with no labels of one of the classes, every score is 0 (under 1e-9); other columns pass through.
 """
 
 from __future__ import annotations
