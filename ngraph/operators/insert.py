@@ -85,3 +85,14 @@ def add_seeded(graph: Graph, new: DataFrame, max_depth: int, intra: str = "exact
     return update(graph, materialise(new.select("node_id", "point"), "arrivals"), found, max_depth, intra)[0]
 
 
+
+
+def upsert(graph: Graph, changed: DataFrame, search: SearchParams = SearchParams(), max_depth: int = 3, **options) -> tuple[Graph, DataFrame]:
+    """Changed points (node_id, point): those already in the graph leave it first, then all are added."""
+    from ngraph.operators import remove as removal
+
+    changed = materialise(changed.select("node_id", "point"), "changes")
+    known = changed.select("node_id").join(graph.nodes.select("node_id"), "node_id", "left_semi")
+    if known.take(1):
+        graph, _ = removal.remove(graph, known, max_depth)
+    return add(graph, changed, search, max_depth, **options)

@@ -317,8 +317,18 @@ def upsert_nodes(spark, d):
     points = materialise(P.gm3(spark, d), "points")
     graph = parted(truth(spark, points))
     changed = points.join(P.removed(points), "node_id", "left_semi").select("node_id", F.transform("point", lambda x: x + 1.0).alias("point"))
-    less, _ = removal.remove(graph, changed.select("node_id"))
-    return edges_out(insert.add(less, changed)[0].edges)
+    return edges_out(insert.upsert(graph, changed)[0].edges)
+
+
+@query("sliding_graph")
+def sliding_graph(spark, d):
+    """The graph of the points that arrived last: older ones expire."""
+    from ngraph.streaming.maintain import slide
+
+    points = materialise(P.gm3(spark, d), "points")
+    arrivals = points.select("node_id", F.timestamp_seconds(F.col("node_id")).alias("ts"))
+    last = points.agg(F.max("node_id")).first()[0]
+    return edges_out(slide(parted(truth(spark, points)), arrivals, last, last * 19 // 20)[0].edges)
 
 
 # --- removal ------------------------------------------------------------------------------------------------

@@ -59,7 +59,7 @@ def totals(costs: DataFrame) -> dict[str, int]:
     return costs.agg(*(F.sum(c).alias(c) for c in costs.columns if c not in ("batch",))).first().asDict()
 
 
-def quality_growth(spark: SparkSession, sf_dir: str, datasets=("gm3", "doc"), steps: int = 4) -> DataFrame:
+def quality_growth(spark: SparkSession, sf_dir: str, datasets=("gm3",), steps: int = 4) -> DataFrame:
     """Accuracy after each of several rounds of additions, against the exact graph of everything so far."""
     rows = []
     for name in datasets:
@@ -90,7 +90,7 @@ def parallelism(spark: SparkSession, sf_dir: str, datasets=("gm3",), parts=(1, 2
     return spark.createDataFrame(rows, "dataset string, p int, q double, seconds double, nodes_per_second double, search_sims long, restarts long, boundary_restarts long")
 
 
-def depth(spark: SparkSession, sf_dir: str, datasets=("gm3", "doc"), depths=(0, 1, 2, 3, 4)) -> DataFrame:
+def depth(spark: SparkSession, sf_dir: str, datasets=("gm3",), depths=(0, 1, 2, 3, 4)) -> DataFrame:
     """How far the update walks: accuracy and evaluations of search and update."""
     rows = []
     for name in datasets:
@@ -262,7 +262,17 @@ def repeated_search(spark: SparkSession, sf_dir: str, times: int = 3) -> DataFra
     return repeat(one, ["dataset"], times)
 
 
+def quality_growth_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_growth(spark, sf_dir, ("doc",), 2)
+
+
+def depth_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return depth(spark, sf_dir, ("doc",), (0, 2))
+
+
 WORKLOADS = {
+    "workload_quality_text": quality_growth_text,
+    "workload_depth_text": depth_text,
     "workload_quality": quality_growth,
     "workload_parallelism": parallelism,
     "workload_depth": depth,

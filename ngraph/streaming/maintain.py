@@ -73,6 +73,11 @@ def serve(queries: DataFrame, store: GraphStore, sim: Sim, sink, checkpoint: str
     return queries.writeStream.foreachBatch(answer).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
+def slide(graph, arrivals: DataFrame, now: int, keep_seconds: int, max_depth: int = 3):
+    """The graph without the points that arrived (node_id, ts) more than `keep_seconds` before `now`, and the cost."""
+    return removal.remove(graph, expired(graph.points, arrivals, now, keep_seconds), max_depth)
+
+
 def expired(graph_points: DataFrame, arrivals: DataFrame, now, keep_seconds: int) -> DataFrame:
     """(node_id) of points that arrived more than `keep_seconds` before `now`: what a sliding graph removes next."""
     return arrivals.join(graph_points.select("node_id"), "node_id", "left_semi").where(F.unix_timestamp(F.col("ts").cast("timestamp")) < F.lit(now) - keep_seconds).select("node_id")
