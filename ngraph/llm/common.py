@@ -11,13 +11,25 @@ from pyspark.sql import functions as F
 from ngraph.runtime import materialise, scratch_dir  # noqa: F401
 
 #: Text bytes that one numpy pass works on; a longer single text is a pass of its own. Some 40 bytes of arrays each.
-PASS_BYTES = 2_000_000
+PASS_BYTES = 1_000_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+#: Rows of an Arrow batch between executors and their Python workers: whole texts are large.
+BATCH_ROWS = 1000
+
+
+def lean(df: DataFrame) -> DataFrame:
+    """df, with the session's Arrow batches kept small enough for whole texts (a setting that may change at run time)."""
+    conf = df.sparkSession.conf
+    if int(conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) > BATCH_ROWS:
+        conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
+    return df
+
+
 def release_memory() -> None:
     """Give memory that freed arrays held back to the system: workers live on through many stages."""
     import ctypes
@@ -55,7 +67,7 @@ def map_slices(df: DataFrame, function: Callable[[pa.RecordBatch], pa.RecordBatc
             if (out := function(piece)) is not None:
                 yield out
 
-    return df.mapInArrow(run, schema)
+    return lean(df).mapInArrow(run, schema)
 
 
 def parallelism(spark: SparkSession) -> int:

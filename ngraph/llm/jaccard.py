@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ngraph.llm.common import materialise, maybe_broadcast, parallelism, slices
+from ngraph.llm.common import lean, materialise, maybe_broadcast, parallelism, slices
 from ngraph.llm.textkernel import Texts, Words, mix, segment_hash
 from ngraph.operators.components import components
 
@@ -41,7 +41,7 @@ _U = np.uint64
 
 
 def keyed(documents: DataFrame, key: str, text: str) -> DataFrame:
-    return documents.select(F.coalesce(F.col(key).cast("long"), F.lit(_NO_ID)).alias("doc_key"), F.col(text).alias("text"))
+    return lean(documents).select(F.coalesce(F.col(key).cast("long"), F.lit(_NO_ID)).alias("doc_key"), F.col(text).alias("text"))
 
 
 def shingle_sets(words: Words, n: int) -> tuple[np.ndarray, np.ndarray]:

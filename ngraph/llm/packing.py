@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ngraph.llm.common import slices
+from ngraph.llm.common import lean, slices
 from ngraph.llm.tokens import encode_with_end
 
 CAPACITY = 2048
@@ -89,7 +89,7 @@ def pack_group(lengths: np.ndarray, capacity: int = CAPACITY, piece: int = PIECE
 def packed(documents: DataFrame, tokenizer_path: str, end_id: int, *, key: str = "doc_id", text: str = "text", capacity: int = CAPACITY, group_docs: int = GROUP_DOCS) -> DataFrame:
     """One row per piece; see SCHEMA. `offset` is the piece's place in its sequence."""
     groups = max(1, math.ceil(documents.count() / group_docs))
-    rows = documents.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    rows = lean(documents).select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
     rows = rows.withColumn("pack_group", F.pmod(F.xxhash64("doc_id", "text"), F.lit(groups)))
 
     def run(group: pa.Table) -> pa.Table:

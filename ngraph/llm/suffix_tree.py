@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ngraph.llm.common import crc_mod, materialise, parallelism, slices
+from ngraph.llm.common import lean, crc_mod, materialise, parallelism, slices
 from ngraph.llm.textkernel import Texts, Words, mix
 
 DEPTH = 4
@@ -320,7 +320,7 @@ def _by_document(table: pa.Table) -> pa.Table:
 def scored(documents: DataFrame, train: Column, *, key: str = "doc_id", text: str = "text", least_share: float = LEAST_SHARE) -> DataFrame:
     """doc_id, n_tokens, n_known, train_tokens, base_score, score, tree_score; `train` marks the rows to learn from."""
     spark = documents.sparkSession
-    rows = documents.select(F.coalesce(F.col(key).cast("long"), F.lit(_NO_ID)).alias("doc_id"), F.col(text).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))
+    rows = lean(documents).select(F.coalesce(F.col(key).cast("long"), F.lit(_NO_ID)).alias("doc_id"), F.col(text).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))
     tree = build(materialise(run_counts(rows.where("train")), "symbol-runs"), least_share)
     held = spark.sparkContext.broadcast(tree)
     buckets = parallelism(spark)

@@ -7,8 +7,6 @@ hashes everywhere, and two different ones collide with a chance of about 2^-64 a
 
 from __future__ import annotations
 
-from functools import lru_cache
-
 import numpy as np
 import pyarrow as pa
 
@@ -34,15 +32,17 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> U(32))
 
 
-@lru_cache(4)
-def _powers(n: int, inverse: bool) -> np.ndarray:
-    out = np.full(n, _INVERSE if inverse else _BASE, np.uint64)
-    out[0] = 1
-    return np.multiply.accumulate(out)
+_held: dict[bool, np.ndarray] = {}
 
 
 def powers(n: int, inverse: bool = False) -> np.ndarray:
-    return _powers(1 << max(12, int(n).bit_length()), inverse)[:n]
+    """The first n powers of the base or of its inverse; one table of each is kept, as long as the longest asked for."""
+    table = _held.get(inverse)
+    if table is None or len(table) < n:
+        table = np.full(1 << max(12, int(n).bit_length()), _INVERSE if inverse else _BASE, np.uint64)
+        table[0] = 1
+        _held[inverse] = table = np.multiply.accumulate(table)
+    return table[:n]
 
 
 def segment_hash(values: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ngraph.llm.common import materialise, scratch_dir, slices
+from ngraph.llm.common import lean, materialise, scratch_dir, slices
 from ngraph.llm.tokens import encode_with_end, encoder
 
 SEQUENCE = 2048
@@ -104,7 +104,7 @@ class SequenceFile:
 
 def write(documents: DataFrame, folder: str, tokenizer_path: str, end_id: int, *, key: str = "doc_id", text: str = "text", length: int = SEQUENCE) -> DataFrame:
     """Write the files into `folder` (a URI all executors reach); returns the manifest, one row a file."""
-    rows = documents.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text")).repartitionByRange("doc_id").sortWithinPartitions("doc_id")
+    rows = lean(documents).select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text")).repartitionByRange("doc_id").sortWithinPartitions("doc_id")
 
     def run(batches):
         from pyspark import TaskContext

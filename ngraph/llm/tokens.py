@@ -15,7 +15,9 @@ import pyarrow as pa
 from ngraph.llm.textkernel import Texts, byte_hash
 
 #: Distinct stretches that a worker keeps; beyond it, it starts anew. About 30 bytes each.
-CACHE_ENTRIES = 3_000_000
+CACHE_ENTRIES = 1_000_000
+#: Strings given to the tokenizer at once: its results are large objects.
+ENCODE_STRINGS = 4096
 
 _BREAK = np.zeros(256, bool)
 _BREAK[[10, 32]] = True
@@ -108,10 +110,14 @@ class Encoder:
         missing = np.flatnonzero(~known)
         if len(missing):
             raw = texts.data.tobytes()
-            strings = [raw[a:b].decode() for a, b in zip(start[sample[missing]].tolist(), end[sample[missing]].tolist(), strict=True)]
-            got = [e.ids for e in self.tokenizer.encode_batch(strings, add_special_tokens=False)]
-            sizes = np.fromiter(map(len, got), np.int64, len(got))
-            flat = np.fromiter((i for ids in got for i in ids), self.dtype, int(sizes.sum()))
+            begin, stop = start[sample[missing]].tolist(), end[sample[missing]].tolist()
+            sizes, parts = np.empty(len(missing), np.int64), []
+            for at in range(0, len(missing), ENCODE_STRINGS):
+                strings = [raw[a:b].decode() for a, b in zip(begin[at : at + ENCODE_STRINGS], stop[at : at + ENCODE_STRINGS], strict=True)]
+                got = [e.ids for e in self.tokenizer.encode_batch(strings, add_special_tokens=False)]
+                sizes[at : at + len(got)] = lengths = np.fromiter(map(len, got), np.int64, len(got))
+                parts.append(np.fromiter((i for ids in got for i in ids), self.dtype, int(lengths.sum())))
+            flat = np.concatenate(parts)
             while self.used + len(flat) > len(self.ids):
                 self.ids = np.concatenate([self.ids, np.zeros(len(self.ids), self.dtype)])
             self.ids[self.used : self.used + len(flat)] = flat
