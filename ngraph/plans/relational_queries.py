@@ -144,10 +144,10 @@ def topk_per_group(spark, d):
     return rows.select("o_custkey", "o_orderkey", F.col("rank").cast("long").alias("rn"))
 
 
-@query("sort_offset", "SELECT d.doc_id, l.quality FROM documents d LEFT JOIN labels l USING (doc_id) ORDER BY l.quality ASC NULLS LAST, d.doc_id LIMIT 50 OFFSET 100")
+@query("sort_offset", "SELECT d.doc_id, coalesce(l.quality, -1) AS quality FROM documents d LEFT JOIN labels l USING (doc_id) ORDER BY l.quality ASC NULLS LAST, d.doc_id LIMIT 50 OFFSET 100")
 def sort_offset(spark, d):
     rows = table(spark, d, "documents").select("doc_id").join(table(spark, d, "labels").select("doc_id", "quality"), "doc_id", "left")
-    return R.page(rows, [F.asc_nulls_last("quality"), "doc_id"], 100, 50)
+    return R.page(rows, [F.asc_nulls_last("quality"), "doc_id"], 100, 50).fillna(-1, ["quality"])
 
 
 @query("join_inner_hash", O.sql([*EMB, DOCS], "SELECT src, dst, lang, source FROM x"))
