@@ -79,28 +79,30 @@ def build_blocked(points: DataFrame, k: int, sim: Sim, blocks: int | None = None
     return _ranked(dealt.groupBy("i", "j").applyInArrow(lambda t: tile(t), EDGES), k)
 
 
-def build_pivot(points: DataFrame, k: int, sim: Sim, pivots: int = 8) -> DataFrame:
+def build_pivot(points: DataFrame, k: int, sim: Sim, pivots: int = 32) -> DataFrame:
     """Exact edges of a metric, with the triangle inequality sparing evaluations.
 
-    Every point knows its distances to a few pivots, and a bound on its k-th distance from the points nearest in
-    pivot order; a pair is evaluated only if its lower bound |d(x, p) - d(y, p)| is within one of their bounds."""
+    Every point belongs to the cell of its nearest pivot, and its cell mates bound its k-th distance. It is then
+    compared only with the cells that reach into that bound: distance to the pivot less the cell's radius."""
     if sim.name not in ("euclidean", "scalar"):
         raise ValueError("pruning by the triangle inequality needs a metric of the form 1 / (1 + distance)")
     chosen = points.orderBy(u("pivot:", F.col("node_id")), "node_id").limit(pivots).agg(F.collect_list("point").alias("pivots"))
     distance = lambda a, b: 1.0 / sim.column(a, b) - 1.0
-    known = points.join(F.broadcast(chosen)).select("node_id", "point", F.transform("pivots", lambda p: distance(F.col("point"), p)).alias("d"))
-    known = materialise(known.withColumn("cell", F.array_position("d", F.array_min("d"))), "pivots")
-    near = known.alias("x").join(known.alias("y"), (F.col("x.cell") == F.col("y.cell")) & (F.col("x.node_id") != F.col("y.node_id")))
+    one = lambda df: F.broadcast(df.withColumn("one", F.lit(1)))  # noqa: E731  a single row
+    known = points.withColumn("one", F.lit(1)).join(one(chosen), "one").select("node_id", "point", F.transform("pivots", lambda p: distance(F.col("point"), p)).alias("d"))
+    known = materialise(known.withColumn("cell", F.array_position("d", F.array_min("d")).cast("int")), "pivots")
+    spread = known.repartition(int(points.sparkSession.conf.get("spark.sql.shuffle.partitions")), "cell")
+    near = spread.alias("x").join(spread.alias("y"), (F.col("x.cell") == F.col("y.cell")) & (F.col("x.node_id") != F.col("y.node_id")))
     guess = near.select(F.col("x.node_id").alias("src"), F.col("y.node_id").alias("dst"), sim.expr(F.col("x.point"), F.col("y.point")).alias("sim"))
-    reach = _ranked(guess, k).groupBy(F.col("src").alias("node_id")).agg(F.count("*").alias("n"), F.min("sim").alias("least"))
-    bounded = known.join(reach, "node_id", "left").withColumn("reach", F.when(F.col("n") == k, 1.0 / F.col("least") - 1.0 + 1e-6).otherwise(F.lit(float("inf"))))
-    bounded = materialise(bounded.select("node_id", "point", "d", "reach"), "pivot-bounds")
-    x, y = bounded.alias("x"), bounded.alias("y")
-    apart = F.array_max(F.zip_with(F.col("x.d"), F.col("y.d"), lambda p, q: F.abs(p - q)))
-    pairs = x.join(y, (F.col("x.node_id") < F.col("y.node_id")) & (apart <= F.greatest(F.col("x.reach"), F.col("y.reach"))))
-    pairs = pairs.select(F.col("x.node_id").alias("a"), F.col("y.node_id").alias("b"), sim.expr(F.col("x.point"), F.col("y.point")).alias("sim"))
-    both = pairs.select("a", "b", "sim").unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b"), "sim"))
-    return _ranked(both.select(F.col("a").alias("src"), F.col("b").alias("dst"), "sim"), k)
+    bound = _ranked(guess, k).groupBy(F.col("src").alias("node_id")).agg(F.count("*").alias("n"), F.min("sim").alias("least"))
+    radii = known.groupBy("cell").agg(F.max(F.array_min("d")).alias("r")).agg(F.map_from_entries(F.collect_list(F.struct("cell", "r"))).alias("radii"))
+    reach = 1.0 / F.col("least") - 1.0
+    asking = known.join(bound, "node_id", "left").withColumn("reach", F.when(F.col("n") == k, reach + 1e-8 * (1.0 + reach) * (1.0 + reach)).otherwise(F.lit(float("inf"))))
+    asking = asking.withColumn("one", F.lit(1)).join(one(radii), "one")
+    cells = F.filter(F.map_keys("radii"), lambda c: F.get("d", c - 1) - F.element_at("radii", c) <= F.col("reach"))
+    dealt = asking.select(F.col("node_id").alias("src"), F.col("point").alias("p"), F.explode(cells).alias("cell"))
+    pairs = dealt.join(known.select("cell", F.col("node_id").alias("dst"), F.col("point").alias("q")), "cell").where("src <> dst")
+    return _ranked(pairs.select("src", "dst", sim.expr(F.col("p"), F.col("q")).alias("sim")), k)
 
 
 def search(points: DataFrame, queries: DataFrame, k: int, sim: Sim, blocks: int | None = None) -> DataFrame:

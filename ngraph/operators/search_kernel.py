@@ -11,7 +11,7 @@ from typing import Any
 
 import numpy as np
 
-from ngraph.functions.similarity import Sim
+from ngraph.functions.similarity import DIGITS, Sim
 
 
 @dataclass
@@ -59,8 +59,16 @@ def walk(graph: Subgraph, query: Any, query_id: int, k: int, sim: Sim, *, budget
     own = np.searchsorted(graph.ids, query_id)
     itself = int(own) if own < n and graph.ids[own] == query_id else -1
 
-    def evaluate(places: np.ndarray) -> np.ndarray:
-        return sim.matrix(query, sim.take(graph.points, places))[0]
+    if sim.name == "euclidean" and query.shape[1] <= 8:  # few coordinates: one short sum a row, in the same order as elsewhere
+        held, centre = graph.points, query[0]
+
+        def evaluate(places: np.ndarray) -> np.ndarray:
+            apart = held[places] - centre
+            return np.round(1.0 / (1.0 + np.sqrt(np.add.reduce(apart * apart, 1))), DIGITS)
+    else:
+
+        def evaluate(places: np.ndarray) -> np.ndarray:
+            return sim.matrix(query, sim.take(graph.points, places))[0]
 
     best = -1.0
     for start in starts.tolist():
