@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from ngraph.functions.similarity import Sim
 from ngraph.operators.graph import Graph, from_edges, top_k
-from ngraph.runtime import materialise
+from ngraph.runtime import dealt, materialise
 from ngraph.sources.points import u
 
 EDGES = "src long, dst long, sim double"
@@ -25,7 +25,7 @@ def _ranked(rows: DataFrame, k: int) -> DataFrame:
 
 def build(points: DataFrame, k: int, sim: Sim) -> DataFrame:
     """Exact edges from half of all pairs, mirrored; plain joins and expressions."""
-    spread = points.repartition(int(points.sparkSession.conf.get("spark.sql.shuffle.partitions")), "node_id")  # small files would make one task
+    spread = dealt(points, "node_id")  # small files would make one task
     a, b = spread.select(F.col("node_id").alias("a"), F.col("point").alias("pa")), points.select(F.col("node_id").alias("b"), F.col("point").alias("pb"))
     pairs = a.join(b, F.col("a") < F.col("b")).select("a", "b", sim.expr(F.col("pa"), F.col("pb")).alias("sim"))
     both = pairs.select(F.explode(F.array(F.struct(F.col("a").alias("src"), F.col("b").alias("dst")), F.struct(F.col("b").alias("src"), F.col("a").alias("dst")))).alias("e"), "sim")
@@ -59,7 +59,7 @@ def build_blocked(points: DataFrame, k: int, sim: Sim, blocks: int | None = None
         blocks = max(1, math.ceil(points.count() / TILE))
     rows = points.select("node_id", "point", F.floor(u("block:", F.col("node_id")) * blocks).cast("int").alias("block"))
     pairs = F.transform(F.sequence(F.lit(0), F.lit(blocks - 1)), lambda o: F.struct(F.least(F.col("block"), o).alias("i"), F.greatest(F.col("block"), o).alias("j")))
-    dealt = rows.select("node_id", "point", "block", F.explode(pairs).alias("t")).select("node_id", "point", "block", "t.i", "t.j")
+    tiles = rows.select("node_id", "point", "block", F.explode(pairs).alias("t")).select("node_id", "point", "block", "t.i", "t.j")
 
     def tile(table: pa.Table) -> pa.Table:
         block = table.column("block").to_numpy()
@@ -76,7 +76,7 @@ def build_blocked(points: DataFrame, k: int, sim: Sim, blocks: int | None = None
         columns = [np.concatenate(x) for x in zip(*out, strict=True)] if out else [np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0)]
         return pa.Table.from_arrays([pa.array(c) for c in columns], ["src", "dst", "sim"])
 
-    return _ranked(dealt.groupBy("i", "j").applyInArrow(lambda t: tile(t), EDGES), k)
+    return _ranked(dealt(tiles, "i", "j", times=2).groupBy("i", "j").applyInArrow(lambda t: tile(t), EDGES), k)
 
 
 def build_pivot(points: DataFrame, k: int, sim: Sim, pivots: int = 32) -> DataFrame:
@@ -91,7 +91,7 @@ def build_pivot(points: DataFrame, k: int, sim: Sim, pivots: int = 32) -> DataFr
     one = lambda df: F.broadcast(df.withColumn("one", F.lit(1)))  # noqa: E731  a single row
     known = points.withColumn("one", F.lit(1)).join(one(chosen), "one").select("node_id", "point", F.transform("pivots", lambda p: distance(F.col("point"), p)).alias("d"))
     known = materialise(known.withColumn("cell", F.array_position("d", F.array_min("d")).cast("int")), "pivots")
-    spread = known.repartition(int(points.sparkSession.conf.get("spark.sql.shuffle.partitions")), "cell")
+    spread = dealt(known, "cell")
     near = spread.alias("x").join(spread.alias("y"), (F.col("x.cell") == F.col("y.cell")) & (F.col("x.node_id") != F.col("y.node_id")))
     guess = near.select(F.col("x.node_id").alias("src"), F.col("y.node_id").alias("dst"), sim.expr(F.col("x.point"), F.col("y.point")).alias("sim"))
     bound = _ranked(guess, k).groupBy(F.col("src").alias("node_id")).agg(F.count("*").alias("n"), F.min("sim").alias("least"))
@@ -100,8 +100,8 @@ def build_pivot(points: DataFrame, k: int, sim: Sim, pivots: int = 32) -> DataFr
     asking = known.join(bound, "node_id", "left").withColumn("reach", F.when(F.col("n") == k, reach + 1e-8 * (1.0 + reach) * (1.0 + reach)).otherwise(F.lit(float("inf"))))
     asking = asking.withColumn("one", F.lit(1)).join(one(radii), "one")
     cells = F.filter(F.map_keys("radii"), lambda c: F.get("d", c - 1) - F.element_at("radii", c) <= F.col("reach"))
-    dealt = asking.select(F.col("node_id").alias("src"), F.col("point").alias("p"), F.explode(cells).alias("cell"))
-    pairs = dealt.join(known.select("cell", F.col("node_id").alias("dst"), F.col("point").alias("q")), "cell").where("src <> dst")
+    asks = dealt(asking.select(F.col("node_id").alias("src"), F.col("point").alias("p"), F.explode(cells).alias("cell")), "cell")
+    pairs = asks.join(known.select("cell", F.col("node_id").alias("dst"), F.col("point").alias("q")), "cell").where("src <> dst")
     return _ranked(pairs.select("src", "dst", sim.expr(F.col("p"), F.col("q")).alias("sim")), k)
 
 
@@ -126,13 +126,13 @@ def search(points: DataFrame, queries: DataFrame, k: int, sim: Sim, blocks: int
             got = _best(qi, pi, grid, k, False)
         return pa.Table.from_arrays([pa.array(c) for c in got], ["query_id", "id", "sim"])
 
-    got = q.unionByName(p).groupBy("block").applyInArrow(lambda t: tile(t), "query_id long, id long, sim double")
+    got = dealt(q.unionByName(p), "block", times=2).groupBy("block").applyInArrow(lambda t: tile(t), "query_id long, id long, sim double")
     return top_k(got, "query_id", k).select("query_id", "id", "sim", F.col("rank").cast("int").alias("rank"))
 
 
 def search_joined(points: DataFrame, queries: DataFrame, k: int, sim: Sim) -> DataFrame:
     """The same in expressions alone: queries are broadcast, so they must be few."""
-    points = points.repartition(int(points.sparkSession.conf.get("spark.sql.shuffle.partitions")), "node_id")
+    points = dealt(points, "node_id")
     pairs = points.join(F.broadcast(queries.select("query_id", F.col("point").alias("q"))), F.col("query_id") != F.col("node_id"))
     rows = pairs.select("query_id", F.col("node_id").alias("id"), sim.expr(F.col("q"), F.col("point")).alias("sim"))
     return top_k(rows, "query_id", k).select("query_id", "id", "sim", F.col("rank").cast("int").alias("rank"))

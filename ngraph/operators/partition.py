@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ngraph.functions.similarity import Sim
 from ngraph.operators.graph import Graph, with_parts
-from ngraph.runtime import materialise
+from ngraph.runtime import dealt, materialise
 from ngraph.sources.points import u
 
 #: Members of a cluster that one exact medoid step compares with one another; larger clusters use a hash sample.
@@ -70,7 +70,7 @@ def assign(points: DataFrame, medoids: DataFrame, sim: Sim, imbalance: float | N
             size[best] += 1
         return pa.Table.from_arrays([pa.array(ids[order]), pa.array(parts[chosen].astype(np.int32))], ["node_id", "part"])
 
-    return rows.groupBy("shard").applyInArrow(lambda t: deal(t), "node_id long, part int")
+    return dealt(rows, "shard").groupBy("shard").applyInArrow(lambda t: deal(t), "node_id long, part int")
 
 
 def route(points: DataFrame, medoids: DataFrame, sim: Sim) -> DataFrame:

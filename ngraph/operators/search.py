@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from ngraph.operators.graph import Graph, top_k
 from ngraph.operators.search_kernel import Subgraph, walk
-from ngraph.runtime import materialise
+from ngraph.runtime import dealt, materialise
 
 STATS = ("sims", "expansions", "restarts", "boundary_restarts", "rejected_starts")
 WALKED = "query_id long, part int, id long, sim double, " + ", ".join(f"{c} long" for c in STATS)
@@ -68,7 +68,7 @@ def walked(graph: Graph, queries: DataFrame, params: SearchParams = SearchParams
         columns = list(zip(*rows, strict=True)) or [()] * len(kinds)
         return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], ["query_id", "part", "id", "sim", *STATS])
 
-    return nodes.unionByName(asked).groupBy("part").applyInArrow(lambda t: one(t), WALKED)
+    return dealt(nodes.unionByName(asked), "part", times=4).groupBy("part").applyInArrow(lambda t: one(t), WALKED)
 
 
 def merge_topk(found: DataFrame, k: int) -> DataFrame:

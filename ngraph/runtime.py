@@ -27,3 +27,9 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     path = f"{scratch_dir(spark)}/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def dealt(df: DataFrame, *keys: str, times: int = 1) -> DataFrame:
+    """df hashed on keys over `times` the session's shuffle partitions: for groups whose work is not told by their bytes,
+    which adaptive execution would put together into few tasks."""
+    return df.repartition(times * int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), *keys)
