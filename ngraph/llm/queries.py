@@ -52,7 +52,7 @@ def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op3_suffix_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     held = suffix_tree.held_out()
     rows = suffix_tree.scored(table(spark, sf_dir, "documents").select("doc_id", "text"), ~held)
-    return rows.select("doc_id", held.alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score", "tree_score")
+    return rows.select("doc_id", held.alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score", "blend_score")
 
 
 QUERIES |= {"op2_toxicity": op2_toxicity, "op3_suffix_tree": op3_suffix_tree}

@@ -6,9 +6,9 @@ DEPTH + 1 symbols; Spark sums them, and contexts of up to DEPTH symbols with at
 are gathered, at most DEPTH / LEAST_SHARE of them whatever the corpus. A context stays in the tree if its next-symbol
 distribution diverges from its nearest kept suffix's by more than a description-length bound. Distributions are
 smoothed towards the suffix's. Scoring takes, at each place, the longest suffix state, and adds the chance of
-the character within its class: `tree_score` is the log10 probability of the text's symbols in a row. `score` is that
-of its tokens: a word's chance is its discounted corpus count, and the discounts are dealt out to all words, seen or not,
-by the tree's chance of their spelling between two spaces.
+the character within its class: `score` is the log10 probability of the text's symbols in a row. `blend_score` is
+that of its tokens: a word's chance is its discounted corpus count, and the discounts are dealt out to all words, seen
+or not, by the tree's chance of their spelling between two spaces.
 
 The baseline needs every word's corpus count for every word of every document. Each slice of texts ships its
 distinct words once, packed by hash bucket, with (document, occurrences) lists; a bucket's task adds the counts and
@@ -318,7 +318,7 @@ def _by_document(table: pa.Table) -> pa.Table:
 
 
 def scored(documents: DataFrame, train: Column, *, key: str = "doc_id", text: str = "text", least_share: float = LEAST_SHARE) -> DataFrame:
-    """doc_id, n_tokens, n_known, train_tokens, base_score, score, tree_score; `train` marks the rows to learn from."""
+    """doc_id, n_tokens, n_known, train_tokens, base_score, score, blend_score; `train` marks the rows to learn from."""
     spark = documents.sparkSession
     rows = lean(documents).select(F.coalesce(F.col(key).cast("long"), F.lit(_NO_ID)).alias("doc_id"), F.col(text).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))
     tree = build(materialise(run_counts(rows.where("train")), "symbol-runs"), least_share)
@@ -335,9 +335,9 @@ def scored(documents: DataFrame, train: Column, *, key: str = "doc_id", text: st
     out = sums.where("doc_id IS NOT NULL").withColumn("one", F.lit(1)).join(F.broadcast(totals), "one")
     denominator = F.log10(F.col("all_tokens") + 0.1 * (F.col("all_distinct") + 1))
     n = F.col("n_tokens")
-    score = F.col("mixed") - n * F.log10(F.greatest(F.col("all_tokens"), F.lit(1)))
+    blend = F.col("mixed") - n * F.log10(F.greatest(F.col("all_tokens"), F.lit(1)))
     ident = F.when(F.col("doc_id") != _NO_ID, F.col("doc_id"))
-    return out.select(ident.alias("doc_id"), n.cast("long").alias("n_tokens"), F.col("known").cast("long").alias("n_known"), F.col("all_tokens").alias("train_tokens"), (F.col("logs") - n * denominator).alias("base_score"), score.alias("score"), F.col("tree").alias("tree_score"))
+    return out.select(ident.alias("doc_id"), n.cast("long").alias("n_tokens"), F.col("known").cast("long").alias("n_known"), F.col("all_tokens").alias("train_tokens"), (F.col("logs") - n * denominator).alias("base_score"), F.col("tree").alias("score"), blend.alias("blend_score"))
 
 
 def held_out(key: str = "doc_id") -> Column:
