@@ -204,3 +204,10 @@ def test_similarities_stay_in_bounds(spark):
     bad = S.custom("bad", "double", lambda a, b: a - b, lambda a, b: np.full((len(a), len(b)), 2.0))
     with pytest.raises(ValueError):
         validate(frame(spark, [(1, 1.0)], "double"), bad)
+
+
+def test_intermediates_can_be_released(spark):
+    from ngraph.runtime import materialise, release
+
+    kept = materialise(line(spark, 3), "scrap")
+    assert kept.count() == 3 and release(spark) >= 1 and release(spark) == 0
