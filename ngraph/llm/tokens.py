@@ -14,8 +14,8 @@ import pyarrow as pa
 
 from ngraph.llm.textkernel import Texts, byte_hash
 
-#: Distinct stretches that a worker keeps; beyond it, it starts anew. About 30 bytes each.
-CACHE_ENTRIES = 1_000_000
+#: Distinct stretches that a worker keeps; beyond it, it starts anew. About 22 bytes each.
+CACHE_ENTRIES = 2_500_000
 #: Strings given to the tokenizer at once: its results are large objects.
 ENCODE_STRINGS = 4096
 
@@ -83,7 +83,7 @@ class Encoder:
         return place, length, known
 
     def _keep(self, keys: np.ndarray, place: np.ndarray, length: np.ndarray) -> None:
-        run = (keys, place, length)
+        run = (keys, place.astype(np.uint32), length.astype(np.uint32))
         while self.runs and len(self.runs[-1][0]) < 3 * len(run[0]):
             old = self.runs.pop()
             merged = [np.concatenate(x) for x in zip(old, run, strict=True)]
