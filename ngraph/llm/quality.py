@@ -1,8 +1,9 @@
 """Quality rules with adaptive thresholds.
 
 Every document gets a few whole-text measures. For each (language, source) a mergeable KLL sketch of each
-measure gives quartiles; a document is rejected when a measure lies further from its group's median than
-`spread` times the larger of the interquartile range and that measure's least width. Groups of fewer
+measure gives its median and tails; a document is rejected when a measure lies further above (or below) its group's
+median than `spread` times the larger of the group's own tail on that side (90th percentile less median, or median
+less 10th) and that measure's noise. A tenth of a group may be junk without widening its bounds. Groups of fewer
 than `min_rows` documents take the merged sketch of their language, and small languages that of everything.
 Two map passes over the text, one small aggregation, and a join with one row per group; no text is shuffled.
 
@@ -20,16 +21,19 @@ from pyspark.sql import functions as F
 from ngraph.llm.common import fresh, materialise, maybe_broadcast, with_column
 from ngraph.llm.textkernel import Texts, Words, byte_hash, lines, mix, repeats
 
-#: measure -> least width of a group's spread, and whether low values are rejected too.
+#: measure -> noise of one text (what an event or two do to a text of some hundred words), and whether low values are
+#: rejected too. It stands in for the tail where a group has none, as where nine texts of ten have no such event.
 MEASURES = {
-    "mean_word": (0.8, True),
-    "symbol_rate": (0.03, False),
-    "dup_line_rate": (0.1, False),
-    "repeat_rate": (0.05, False),
-    "stutter_rate": (0.04, False),
-    "upper_rate": (0.05, False),
-    "mark_rate": (0.02, False),
+    "mean_word": (0.1, True),
+    "symbol_rate": (0.01, False),
+    "dup_line_rate": (0.05, False),
+    "repeat_rate": (0.02, False),
+    "stutter_rate": (0.005, False),
+    "upper_rate": (0.006, False),
+    "mark_rate": (0.004, False),
 }
+#: Quantiles that give a group's lower tail, middle and upper tail.
+TAILS = (0.1, 0.5, 0.9)
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 SPREAD = 5.0
 MIN_ROWS = 50
@@ -107,11 +111,11 @@ def thresholds(documents: DataFrame, *, lang: str = "lang", source: str = "sourc
     by_lang = merged(["g_lang"], "lang")
     joined = sketched.join(by_lang, "g_lang").withColumn("g_one", F.lit(1)).join(F.broadcast(merged([], "all").withColumn("g_one", F.lit(1))), "g_one")  # one row
     out = [F.col("g_lang"), F.col("g_source")]
-    for m, (width, low) in MEASURES.items():
+    for m, (noise, low) in MEASURES.items():
         sketch = F.when(F.col("n") >= min_rows, F.col(m)).when(F.col("n_lang") >= min_rows, F.col(f"{m}_lang")).otherwise(F.col(f"{m}_all"))
-        q = F.kll_sketch_get_quantile_double(sketch, F.array(F.lit(0.25), F.lit(0.5), F.lit(0.75)))
-        reach = spread * F.greatest(q[2] - q[0], F.lit(width))
-        out += [(q[1] - reach if low else F.lit(float("-inf"))).alias(f"{m}_low"), (q[1] + reach).alias(f"{m}_high")]
+        q = F.kll_sketch_get_quantile_double(sketch, F.array(*map(F.lit, TAILS)))
+        reach = lambda tail: spread * F.greatest(tail, F.lit(noise))  # noqa: B023, E731
+        out += [(q[1] - reach(q[1] - q[0]) if low else F.lit(float("-inf"))).alias(f"{m}_low"), (q[1] + reach(q[2] - q[1])).alias(f"{m}_high")]
     return joined.select(*out)
 
 

@@ -85,6 +85,19 @@ def test_quality_rejects_what_its_group_does_not_look_like(spark):
     assert sum(got[i] for i in range(120)) >= 118 and not any(got[1000 + i] for i in range(5))
 
 
+def test_quality_reaches_follow_the_spread_of_the_group(spark):
+    def text(i, most):
+        rng = np.random.default_rng(i)
+        return " ".join(w + "," * int(rng.random() < most * i / 120) for w in rng_words(i, 200))
+
+    rows = [(1000 * k + i, text(i, most), "en", source, 0, *[None] * 6) for k, (source, most) in enumerate([("even", 0.02), ("wide", 0.6), ("wider", 1.0)]) for i in range(120)]
+    frame = spark.createDataFrame(rows, SCHEMA)
+    high = {r["g_source"]: r["mark_rate_high"] for r in quality.thresholds(frame).collect()}
+    middle = {s: np.median([quality.measure_texts(pa.array([r[1]]))["mark_rate"][0] for r in rows if r[3] == s]) for s in high}
+    reach = {s: high[s] - middle[s] for s in high}
+    assert 0.01 < reach["even"] < 0.06 and reach["wide"] > 3 * reach["even"] and reach["wider"] > 1.2 * reach["wide"]
+
+
 def test_substrings(docs, none):
     got = {r["doc_key"]: r for r in substrings.deduplicated(docs).collect()}
     texts = {k: v or "" for k, v in odd_texts().items()}
