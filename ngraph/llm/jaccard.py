@@ -12,7 +12,9 @@ proportion to their number, and no link between different components is missed.
 dealt over several buckets by document, each with the smallest id of every slice.
 
 Defined results: null and wordless texts have an empty set and link with nothing; fewer words than n make one
-shingle; a null id counts as the smallest; rows that share an id are one node; an empty table gives no rows.
+shingle; a null id counts as the smallest; an empty table gives no rows. Where ids repeat, a row's node is a 64-bit
+hash of its id and text in place of the id, so that only rows equal in both are one node; a component is named by its
+smallest id, or by its first node where that id is the smallest of several components.
 """
 
 from __future__ import annotations
@@ -21,10 +23,10 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ngraph.llm.common import lean, materialise, maybe_broadcast, parallelism, slices
+from ngraph.llm.common import fresh, lean, materialise, maybe_broadcast, parallelism, slices
 from ngraph.llm.textkernel import Texts, Words, mix, segment_hash
 from ngraph.operators.components import components
 
@@ -40,8 +42,24 @@ _NO_ID = -(2**63)
 _U = np.uint64
 
 
-def keyed(documents: DataFrame, key: str, text: str) -> DataFrame:
-    return lean(documents).select(F.coalesce(F.col(key).cast("long"), F.lit(_NO_ID)).alias("doc_key"), F.col(text).alias("text"))
+def id_of(key: str) -> Column:
+    return F.coalesce(F.col(key).cast("long"), F.lit(_NO_ID))
+
+
+def node_of(key: str, text: str) -> Column:
+    """Identity of a row where ids repeat."""
+    return F.xxhash64(id_of(key), F.col(text))
+
+
+def repeat_ids(documents: DataFrame, key: str) -> bool:
+    """Whether two rows share an id, null included."""
+    return bool(documents.groupBy(id_of(key).alias("ident")).count().where("count > 1").take(1))
+
+
+def keyed(documents: DataFrame, key: str, text: str, hashed: bool = False) -> DataFrame:
+    """doc_key (the node), ident (the id), text."""
+    node = node_of(key, text) if hashed else id_of(key)
+    return lean(documents).select(node.alias("doc_key"), id_of(key).alias("ident"), F.col(text).alias("text"))
 
 
 def shingle_sets(words: Words, n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -74,7 +92,7 @@ def _slot(hashes: np.ndarray) -> np.ndarray:
     return (hashes >> _U(44)).astype(np.int64)
 
 
-FACTS = "doc_key long, n long, sig_a long, sig_b long, block int, counts binary"
+FACTS = "doc_key long, ident long, n long, sig_a long, sig_b long, block int, counts binary"
 
 
 def facts(rows: DataFrame, n: int) -> DataFrame:
@@ -88,11 +106,11 @@ def facts(rows: DataFrame, n: int) -> DataFrame:
             total += np.bincount(_slot(hashes), minlength=SLOTS).astype(np.uint32)
             size, a, b = _signatures(piece.num_rows, doc, hashes)
             m = piece.num_rows
-            yield pa.RecordBatch.from_arrays([piece.column("doc_key"), pa.array(size), pa.array(a), pa.array(b), pa.nulls(m, pa.int32()), pa.nulls(m, pa.binary())], ["doc_key", "n", "sig_a", "sig_b", "block", "counts"])
+            yield pa.RecordBatch.from_arrays([piece.column("doc_key"), piece.column("ident"), pa.array(size), pa.array(a), pa.array(b), pa.nulls(m, pa.int32()), pa.nulls(m, pa.binary())], ["doc_key", "ident", "n", "sig_a", "sig_b", "block", "counts"])
         if total.any():
             packed = [zlib.compress(x.tobytes(), 1) for x in np.split(total, BLOCKS)]
-            nulls = [pa.nulls(BLOCKS, pa.int64())] * 4
-            yield pa.RecordBatch.from_arrays([*nulls, pa.array(np.arange(BLOCKS, dtype=np.int32)), pa.array(packed, pa.binary())], ["doc_key", "n", "sig_a", "sig_b", "block", "counts"])
+            nulls = [pa.nulls(BLOCKS, pa.int64())] * 5
+            yield pa.RecordBatch.from_arrays([*nulls, pa.array(np.arange(BLOCKS, dtype=np.int32)), pa.array(packed, pa.binary())], ["doc_key", "ident", "n", "sig_a", "sig_b", "block", "counts"])
 
     return materialise(rows.mapInArrow(run, FACTS), "shingle-facts")
 
@@ -225,7 +243,7 @@ def _stars(table: pa.Table, percent: int) -> pa.Table:
 
 def _verify(table: pa.Table, n: int, percent: int) -> pa.Table:
     """Of a group (lead, its members' texts, and its own as the member equal to it), the members that link with the lead."""
-    members = table.column("member").to_numpy()  # an id on several rows comes with each of its texts
+    members = table.column("member").to_numpy()
     lead = table.column("lead")[0].as_py()
     texts = table.column("text").combine_chunks()
     texts = texts.combine_chunks() if isinstance(texts, pa.ChunkedArray) else texts
@@ -234,7 +252,7 @@ def _verify(table: pa.Table, n: int, percent: int) -> pa.Table:
     own_at = np.flatnonzero(members == lead)
     if not len(own_at):
         return pa.table({"a": pa.array([], pa.int64()), "b": pa.array([], pa.int64())})
-    own_at = own_at[np.argmax(size[own_at])] if len(own_at) > 1 else own_at[0]
+    own_at = own_at[0]
     own = hashes[doc == own_at]
     need = least_overlap(size, len(own), percent)
     # what the sets could share at most, by ranges of hash values
@@ -249,7 +267,7 @@ def _verify(table: pa.Table, n: int, percent: int) -> pa.Table:
     return pa.table({"a": pa.array(np.full(int(good.sum()), lead, np.int64)), "b": pa.array(members[good])})
 
 
-def verified(pairs: DataFrame, rows: DataFrame, n: int, percent: int) -> DataFrame:
+def verified(pairs: DataFrame, rows: DataFrame, n: int, percent: int, hashed: bool = False) -> DataFrame:
     """The pairs (lead, member) that link, each checked once on whole sets; a lead's members are dealt in lots of MEMBERS."""
     pairs = materialise(pairs.select("lead", "member").distinct(), "candidate-pairs")
     many = pairs.groupBy("lead").agg(F.ceil(F.count("*") / MEMBERS).alias("lots"))
@@ -257,15 +275,19 @@ def verified(pairs: DataFrame, rows: DataFrame, n: int, percent: int) -> DataFra
     with_lead = dealt.select("lead", "lot", "member").unionByName(dealt.select("lead", "lot", F.col("lead").alias("member")).distinct())
     ids = pairs.select(F.col("lead").alias("doc_key")).unionByName(pairs.select(F.col("member").alias("doc_key"))).distinct()
     ids = materialise(ids, "candidate-ids")
-    texts = rows.join(maybe_broadcast(ids, ids.count(), BROADCAST_IDS), "doc_key", "left_semi")
+    texts = rows.join(maybe_broadcast(ids, ids.count(), BROADCAST_IDS), "doc_key", "left_semi").select("doc_key", "text")
+    texts = texts.dropDuplicates(["doc_key"]) if hashed else texts  # rows of one node have one text
     groups = with_lead.join(texts.withColumnRenamed("doc_key", "member"), "member")
     return materialise(groups.groupBy("lead", "lot").applyInArrow(lambda t: _verify(t, n, percent), "a long, b long"), "links")
 
 
-def joined(documents: DataFrame, *, key: str = "doc_id", text: str = "text", n: int = 5, percent: int = 80, hot: int = HOT) -> tuple[DataFrame, DataFrame]:
-    """(classes, links): a row per document (doc_key, n_shingles, component), and the links between distinct sets."""
+def joined(documents: DataFrame, *, key: str = "doc_id", text: str = "text", n: int = 5, percent: int = 80, hot: int = HOT, hashed: bool | None = None) -> tuple[DataFrame, DataFrame]:
+    """(classes, links): a row per document (doc_key, n_shingles, component, node, first), and the links between nodes of distinct sets.
+
+    doc_key is the row's id, node its node, and first the node with the smallest id of its component. `hashed` says whether ids repeat, where known."""
     spark = documents.sparkSession
-    rows = keyed(documents, key, text)
+    hashed = repeat_ids(documents, key) if hashed is None else hashed
+    rows = keyed(documents, key, text, hashed)
     table = facts(rows, n)
     counts = spark.sparkContext.broadcast(shingle_counts(table))  # SLOTS counters
     buckets = parallelism(spark)
@@ -276,7 +298,7 @@ def joined(documents: DataFrame, *, key: str = "doc_id", text: str = "text", n:
                 yield out
 
     stars = materialise(rows.mapInArrow(prefixes, PACKED).groupBy("bucket").applyInArrow(lambda t: _stars(t, percent), STARS), "prefix-stars")
-    links = verified(stars.where("likely"), rows, n, percent)
+    links = verified(stars.where("likely"), rows, n, percent, hashed)
     labels = materialise(components(links, "a", "b"), "star-components")
     # groups whose members are not all in their smallest id's component: strays against members of other components
     of = lambda name: labels.select(F.col("node").alias(name), F.col("component").alias(f"{name}_label"))
@@ -291,21 +313,39 @@ def joined(documents: DataFrame, *, key: str = "doc_id", text: str = "text", n:
     across = across.join(stars.where("likely").select(F.least("lead", "member").alias("lead"), F.greatest("lead", "member").alias("member")), ["lead", "member"], "left_anti")
     across = materialise(across, "cross-pairs")
     if across.take(1):
-        links = links.unionByName(verified(across, rows, n, percent))
+        links = links.unionByName(verified(across, rows, n, percent, hashed))
         labels = materialise(components(links, "a", "b"), "components")
     each = table.where("block IS NULL")
-    sets = each.where("n > 0").groupBy("n", "sig_a", "sig_b").agg(F.min("doc_key").alias("node"), F.count("*").alias("copies"))
-    shared = materialise(sets.join(labels, "node", "left").where("copies > 1 OR component IS NOT NULL").select("n", "sig_a", "sig_b", F.coalesce("component", "node").alias("component")), "set-components")
-    classes = each.join(maybe_broadcast(shared, shared.count(), BROADCAST_IDS // 4), ["n", "sig_a", "sig_b"], "left")
-    return classes.select("doc_key", F.col("n").alias("n_shingles"), F.coalesce("component", "doc_key").alias("component")), links
+    sets = each.where("n > 0").groupBy("n", "sig_a", "sig_b").agg(F.min("doc_key").alias("node"), F.count("*").alias("copies"), F.min(F.struct("ident", "doc_key")).alias("lead"))
+    shared = materialise(sets.join(labels, "node", "left").where("copies > 1 OR component IS NOT NULL").select("n", "sig_a", "sig_b", F.coalesce("component", "node").alias("component"), "lead"), "set-components")
+    if not hashed:  # nodes are ids: a component's label is its smallest id
+        classes = each.join(maybe_broadcast(shared.drop("lead"), shared.count(), BROADCAST_IDS // 4), ["n", "sig_a", "sig_b"], "left")
+        label = F.coalesce("component", "doc_key")
+        return classes.select("doc_key", F.col("n").alias("n_shingles"), label.alias("component"), F.col("doc_key").alias("node"), label.alias("first")), links
+    leads = materialise(shared.groupBy("component").agg(F.min("lead").alias("lead")), "component-leads")
+    shared = shared.drop("lead").join(maybe_broadcast(leads, leads.count(), BROADCAST_IDS // 4), "component").drop("component")
+    shared = materialise(shared, "set-leads")
+    classes = each.join(maybe_broadcast(shared, shared.count(), BROADCAST_IDS // 4), ["n", "sig_a", "sig_b"], "left").withColumn("lead", F.coalesce("lead", F.struct("ident", "doc_key")))
+    classes = materialise(classes.select("ident", "doc_key", "n", F.col("lead.ident").alias("lead_ident"), F.col("lead.doc_key").alias("first")), "node-classes")
+    several = classes.groupBy("lead_ident").agg(F.min("first").alias("a"), F.max("first").alias("b")).where("a != b").select("lead_ident", F.lit(True).alias("several"))
+    several = materialise(several, "ids-of-several")
+    classes = classes.join(maybe_broadcast(several, several.count(), BROADCAST_IDS), "lead_ident", "left")
+    label = F.when(F.col("several"), F.col("first")).otherwise(F.col("lead_ident"))
+    return classes.select(F.col("ident").alias("doc_key"), F.col("n").alias("n_shingles"), label.alias("component"), F.col("doc_key").alias("node"), "first"), links
 
 
 def distinct_documents(documents: DataFrame, *, key: str = "doc_id", text: str = "text", **parameters) -> DataFrame:
-    """One document of each class, the one with the smallest id, with its own columns; rows with one id count once."""
-    classes, _ = joined(documents, key=key, text=text, **parameters)
+    """One document of each class, the one with the smallest id, with its own columns; rows without a word all stay."""
+    hashed = repeat_ids(documents, key)
+    classes, _ = joined(documents, key=key, text=text, hashed=hashed, **parameters)
     classes = materialise(classes, "near-duplicate-classes")
-    later = classes.where("component != doc_key").select("doc_key").distinct()
-    later = materialise(later, "later-copies")
-    doc_key = F.coalesce(F.col(key).cast("long"), F.lit(_NO_ID))
-    kept = documents.join(maybe_broadcast(later, later.count(), BROADCAST_IDS), doc_key == later["doc_key"], "left_anti")
-    return kept.dropDuplicates([key]) if classes.groupBy("doc_key").count().where("count > 1").take(1) else kept
+    later = materialise(classes.where("first != node").select("node").distinct(), "later-copies")
+    (name,) = fresh(documents, "row_node")
+    rows = documents.withColumn(name, node_of(key, text) if hashed else id_of(key))
+    within = lambda nodes, how: rows.join(maybe_broadcast(nodes.withColumnRenamed("node", name), nodes.count(), BROADCAST_IDS), name, how)
+    if not hashed:
+        return within(later, "left_anti").select(*documents.columns)
+    repeated = classes.where("first = node AND n_shingles > 0").groupBy("node").count().where("count > 1").select("node")
+    repeated = materialise(repeated, "repeated-rows")
+    once = within(repeated, "left_semi").dropDuplicates([name])
+    return within(materialise(later.unionByName(repeated), "later-or-repeated"), "left_anti").unionByName(once).select(*documents.columns)

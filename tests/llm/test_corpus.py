@@ -174,6 +174,18 @@ def test_distinct_documents(docs, none):
     assert jaccard.distinct_documents(none).count() == 0
 
 
+def test_rows_that_share_an_id_are_judged_by_their_texts(spark):
+    a, b, c, d = (" ".join(rng_words(seed, 60, 9000)) for seed in (70, 71, 72, 73))
+    rows = [(None, a), (None, b), (None, c + " end"), (None, c), (4, c), (5, a), (7, d), (7, b + " end"), (7, ""), (7, ""), (None, None), (None, a), (9, d)]
+    frame = spark.createDataFrame([(i, t, *[None] * 9) for i, t in rows], SCHEMA)
+    kept = [r["text"] for r in jaccard.distinct_documents(frame).collect()]
+    near = lambda t: [k for k in kept if k and k.startswith(t)]
+    assert all(len(near(t)) == 1 for t in (a, b, c, d)) and kept.count("") == 2 and kept.count(None) == 1 and len(kept) == 7
+    classes = jaccard.joined(frame)[0].collect()
+    of = lambda key: {r["component"] for r in classes if r["doc_key"] == key and r["n_shingles"]}
+    assert len(classes) == len(rows) and len(of(-(2**63))) == 3 and len(of(7)) == 2 and of(4) | of(5) < of(-(2**63)) and of(9) < of(7)
+
+
 @pytest.fixture(scope="module")
 def benchmark(spark):
     t = odd_texts()
