@@ -12,9 +12,6 @@ from pyspark.sql import functions as F
 from ngraph.llm import decontamination, jaccard, packing, quality, secrets, tokens
 from ngraph.llm.common import materialise, table
 
-#: Benchmark items of fewer words match clean text by chance and are left out here.
-LEAST_ITEM_WORDS = 8
-
 
 def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents within the adaptive thresholds of their language and source."""
@@ -27,8 +24,8 @@ def keep_distinct(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def keep_unseen(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without a window of ten consecutive words of a benchmark item."""
-    return decontamination.clean(docs, table(spark, sf_dir, "benchmark"), least=LEAST_ITEM_WORDS)
+    """Documents without a window of ten consecutive words of a benchmark item; a shorter item is one window."""
+    return decontamination.clean(docs, table(spark, sf_dir, "benchmark"))
 
 
 def hide_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

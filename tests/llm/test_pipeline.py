@@ -22,3 +22,9 @@ def test_stages_take_effect(spark, data):
 
 def test_names(spark):
     assert [n for n, _ in C.STAGES] == ["quality rules", "near duplicates", "decontamination", "secrets", "packing"]
+
+
+def test_short_benchmark_items_are_decontaminated(spark, tmp_path):
+    spark.createDataFrame([(1, "Which river flows through the old town?"), (2, "unseen")], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    docs = spark.createDataFrame([(1, "he asked: which river flows through the old town, and left"), (2, "a river flows through the old town")], "doc_id long, text string")
+    assert [r["doc_id"] for r in C.keep_unseen(spark, docs, str(tmp_path)).collect()] == [2]
