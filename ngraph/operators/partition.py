@@ -13,13 +13,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ngraph.functions.similarity import Sim
+from ngraph.operators.exact import TILE
 from ngraph.operators.graph import Graph, with_parts
 from ngraph.runtime import dealt, materialise
 from ngraph.sources.points import u
 
-#: Members of a cluster that one exact medoid step compares with one another; larger clusters use a hash sample.
-MEDOID_MEMBERS = 4000
-
 
 def random(points: DataFrame, p: int, seed: str = "") -> DataFrame:
     """(node_id, part): nodes dealt by hash."""
@@ -81,31 +79,44 @@ def route(points: DataFrame, medoids: DataFrame, sim: Sim) -> DataFrame:
     return points.select(*columns).join(best.select("node_id", F.col("b.part").alias("part")), "node_id")
 
 
-def recompute_medoids(assigned: DataFrame, sim: Sim, on: str = "distance", members: int | None = None) -> DataFrame:
+def recompute_medoids(assigned: DataFrame, sim: Sim, on: str = "distance") -> DataFrame:
     """(part, medoid_id, point) of the member with the least total distance (or greatest total similarity) in each part.
 
-    `members` bounds the pairs of large clusters: candidates and co-members are then a hash sample of that size."""
+    Every pair of a part's members counts: a task holds two blocks of about TILE members and returns a partial sum a member."""
     rows = assigned.select("part", "node_id", "point")
-    if members:
-        from pyspark.sql.window import Window
-
-        rows = rows.withColumn("at", F.row_number().over(Window.partitionBy("part").orderBy(u("mem:", F.col("node_id")), "node_id"))).where(F.col("at") <= members).drop("at")
-    a, b = rows.alias("a"), rows.alias("b")
-    pairs = a.join(b, (F.col("a.part") == F.col("b.part")) & (F.col("a.node_id") != F.col("b.node_id")), "left")
-    value = sim.expr(F.col("a.point"), F.col("b.point"))
-    cost = sim.distance(value) if on == "distance" else -value
-    totals = pairs.groupBy(F.col("a.part").alias("part"), F.col("a.node_id").alias("node_id")).agg(F.round(F.coalesce(F.sum(cost), F.lit(0.0)), 6).alias("total"))
+    blocks = rows.groupBy("part").agg(F.ceil(F.count("*") / TILE).cast("int").alias("blocks"))  # one row a part
+    held = rows.join(F.broadcast(blocks), "part").withColumn("block", F.floor(u("mem:", F.col("node_id")) * F.col("blocks")).cast("int"))
+    pairs = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: F.struct(F.least(F.col("block"), o).alias("i"), F.greatest(F.col("block"), o).alias("j")))
+    tiles = held.select("part", "node_id", "point", "block", F.explode(pairs).alias("t")).select("part", "node_id", "point", "block", "t.i", "t.j")
+
+    def tile(table: pa.Table) -> pa.Table:
+        block, ids, points = table.column("block").to_numpy(), table.column("node_id").to_numpy(), table.column("point").to_pylist()
+        i, j = table.column("i")[0].as_py(), table.column("j")[0].as_py()
+        side = lambda k: (ids[block == k], sim.prepare([p for p, x in zip(points, block == k, strict=True) if x]))
+        (ia, a), (ib, b) = side(i), side(j)
+        if not len(ia) or not len(ib):
+            found, sums = np.zeros(0, np.int64), np.zeros(0)
+        else:
+            grid = sim.matrix(a, b)
+            cost = sim.distance(grid) if on == "distance" else -grid
+            if i == j:
+                np.fill_diagonal(cost, 0.0)
+            found, sums = (ia, cost.sum(1)) if i == j else (np.concatenate([ia, ib]), np.concatenate([cost.sum(1), cost.sum(0)]))
+        return pa.Table.from_arrays([pa.array(np.full(len(found), table.column("part")[0].as_py(), np.int32)), pa.array(found), pa.array(sums)], ["part", "node_id", "cost"])
+
+    partial = dealt(tiles, "part", "i", "j").groupBy("part", "i", "j").applyInArrow(lambda t: tile(t), "part int, node_id long, cost double")
+    totals = partial.groupBy("part", "node_id").agg(F.round(F.sum("cost"), 6).alias("total"))
     best = totals.groupBy("part").agg(F.min(F.struct("total", "node_id")).alias("b")).select("part", F.col("b.node_id").alias("medoid_id"))
     return best.join(rows.select(F.col("node_id").alias("medoid_id"), "point"), "medoid_id").select("part", "medoid_id", "point")
 
 
-def kmedoids(points: DataFrame, p: int, sim: Sim, iters: int = 5, imbalance: float = 1.1, shards: int = 4, members: int | None = MEDOID_MEMBERS) -> tuple[DataFrame, DataFrame]:
+def kmedoids(points: DataFrame, p: int, sim: Sim, iters: int = 5, imbalance: float = 1.1, shards: int = 4) -> tuple[DataFrame, DataFrame]:
     """(assignment, medoids) after sweeps over all points; stops when the medoids stand still."""
     medoids = materialise(initial(points, p), "medoids")
     parts = None
     for _ in range(iters):
         parts = materialise(assign(points, medoids, sim, imbalance, shards), "assignment")
-        fresh = recompute_medoids(points.join(parts, "node_id"), sim, members=members)
+        fresh = recompute_medoids(points.join(parts, "node_id"), sim)
         kept = medoids.join(fresh.select("part"), "part", "left_anti").select("part", "medoid_id", "point")  # an empty part keeps its medoid
         fresh = materialise(fresh.unionByName(kept), "medoids")
         before, after = ({(r["part"], r["medoid_id"]) for r in m.select("part", "medoid_id").collect()} for m in (medoids, fresh))  # p rows each

@@ -211,3 +211,9 @@ def test_intermediates_can_be_released(spark):
 
     kept = materialise(line(spark, 3), "scrap")
     assert kept.count() == 3 and release(spark) >= 1 and release(spark) == 0
+
+
+def test_full_medoids_count_every_member(spark):
+    frame = spark.createDataFrame([(i, [i / 1000, 0.0]) for i in range(4501)], "node_id long, point array<double>")
+    _, medoids = partition.kmedoids(frame, 1, S.euclidean(), iters=1)
+    assert medoids.first()["medoid_id"] == 2250  # the middle one
