@@ -9,9 +9,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """The shared folder for intermediates: spark.checkpoint.dir, or a temporary one where that is unset."""
+    """The shared folder for intermediates: spark.checkpoint.dir. Only a local master gets a temporary one where that is unset."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         base = f"file://{tempfile.mkdtemp(prefix='scratch-')}"
         try:
             spark.conf.set("spark.checkpoint.dir", base)
@@ -24,6 +26,12 @@ def scratch_dir(spark: SparkSession) -> str:
 _written: list[str] = []
 
 
+def written(path: str) -> str:
+    """Note a folder of intermediates for release()."""
+    _written.append(path)
+    return path
+
+
 def release(spark: SparkSession) -> int:
     """Delete the intermediates that this driver has written so far; call it when no result that reads them is needed."""
     jvm, n = spark.sparkContext._jvm, 0
@@ -36,8 +44,7 @@ def release(spark: SparkSession) -> int:
 def materialise(df: DataFrame, tag: str) -> DataFrame:
     """Write df once as Parquet in the shared folder and read it back: cuts lineage, survives lost executors."""
     spark = df.sparkSession
-    path = f"{scratch_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-    _written.append(path)
+    path = written(f"{scratch_dir(spark)}/{tag}-{uuid.uuid4().hex}")
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
