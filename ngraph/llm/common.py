@@ -8,7 +8,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ngraph.runtime import materialise, scratch_dir  # noqa: F401
+from ngraph.runtime import materialise, scratch_dir, written  # noqa: F401
 
 #: Text bytes that one numpy pass works on; a longer single text is a pass of its own. Some 40 bytes of arrays each.
 PASS_BYTES = 1_000_000

@@ -27,7 +27,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ngraph.llm.common import fresh, lean, materialise, maybe_broadcast, parallelism, slices
-from ngraph.llm.textkernel import Texts, Words, mix, segment_hash
+from ngraph.llm.textkernel import Texts, Words, mix
 from ngraph.operators.components import components
 
 #: Hashed counters of the shingle counts, and the blocks they are summed in.
@@ -68,7 +68,7 @@ def shingle_sets(words: Words, n: int) -> tuple[np.ndarray, np.ndarray]:
     short = np.flatnonzero((words.count > 0) & (words.count < n))
     doc = words.doc[at]
     if len(short):
-        hashes = np.concatenate([hashes, segment_hash(words.hash, words.first[short], words.first[short + 1])])
+        hashes = np.concatenate([hashes, words.whole(short)])
         doc = np.concatenate([doc, short])
     order = np.lexsort((hashes, doc))
     doc, hashes = doc[order], hashes[order]

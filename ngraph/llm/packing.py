@@ -90,7 +90,8 @@ def packed(documents: DataFrame, tokenizer_path: str, end_id: int, *, key: str =
     """One row per piece; see SCHEMA. `offset` is the piece's place in its sequence."""
     groups = max(1, math.ceil(documents.count() / group_docs))
     rows = lean(documents).select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    rows = rows.withColumn("pack_group", F.pmod(F.xxhash64("doc_id", "text"), F.lit(groups)))
+    # equal rows are dealt out too: by their file's rows, in the order that its reader gives them
+    rows = rows.withColumn("pack_group", F.pmod(F.xxhash64("doc_id", "text", F.monotonically_increasing_id()), F.lit(groups)))
 
     def run(group: pa.Table) -> pa.Table:
         number = group.column("pack_group")[0].as_py()

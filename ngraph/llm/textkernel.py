@@ -1,8 +1,11 @@
 """Vectorised text kernel: words, word hashes and window hashes of many texts in one numpy pass.
 
 Works on UTF-8 bytes. Separators are ASCII, so byte positions split texts exactly as code points would.
-Hashes are 64-bit polynomial sums over random byte values, then mixed; equal sequences get equal
-hashes everywhere, and two different ones collide with a chance of about 2^-64 a pair.
+A stretch of bytes hashes to the sum of well-mixed 64-bit values of its (byte, place) pairs, so no algebra between
+places cancels out; a run of words hashes by a tree of its words' hashes, combined in order. Equal sequences get
+equal hashes everywhere. Two different ones share a hash with a chance of about 2^-64, so the operators use it
+inside one document or to find candidates; what decides over all documents takes two independent hashes
+(`second=True`, 128 bits together) or compares bytes (`same_bytes`).
 """
 
 from __future__ import annotations
@@ -11,49 +14,94 @@ import numpy as np
 import pyarrow as pa
 
 U = np.uint64
-_BASE = U(0x9E3779B97F4A7C15)
+_GOLD = U(0x9E3779B97F4A7C15)
+_LEFT, _RIGHT = U(0xD6E8FEB86659FD93), U(0xA0761D6478BD642F)
 _RNG = np.random.Generator(np.random.PCG64(20240229))
-_BYTE = _RNG.integers(1, 2**63, 256, dtype=np.uint64) * U(2) + U(1)
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
-_WORD_BYTE = np.where(_SPACE, U(0), _BYTE)
 _FOLD = np.arange(256)
 _FOLD[65:91] += 32
-_WORD_BYTE_FOLDED = _WORD_BYTE[_FOLD]
-_INVERSE = U(pow(int(_BASE), -1, 2**64))
+#: Random value of each byte, for the first hash and for the second.
+_BYTE = _RNG.integers(0, 2**64, (2, 256), dtype=np.uint64)
+#: Bytes hashed at a time.
+_BLOCK = 1 << 21
 
 
 def mix(x: np.ndarray) -> np.ndarray:
     """Finaliser that spreads every input bit over the 64 output bits."""
     x = x ^ (x >> U(33))
-    x = x * U(0xFF51AFD7ED558CCD)
+    x *= U(0xFF51AFD7ED558CCD)
     x ^= x >> U(29)
     x *= U(0xC4CEB9FE1A85EC53)
-    return x ^ (x >> U(32))
-
-
-_held: dict[bool, np.ndarray] = {}
-
-
-def powers(n: int, inverse: bool = False) -> np.ndarray:
-    """The first n powers of the base or of its inverse; one table of each is kept, as long as the longest asked for."""
-    table = _held.get(inverse)
-    if table is None or len(table) < n:
-        table = np.full(1 << max(12, int(n).bit_length()), _INVERSE if inverse else _BASE, np.uint64)
-        table[0] = 1
-        _held[inverse] = table = np.multiply.accumulate(table)
-    return table[:n]
-
-
-def segment_hash(values: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """Hash of values[start:end] for each segment, whatever its place."""
-    n = len(values)
-    sums = np.empty(n + 1, np.uint64)
-    sums[0] = 0
-    np.cumsum(values * powers(n), out=sums[1:])
-    out = sums[ends] - sums[starts]
-    out *= powers(n + 1, True)[starts]
-    return mix(out + (ends - starts).astype(np.uint64) * U(0xD6E8FEB86659FD93))
+    x ^= x >> U(32)
+    return x
+
+
+_places = np.zeros(0, np.uint64)
+
+
+def _place_values(n: int) -> np.ndarray:
+    """Random value of each of the first n places; one table is kept, as long as the longest asked for."""
+    global _places
+    if len(_places) < n:
+        _places = mix(np.arange(1, (1 << max(12, int(n).bit_length())) + 1, dtype=np.uint64) * _GOLD)
+    return _places[:n]
+
+
+def flat_places(starts: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Places of all elements of the segments in a row, and where each segment ends among them."""
+    ends = np.cumsum(lengths)
+    return np.repeat(starts - (ends - lengths), lengths) + np.arange(int(ends[-1]) if len(ends) else 0), ends
+
+
+def segment_hash(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, fold: bool = False, second: bool = False) -> np.ndarray:
+    """Hash of the bytes data[start:end] of each segment (none empty), whatever its place; `fold` lowers A-Z."""
+    code = _BYTE[int(second)][_FOLD] if fold else _BYTE[int(second)]
+    lengths = ends - starts
+    out = np.empty(len(starts), np.uint64)
+    upto = np.cumsum(lengths)
+    at = 0
+    while at < len(starts):
+        to = max(at + 1, int(np.searchsorted(upto, (upto[at - 1] if at else 0) + _BLOCK, "right")))
+        where, last = flat_places(starts[at:to], lengths[at:to])
+        inner = where - np.repeat(starts[at:to], lengths[at:to])
+        value = code[data[where]]
+        value += _place_values(int(lengths[at:to].max()))[inner]
+        out[at:to] = np.add.reduceat(mix(value), last - lengths[at:to])
+        at = to
+    return mix(out + lengths.astype(np.uint64) * _LEFT)
+
+
+def join_hashes(first: np.ndarray, then: np.ndarray) -> np.ndarray:
+    """Hash of two hashes in order."""
+    return mix(first * _LEFT + mix(then ^ _RIGHT))
+
+
+def run_hashes(hashes: np.ndarray, n: int) -> np.ndarray:
+    """Hash of hashes[i : i + n] for every i, by doubling."""
+    power, width, out, have = hashes, 1, None, 0
+    while True:
+        if n & width:
+            out = power if out is None else join_hashes(power[: len(out) - width], out[width:])
+            have += width
+            if have == n:
+                return out
+        power = join_hashes(power[:-width], power[width:])
+        width *= 2
+
+
+def same_bytes(a: np.ndarray, at_a: np.ndarray, b: np.ndarray, at_b: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+    """Whether a[at_a : at_a + length] equals b[at_b : at_b + length], for each pair of stretches (none empty)."""
+    out = np.empty(len(lengths), bool)
+    upto = np.cumsum(lengths)
+    at = 0
+    while at < len(lengths):
+        to = max(at + 1, int(np.searchsorted(upto, (upto[at - 1] if at else 0) + _BLOCK, "right")))
+        places, last = flat_places(at_a[at:to], lengths[at:to])
+        equal = a[places] == b[places + np.repeat(at_b[at:to] - at_a[at:to], lengths[at:to])]
+        out[at:to] = np.logical_and.reduceat(equal, last - lengths[at:to])
+        at = to
+    return out
 
 
 class Texts:
@@ -99,30 +147,33 @@ class Words:
         self.doc = np.repeat(np.arange(texts.n), self.count)
         self.inside = inside
         self._fold = fold
-        self._hash = None
+        self._hash: dict[bool, np.ndarray] = {}
 
     @property
     def hash(self) -> np.ndarray:
-        if self._hash is None:
-            table = _WORD_BYTE_FOLDED if self._fold else _WORD_BYTE
-            self._hash = segment_hash(table[self.texts.data], self.start, self.end) if len(self.start) else np.zeros(0, np.uint64)
-        return self._hash
+        return self.hashes()
 
-    def windows(self, n: int) -> tuple[np.ndarray, np.ndarray]:
+    def hashes(self, second: bool = False) -> np.ndarray:
+        """Every word's hash, or its second one."""
+        if second not in self._hash:
+            self._hash[second] = segment_hash(self.texts.data, self.start, self.end, self._fold, second)
+        return self._hash[second]
+
+    def windows(self, n: int, second: bool = False) -> tuple[np.ndarray, np.ndarray]:
         """First word and hash of every run of n consecutive words of one text."""
         total = len(self.start)
         if total < n:
             return np.zeros(0, np.int64), np.zeros(0, np.uint64)
         at = np.arange(total - n + 1)
         at = at[self.doc[at + n - 1] == self.doc[at]]
-        if n <= 8:
-            h = self.hash
-            out = np.zeros(len(at), np.uint64)
-            step = powers(n + 1)
-            for k in range(n):
-                out += h[at + k] * step[k + 1]
-            return at, mix(out)
-        return at, segment_hash(self.hash, at, at + n)
+        return at, run_hashes(self.hashes(second), n)[at]
+
+    def whole(self, which: np.ndarray) -> np.ndarray:
+        """Hash of all words of each chosen text; for texts of few words."""
+        out, count = np.empty(len(which), np.uint64), self.count[which]
+        for n in np.unique(count).tolist():
+            out[count == n] = run_hashes(self.hash, n)[self.first[which[count == n]]]
+        return out
 
     def only(self, which: np.ndarray) -> Words:
         """The chosen words, each as a text of its own."""
@@ -173,4 +224,4 @@ def lines(texts: Texts) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 
 def byte_hash(texts: Texts, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-    return segment_hash(_BYTE[texts.data], start, end) if len(start) else np.zeros(0, np.uint64)
+    return segment_hash(texts.data, start, end)

@@ -1,6 +1,6 @@
 """Token ids as Arrow files of equal-length sequences.
 
-Documents are range-partitioned by id and sorted; every partition streams its ids into one Arrow IPC file whose
+Documents are range-partitioned by id and sorted by id and text; every partition streams its ids into one Arrow IPC file whose
 record batches hold fixed-size lists: `ids` (uint16 where the vocabulary allows, else uint32) and `mask` (bool,
 false on the padding of a file's last sequence). A second small file a partition lists its documents with their
 places. Any sequence is read by number without copying. Files appear under their final name only when whole, and
@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ngraph.llm.common import lean, materialise, scratch_dir, slices
+from ngraph.llm.common import lean, materialise, scratch_dir, slices, written
 from ngraph.llm.tokens import encode_with_end, encoder
 
 SEQUENCE = 2048
@@ -104,7 +104,7 @@ class SequenceFile:
 
 def write(documents: DataFrame, folder: str, tokenizer_path: str, end_id: int, *, key: str = "doc_id", text: str = "text", length: int = SEQUENCE) -> DataFrame:
     """Write the files into `folder` (a URI all executors reach); returns the manifest, one row a file."""
-    rows = lean(documents).select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text")).repartitionByRange("doc_id").sortWithinPartitions("doc_id")
+    rows = lean(documents).select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text")).repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
 
     def run(batches):
         from pyspark import TaskContext
@@ -160,5 +160,5 @@ def read_documents(spark: SparkSession, folder: str, manifest: DataFrame) -> Dat
 
 def round_trip(documents: DataFrame, tokenizer_path: str, end_id: int) -> DataFrame:
     spark = documents.sparkSession
-    folder = f"{scratch_dir(spark)}/token-files-{uuid.uuid4().hex}"
+    folder = written(f"{scratch_dir(spark)}/token-files-{uuid.uuid4().hex}")
     return read_documents(spark, folder, write(documents, folder, tokenizer_path, end_id))
