@@ -25,7 +25,7 @@ ACCESS = r"AKIA[A-Z0-9]+"
 HEX = r"[0-9a-f]{24,}"
 ASSIGN_MIN, ACCESS_MIN = 6, 20
 #: Tokens that the Markov models look at.
-TOKEN = r"[A-Za-z0-9+/_=-]{20,}"
+TOKEN = r"[A-Za-z0-9+/_=-]{16,}"
 ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_"
 #: Log-likelihood ratio (nats) from which a token counts as random: prior odds of about one in a million.
 LEAST_RATIO = 14.0
@@ -38,20 +38,45 @@ KINDS = ("assign", "access", "hex", "random")
 _SPANS = "array<struct<start:int,rank:int,end:int>>"
 
 
+def _bound(value: Column, body) -> Column:
+    """body(value), with the value computed once."""
+    return F.transform(F.array(value), body)[0]
+
+
+_FOUND = "array<struct<start:int,rank:int,end:int,size:int>>"
+
+
 def _located(text: Column, pattern: str, matches: Column, group: Column | None, rank: int) -> Column:
-    """Array of (start, rank, end, size of the group) of a pattern's matches in a text."""
-    n = F.size(matches)
-    pieces = F.slice(F.split(text, pattern, -1), 1, F.greatest(n, F.lit(1)))
-    rows = F.arrays_zip(pieces.alias("p"), matches.alias("m"), (matches if group is None else group).alias("g"))
-    kind = "struct<at:int,got:array<struct<start:int,rank:int,end:int,size:int>>>"
+    """Array of (start, rank, end, size of the group) of a pattern's matches in a text.
+
+    Offsets are running sums in two levels: within chunks of about the cube root of twice the number of matches, and over the chunks."""
+    kind = f"struct<at:int,got:{_FOUND}>"
+    sums = "struct<at:int,got:array<int>>"
 
     def step(acc, x):
         start = acc["at"] + F.char_length(x["p"])
         end = start + F.char_length(x["m"])
         return F.struct(end.alias("at"), F.array_append(acc["got"], F.struct(start.alias("start"), F.lit(rank).alias("rank"), end.alias("end"), F.char_length(x["g"]).alias("size"))).alias("got")).cast(kind)
 
-    empty = F.struct(F.lit(0).alias("at"), F.array().alias("got")).cast(kind)
-    return F.when(n > 0, F.aggregate(rows, empty, step)["got"]).otherwise(F.array().cast("array<struct<start:int,rank:int,end:int,size:int>>"))
+    def of_chunks(chunks):
+        lengths = F.transform(chunks, lambda c: F.aggregate(c, F.lit(0), lambda acc, x: acc + F.char_length(x["p"]) + F.char_length(x["m"])))
+        add = lambda acc, n: F.struct((acc["at"] + n).alias("at"), F.array_append(acc["got"], acc["at"]).alias("got")).cast(sums)
+        before = F.aggregate(lengths, F.struct(F.lit(0).alias("at"), F.array().alias("got")).cast(sums), add)["got"]
+        inside = lambda z: F.aggregate(z["c"], F.struct(z["b"].alias("at"), F.array().alias("got")).cast(kind), step)["got"]
+        return F.flatten(F.transform(F.arrays_zip(chunks.alias("c"), before.alias("b")), inside))
+
+    def of_rows(rows):
+        n = F.size(rows)
+        width = F.greatest(F.lit(16), F.ceil(F.pow(2.0 * n, F.lit(1 / 3))).cast("int"))
+        starts = F.sequence(F.lit(1), n, width)
+        return F.when(n > 0, _bound(F.transform(starts, lambda at: F.slice(rows, at, F.least(width, n - at + 1))), of_chunks)).otherwise(F.array().cast(_FOUND))
+
+    def zipped(found):
+        pieces = F.slice(F.split(text, pattern, -1), 1, F.greatest(F.size(found), F.lit(1)))
+        rows = F.arrays_zip(pieces.alias("p"), found.alias("m"), (found if group is None else group).alias("g"))
+        return F.when(F.size(found) > 0, _bound(rows, of_rows)).otherwise(F.array().cast(_FOUND))
+
+    return _bound(matches, zipped)
 
 
 def _plain(spans: Column) -> Column:
@@ -76,7 +101,8 @@ def labelled_sample(documents: DataFrame, text: str = "text", strings: int = RAN
     """Default labelled sample (value, is_random).
 
     Ordinary: every long token of the corpus without digits, and as many identifiers made of PARTS as there are random
-    strings. Random: `strings` digests in each of five spellings."""
+    strings. Random: what the fixed rules for keys and hexadecimal runs find in the corpus, and `strings` digests in each
+    of five spellings."""
     spark = documents.sparkSession
     ordinary = documents.select(F.explode(F.regexp_extract_all(F.coalesce(F.col(text), F.lit("")), F.lit(TOKEN), F.lit(0))).alias("value")).where(~F.col("value").rlike("[0-9]")).withColumn("is_random", F.lit(False))
     h = F.sha2(F.col("id").cast("string"), 512)
@@ -88,7 +114,10 @@ def labelled_sample(documents: DataFrame, text: str = "text", strings: int = RAN
     a, b, c, n = map(F.col, "abcn")
     forms = F.array(F.concat_ws("_", a, b, c), F.concat(F.initcap(a), F.initcap(b), F.initcap(c)), F.concat_ws("-", a, b, c), F.upper(F.concat_ws("_", a, b, c)), F.concat(F.concat_ws("/", a, b, c), n))
     made = names.select(F.explode(forms).alias("value")).withColumn("is_random", F.lit(False))
-    return ordinary.unionByName(made).unionByName(random)
+    body = F.coalesce(F.col(text), F.lit(""))
+    keys = F.filter(F.regexp_extract_all(body, F.lit(ACCESS), F.lit(0)), lambda x: F.char_length(x) >= ACCESS_MIN)
+    ruled = documents.select(F.explode(F.concat(keys, F.regexp_extract_all(body, F.lit(HEX), F.lit(0)))).alias("value")).withColumn("is_random", F.lit(True))
+    return ordinary.unionByName(made).unionByName(random).unionByName(ruled)
 
 
 def train(samples: DataFrame, smoothing: float = SMOOTHING) -> list[float]:
@@ -119,11 +148,10 @@ def scanned(documents: DataFrame, model: list[float], text: str = "text", least:
     base, tokens, odd, every = fresh(documents, "base_spans", "long_tokens", "odd_tokens", "all_spans")
     body = F.coalesce(F.col(text), F.lit(""))
     rows = documents.withColumn(base, base_spans(body)).withColumn(tokens, F.regexp_extract_all(body, F.lit(TOKEN), F.lit(0)))
-    digit_and_letter = lambda t: t.rlike("[0-9]") & t.rlike("[A-Za-z]")
-    rows = rows.withColumn(odd, F.array_distinct(F.filter(F.col(tokens), lambda t: digit_and_letter(t) & (ratio(t, model) >= least))))
-    located = _located(body, TOKEN, F.col(tokens), F.col(tokens), 3)
-    flagged = F.filter(F.arrays_zip(located.alias("s"), F.col(tokens).alias("t")), lambda x: F.array_contains(F.col(odd), x["t"]))
-    added = F.filter(_plain(F.transform(flagged, lambda x: x["s"])), lambda a: ~F.exists(F.col(base), lambda b: (b["start"] < a["end"]) & (a["start"] < b["end"])))
+    rows = rows.withColumn(odd, F.array_distinct(F.filter(F.col(tokens), lambda t: ratio(t, model) >= least)))
+    located = _located(body, TOKEN, F.col(tokens), F.transform(F.col(tokens), lambda t: F.when(F.array_contains(F.col(odd), t), t).otherwise(F.lit(""))), 3)
+    flagged = F.filter(located, lambda x: x["size"] > 0)
+    added = F.filter(_plain(flagged), lambda a: ~F.exists(F.col(base), lambda b: (b["start"] < a["end"]) & (a["start"] < b["end"])))
     rows = rows.withColumn(every, F.when(F.size(odd) > 0, F.array_sort(F.concat(F.col(base), added))).otherwise(F.col(base)))
     return rows.drop(tokens, odd), base, every
 
