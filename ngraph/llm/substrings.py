@@ -1,14 +1,15 @@
 """Substring dedup by level-wise doubling of repeated word windows.
 
 A word goes when it lies in a window of WINDOW words whose sequence also starts in a document with a smaller
-id. Level one looks at windows of half that length, and only at anchors: in every run of half-windows that fits in a
+id. `levels` begins with windows of half that length, and only at anchors: in every run of half-windows that fits in a
 window, the ones with the least hash. Equal windows have equal anchors, so nothing is missed, and about one half-window
-in thirteen is sent. Half-windows that occur in one document alone end there. Level two doubles the length: only
-windows around a repeated anchor are sent, and each learns whether a smaller id has it too. `repeated` goes on
-doubling until no window survives.
+in thirteen is sent. Half-windows that occur in one document alone end there; those that repeat are extended to twice
+their length: only windows around a repeated anchor are sent, and each learns whether a smaller id has it too. The
+query needs no longer windows, so its loop ends at WINDOW; `repeated` runs the same loop until no window survives.
 
-Both levels ship one row per slice of texts and hash bucket, packed as numpy arrays; a bucket's task needs one
-sort. Positions come back per document and join the texts of the documents concerned alone.
+A level ships one row per slice of texts and hash bucket, packed as numpy arrays; a bucket's task needs one
+sort. Positions come back per document and join the texts of the documents concerned alone. The first level's
+64-bit hashes only choose candidates; from the second on a window is known by two independent hashes, 128 bits.
 
 Defined results: null text has no words and keeps the empty string; a null id counts as the smallest; rows that
 share an id are each judged against smaller ids only, by their own text; an empty table gives no rows; texts of
@@ -18,6 +19,7 @@ any length are taken whole.
 from __future__ import annotations
 
 import hashlib
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
@@ -32,7 +34,7 @@ WINDOW = 50
 BROADCAST_KEYS = 2_000_000
 _NO_ID = -(2**63)
 _TOP = np.uint64(2**64 - 1)
-PACKED = "bucket int, keys binary, prints binary, hashes binary, docs binary, places binary"
+PACKED = "bucket int, keys binary, prints binary, hashes binary, seconds binary, docs binary, places binary"
 FOUND = "target int, keys binary, prints binary, counts binary, places binary"
 GATHERED = "doc_key long, print long, places binary"
 
@@ -71,8 +73,8 @@ def anchors(words: Words, window: int = WINDOW) -> tuple[np.ndarray, np.ndarray]
     return chosen, dense[chosen]
 
 
-def pack(piece: pa.RecordBatch, words: Words, at: np.ndarray, hashes: np.ndarray, buckets: int) -> pa.RecordBatch | None:
-    """One row a bucket with the hashes, documents and places (within the document) of windows."""
+def pack(piece: pa.RecordBatch, words: Words, at: np.ndarray, hashes: np.ndarray, seconds: np.ndarray | None, buckets: int) -> pa.RecordBatch | None:
+    """One row a bucket with the hashes (and second ones), documents and places (within the document) of windows."""
     if not len(at):
         return None
     rank = (mix(hashes) % np.uint64(buckets)).astype(np.int64)
@@ -81,15 +83,16 @@ def pack(piece: pa.RecordBatch, words: Words, at: np.ndarray, hashes: np.ndarray
     doc = words.doc[at][order].astype(np.uint32)
     place = (at - words.first[words.doc[at]])[order].astype(np.uint32)
     hashes = hashes[order]
+    seconds = None if seconds is None else seconds[order]
     keys, prints = (piece.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("doc_key", "print"))
     rows = []
     for b in range(buckets):
         i, j = int(bounds[b]), int(bounds[b + 1])
         if j > i:
             used, local = np.unique(doc[i:j], return_inverse=True)
-            rows.append((b, keys[used].tobytes(), prints[used].tobytes(), hashes[i:j].tobytes(), local.astype(np.uint32).tobytes(), place[i:j].tobytes()))
-    kinds = [pa.int32(), *[pa.binary()] * 5]
-    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["bucket", "keys", "prints", "hashes", "docs", "places"])
+            rows.append((b, keys[used].tobytes(), prints[used].tobytes(), hashes[i:j].tobytes(), b"" if seconds is None else seconds[i:j].tobytes(), local.astype(np.uint32).tobytes(), place[i:j].tobytes()))
+    kinds = [pa.int32(), *[pa.binary()] * 6]
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["bucket", "keys", "prints", "hashes", "seconds", "docs", "places"])
 
 
 class _Bucket:
@@ -103,11 +106,14 @@ class _Bucket:
         self.keys, self.prints = np.concatenate(keys), np.concatenate(get("prints", np.int64))
         self.doc = np.concatenate([d + b for d, b in zip(docs, base[:-1], strict=True)]).astype(np.int64)
         self.place = np.concatenate(get("places", np.uint32))
-        hashes = np.concatenate(get("hashes", np.uint64))
-        self.order = np.argsort(hashes, kind="stable")
-        ranked = hashes[self.order]
-        self.first = np.flatnonzero(np.append(True, ranked[1:] != ranked[:-1]))
-        self.size = np.diff(np.append(self.first, len(ranked)))
+        hashes, seconds = np.concatenate(get("hashes", np.uint64)), np.concatenate(get("seconds", np.uint64))
+        self.order = np.lexsort((seconds, hashes)) if len(seconds) else np.argsort(hashes, kind="stable")
+        new = np.ones(len(hashes), bool)
+        new[1:] = hashes[self.order[1:]] != hashes[self.order[:-1]]
+        if len(seconds):
+            new[1:] |= seconds[self.order[1:]] != seconds[self.order[:-1]]
+        self.first = np.flatnonzero(new)
+        self.size = np.diff(np.append(self.first, len(hashes)))
         self.key = self.keys[self.doc]
 
     def extent(self) -> tuple[np.ndarray, np.ndarray]:
@@ -137,7 +143,7 @@ class _Bucket:
         return pa.Table.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], ["target", "keys", "prints", "counts", "places"])
 
 
-def shared_anchors(table: pa.Table, targets: int) -> pa.Table:
+def shared_windows(table: pa.Table, targets: int) -> pa.Table:
     bucket = _Bucket(table)
     low, high = bucket.extent()
     return bucket.found(np.flatnonzero(low < high), targets)
@@ -179,36 +185,69 @@ def _places(words: Words, piece: pa.RecordBatch) -> np.ndarray:
     return np.unique(np.concatenate(out))
 
 
-def windows_around(words: Words, anchor: np.ndarray, window: int, half: int) -> tuple[np.ndarray, np.ndarray]:
-    """The windows that hold a half-window starting at one of `anchor`, with their hashes."""
-    at, hashes = words.windows(window)
+def around(words: Words, anchor: np.ndarray, window: int, half: int) -> np.ndarray:
+    """First words of the windows that hold a half-window starting at one of `anchor`."""
     edge = np.zeros(len(words.start) + window + 1, np.int32)
     np.add.at(edge, np.maximum(anchor - (window - half), 0), 1)
     np.add.at(edge, anchor + 1, -1)
-    near = np.cumsum(edge)[at] > 0
-    return at[near], hashes[near]
+    return np.cumsum(edge[: len(words.start)]) > 0
 
 
-def removed_windows(rows: DataFrame, window: int = WINDOW) -> DataFrame:
-    """(doc_key, print, places): starts of the windows that also start in a document with a smaller key."""
+def _of_table(function):
+    """`function` as one of a table alone, for applyInArrow."""
+    return lambda table: function(table)
+
+
+def levels(rows: DataFrame, first: int, until: int | None = None):
+    """The doubling loop: yields (length, (doc_key, print, places)) for each length, until no window survives.
+
+    With `until`, level one looks at anchors of half that length only, and the last level, at `until`, keeps just the
+    windows that also start in a document with a smaller key. Without it, lengths are first, 2 * first, ... and each
+    level keeps what occurs in two documents or more."""
     buckets = parallelism(rows.sparkSession)
-    half = (window + 1) // 2
+    sparse = until is not None
+    length, half, before = first, 0, None
 
-    def level_one(batches):
-        for piece in slices(batches, "text"):
-            words = Words(Texts(piece.column("text")))
-            if (out := pack(piece, words, *anchors(words, window), buckets)) is not None:
-                yield out
+    while True:
+
+        def level(batches, length=length, half=half, begins=before is None):
+            for piece in slices(batches, "text"):
+                words = Words(Texts(piece.column("text")))
+                if begins and sparse:
+                    out = pack(piece, words, *anchors(words, until), None, buckets)
+                else:
+                    at, hashes = words.windows(length)
+                    seconds = words.windows(length, second=True)[1]
+                    if not begins:
+                        if sparse:
+                            good = around(words, _places(words, piece), length, half)[at]
+                        else:
+                            alive = np.zeros(len(words.start) + 1, bool)
+                            alive[_places(words, piece)] = True
+                            good = alive[at] & alive[at + length - half]
+                        at, hashes, seconds = at[good], hashes[good], seconds[good]
+                    out = pack(piece, words, at, hashes, seconds, buckets)
+                if out is not None:
+                    yield out
+
+        if before is None:
+            source = rows
+        else:
+            keys = maybe_broadcast(before.select("doc_key", "print"), before.count(), BROADCAST_KEYS)
+            source = rows.join(keys, ["doc_key", "print"], "left_semi").join(before, ["doc_key", "print"])
+        chosen = partial(later_windows if length == until else shared_windows, targets=buckets)
+        before = gathered(source.mapInArrow(level, PACKED).groupBy("bucket").applyInArrow(_of_table(chosen), FOUND), "repeated-windows")
+        yield length, before
+        if length == until or not before.take(1):
+            return
+        half, length = length, min(2 * length, until) if sparse else 2 * length
 
-    def level_two(batches):
-        for piece in slices(batches, "text"):
-            words = Words(Texts(piece.column("text")))
-            if (out := pack(piece, words, *windows_around(words, _places(words, piece), window, half), buckets)) is not None:
-                yield out
 
-    shared = gathered(rows.mapInArrow(level_one, PACKED).groupBy("bucket").applyInArrow(lambda t: shared_anchors(t, buckets), FOUND), "shared-anchors")
-    near = rows.join(maybe_broadcast(shared.select("doc_key", "print"), shared.count(), BROADCAST_KEYS), ["doc_key", "print"], "left_semi").join(shared, ["doc_key", "print"])
-    return gathered(near.mapInArrow(level_two, PACKED).groupBy("bucket").applyInArrow(lambda t: later_windows(t, buckets), FOUND), "later-windows")
+def removed_windows(rows: DataFrame, window: int = WINDOW) -> DataFrame:
+    """(doc_key, print, places): starts of the windows that also start in a document with a smaller key."""
+    for _, found in levels(rows, (window + 1) // 2, until=window):
+        last = found
+    return last
 
 
 def kept_text(words: Words, keep: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -261,30 +300,7 @@ def repeated(documents: DataFrame, *, key: str = "doc_id", text: str = "text", w
 
     Each level looks only at windows whose two halves survived the level before, until none does."""
     rows = keyed(documents, key, text)
-    buckets = parallelism(documents.sparkSession)
-    levels, length, before = [], window, None
-
-    while True:
-        half = length // 2
-
-        def level(batches, length=length, half=half, first=before is None):
-            for piece in slices(batches, "text"):
-                words = Words(Texts(piece.column("text")))
-                at, hashes = words.windows(length)
-                if not first:
-                    alive = np.zeros(len(words.start) + half + 1, bool)
-                    alive[_places(words, piece)] = True
-                    good = alive[at] & alive[at + length - half]
-                    at, hashes = at[good], hashes[good]
-                if (out := pack(piece, words, at, hashes, buckets)) is not None:
-                    yield out
-
-        source = rows if before is None else rows.join(before, ["doc_key", "print"])
-        before = gathered(source.mapInArrow(level, PACKED).groupBy("bucket").applyInArrow(lambda t: shared_anchors(t, buckets), FOUND), "repeated-windows")
-        if not before.take(1):
-            break
-        levels.append(before.withColumn("length", F.lit(length)))
-        length *= 2
+    found = [before.withColumn("length", F.lit(length)) for length, before in levels(rows, window)][:-1]  # the last one is empty
 
     def unpack(batches):
         for batch in batches:
@@ -293,9 +309,9 @@ def repeated(documents: DataFrame, *, key: str = "doc_id", text: str = "text", w
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), n, np.int32)), pa.array(np.full(len(at), k)), pa.array(at)], ["length", "doc_key", "start"])
 
     kind = "length int, doc_key long, start long"
-    if not levels:
+    if not found:
         return documents.sparkSession.createDataFrame([], kind)
-    whole = levels[0]
-    for more in levels[1:]:
+    whole = found[0]
+    for more in found[1:]:
         whole = whole.unionByName(more)
     return whole.mapInArrow(unpack, kind)
