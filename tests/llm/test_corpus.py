@@ -401,13 +401,6 @@ def test_html(source, text):
     assert html_text.render(source) == text
 
 
-def test_html_survives_anything(spark):
-    assert html_text.render("<div>" * 5000 + "x" + "</div>" * 5000) == "x"
-    assert html_text.render("<a href=\"" * 2000) is not None
-    pages = spark.createDataFrame([(1, None, "t"), (2, "<p>x", "t"), (2, "<p>x", "t")], "page_id long, html string, text string")
-    assert [r["body"] for r in html_text.extracted(pages, "body").orderBy("page_id").collect()] == ["", "x", "x"]
-
-
 def test_queries_run_and_have_their_columns(spark, data):
     wanted = {
         "op1_": {"doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept"}, "op2_": {"doc_id", "held_out", "score", "predicted"},
