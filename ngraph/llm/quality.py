@@ -1,10 +1,12 @@
 """Quality rules with adaptive thresholds.
 
-Every document gets a few whole-text measures. For each (language, source) a mergeable KLL sketch of each
-measure gives its median and tails; a document is rejected when a measure lies further above (or below) its group's
-median than `spread` times the larger of the group's own tail on that side (90th percentile less median, or median
-less 10th) and that measure's noise. A tenth of a group may be junk without widening its bounds. Groups of fewer
-than `min_rows` documents take the merged sketch of their language, and small languages that of everything.
+Every document gets a few whole-text measures. For each (language, source) a mergeable quantile sketch of each
+measure gives its median and tails: counts of logarithmic bins (relative width BIN), so merging is adding and the same
+rows give the same thresholds in any order. A document is rejected when a measure lies further above (or below) its
+group's median than `spread` times the larger of the group's own tail on that side (80th percentile less median, or
+median less 20th) and what one event - a symbol, a repeated line, a repeated word - adds to a text of the group's
+median size, or of its own where that is smaller. A fifth of a group may be junk without widening its bounds. Groups
+of fewer than `min_rows` documents take the merged sketch of their language, and small languages that of everything.
 Two map passes over the text, one small aggregation, and a join with one row per group; no text is shuffled.
 
 Defined results: null text, language or source count as empty; an empty table gives no rows and no
@@ -17,27 +19,32 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from ngraph.llm.common import fresh, materialise, maybe_broadcast, with_column
 from ngraph.llm.textkernel import Texts, Words, byte_hash, lines, mix, repeats
 
-#: measure -> noise of one text (what an event or two do to a text of some hundred words), and whether low values are
-#: rejected too. It stands in for the tail where a group has none, as where nine texts of ten have no such event.
+#: measure -> (what its size is counted in, what one event adds to the measure times that size, whether low values are
+#: rejected too). A null event is one more word of mean length; a repeat of one window touches ten words.
 MEASURES = {
-    "mean_word": (0.1, True),
-    "symbol_rate": (0.01, False),
-    "dup_line_rate": (0.05, False),
-    "repeat_rate": (0.02, False),
-    "stutter_rate": (0.005, False),
-    "upper_rate": (0.006, False),
-    "mark_rate": (0.004, False),
+    "mean_word": ("n_words", None, True),
+    "symbol_rate": ("n_words", 1, False),
+    "dup_line_rate": ("n_lines", 1, False),
+    "repeat_rate": ("n_words", 10, False),
+    "stutter_rate": ("n_words", 1, False),
+    "upper_rate": ("n_bytes", 1, False),
+    "mark_rate": ("n_bytes", 1, False),
 }
+SIZES = ("n_words", "n_lines", "n_bytes")
+LONGS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_bytes")
 #: Quantiles that give a group's lower tail, middle and upper tail.
-TAILS = (0.1, 0.5, 0.9)
+TAILS = (0.2, 0.5, 0.8)
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
-SPREAD = 5.0
+SPREAD = 7.0
 MIN_ROWS = 50
-SKETCH_K = 400
+#: Relative width of a sketch's bins, and the bin of zero.
+BIN = 0.01
+_ZERO = -(1 << 30)
 #: Threshold rows (one a group, about 200 bytes) up to which they are broadcast.
 BROADCAST_GROUPS = 100_000
 
@@ -67,20 +74,21 @@ def measure_texts(column: pa.Array, window: int = 5) -> dict[str, np.ndarray]:
     more, _ = repeats(mix(hashes + words.doc[at].astype(np.uint64) * salt))
     out["n_repeat_words"] = words.per_text(words.covered(at[more], window))
     per_word = np.maximum(n_words, 1).astype(float)
-    size = np.maximum(texts.per_text(words.inside), 1).astype(float)
     out["mean_word"] = out["word_chars"] / per_word
     out["symbol_rate"] = out["n_symbols"] / per_word
-    out["dup_line_rate"] = out["n_dup_lines"] / np.maximum(np.bincount(doc, minlength=texts.n), 1)
+    out["n_lines"], out["n_bytes"] = np.bincount(doc, minlength=texts.n), texts.per_text(words.inside)
+    out["dup_line_rate"] = out["n_dup_lines"] / np.maximum(out["n_lines"], 1)
     out["repeat_rate"] = out["n_repeat_words"] / per_word
     stutter = np.zeros(len(words.start), bool)
     stutter[1:] = (words.hash[1:] == words.hash[:-1]) & (words.doc[1:] == words.doc[:-1])
     out["stutter_rate"] = words.per_text(stutter) / per_word
+    size = np.maximum(out["n_bytes"], 1)
     out["upper_rate"] = texts.per_text(_UPPER[data]) / size
     out["mark_rate"] = texts.per_text(_MARK[data]) / size
     return out
 
 
-_KIND = "struct<" + ",".join([*(f"{c}:long" for c in COUNTS), *(f"{m}:double" for m in MEASURES)]) + ">"
+_KIND = "struct<" + ",".join([*(f"{c}:long" for c in LONGS), *(f"{m}:double" for m in MEASURES)]) + ">"
 
 
 def measured(documents: DataFrame, name: str, text: str = "text") -> DataFrame:
@@ -88,8 +96,8 @@ def measured(documents: DataFrame, name: str, text: str = "text") -> DataFrame:
 
     def run(piece: pa.RecordBatch) -> pa.Array:
         got = measure_texts(piece.column(text))
-        arrays = [pa.array(np.asarray(got[c], np.int64)) for c in COUNTS] + [pa.array(np.asarray(got[m], np.float64)) for m in MEASURES]
-        return pa.StructArray.from_arrays(arrays, [*COUNTS, *MEASURES])
+        arrays = [pa.array(np.asarray(got[c], np.int64)) for c in LONGS] + [pa.array(np.asarray(got[m], np.float64)) for m in MEASURES]
+        return pa.StructArray.from_arrays(arrays, [*LONGS, *MEASURES])
 
     return with_column(documents, name, _KIND, run, text)
 
@@ -99,29 +107,65 @@ def base_failed(m):
     return (m["n_words"] < 10) | (100 * m["n_repeat_words"] > 20 * m["n_words"])
 
 
-def thresholds(documents: DataFrame, *, lang: str = "lang", source: str = "source", text: str = "text", spread: float = SPREAD, min_rows: int = MIN_ROWS, k: int = SKETCH_K) -> DataFrame:
-    """One row per (language, source): low and high bound of each measure, from merged quantile sketches.
+def _bin(value):
+    return F.when(value > 0, F.floor(F.log(value) / float(np.log1p(BIN))).cast("int")).otherwise(F.lit(_ZERO))
+
+
+def _value(bin_):
+    """Middle of a bin."""
+    return F.when(bin_ > _ZERO, F.exp((bin_ + 0.5) * float(np.log1p(BIN)))).otherwise(F.lit(0.0))
+
+
+def sketches(rows: DataFrame, m, keys: list[str]) -> DataFrame:
+    """(keys, measure, bin, n): the bins of every measure and size, by group; merging is adding n."""
+    each = F.explode(F.array(*(F.struct(F.lit(x).alias("measure"), _bin(m[x].cast("double")).alias("bin")) for x in (*MEASURES, *SIZES)))).alias("at")
+    return rows.select(*keys, each).groupBy(*keys, "at.measure", "at.bin").agg(F.count("*").alias("n"))
+
+
+def quantiles(sketch: DataFrame, keys: list[str], tag: str) -> DataFrame:
+    """One row a group: n_tag, and q_tag, a map from each measure and size to its TAILS quantiles."""
+    by = [*keys, "measure"]
+    merged = sketch.groupBy(*by, "bin").agg(F.sum("n").alias("n"))
+    within = Window.partitionBy(*by)
+    ranked = merged.withColumn("upto", F.sum("n").over(within.orderBy("bin"))).withColumn("all", F.sum("n").over(within))
+    least = [F.min(F.when(F.col("upto") >= F.lit(q) * F.col("all"), F.col("bin"))) for q in TAILS]
+    each = ranked.groupBy(*by).agg(F.max("all").alias("all"), F.array(*map(_value, least)).alias("q"))
+    return each.groupBy(*keys).agg(F.max("all").alias(f"n_{tag}"), F.map_from_entries(F.collect_list(F.struct("measure", "q"))).alias(f"q_{tag}"))
+
+
+def thresholds(documents: DataFrame, *, lang: str = "lang", source: str = "source", text: str = "text", spread: float = SPREAD, min_rows: int = MIN_ROWS) -> DataFrame:
+    """One row per (language, source): of each measure the median (_mid), tails (_below, _above) and median size (_size), from
+    merged sketches, and the bounds (_low, _high) of a text of that size.
 
     Rows failing the fixed rules are left out of the sketches, so that junk does not widen the bounds."""
     slim = documents.select(F.coalesce(F.col(lang).cast("string"), F.lit("")).alias("g_lang"), F.coalesce(F.col(source).cast("string"), F.lit("")).alias("g_source"), F.col(text).alias("text"))
     rows = measured(slim, "m").where(~base_failed(F.col("m")))
-    sketched = rows.groupBy("g_lang", "g_source").agg(F.count("*").alias("n"), *(F.kll_sketch_agg_double(F.col(f"m.{m}"), F.lit(k)).alias(m) for m in MEASURES))
-    sketched = materialise(sketched, "quality-sketches")
-    merged = lambda keys, tag: sketched.groupBy(*keys).agg(F.sum("n").alias(f"n_{tag}"), *(F.kll_merge_agg_double(m).alias(f"{m}_{tag}") for m in MEASURES))
-    by_lang = merged(["g_lang"], "lang")
-    joined = sketched.join(by_lang, "g_lang").withColumn("g_one", F.lit(1)).join(F.broadcast(merged([], "all").withColumn("g_one", F.lit(1))), "g_one")  # one row
+    sketch = materialise(sketches(rows, F.col("m"), ["g_lang", "g_source"]), "quality-sketches")
+    joined = quantiles(sketch, ["g_lang", "g_source"], "own").join(quantiles(sketch, ["g_lang"], "lang"), "g_lang").withColumn("g_one", F.lit(1))
+    joined = joined.join(F.broadcast(quantiles(sketch, [], "all").withColumn("g_one", F.lit(1))), "g_one")  # one row
+    joined = joined.withColumn("q", F.when(F.col("n_own") >= min_rows, F.col("q_own")).when(F.col("n_lang") >= min_rows, F.col("q_lang")).otherwise(F.col("q_all")))
+    pick = lambda x: F.element_at("q", F.lit(x))
     out = [F.col("g_lang"), F.col("g_source")]
-    for m, (noise, low) in MEASURES.items():
-        sketch = F.when(F.col("n") >= min_rows, F.col(m)).when(F.col("n_lang") >= min_rows, F.col(f"{m}_lang")).otherwise(F.col(f"{m}_all"))
-        q = F.kll_sketch_get_quantile_double(sketch, F.array(*map(F.lit, TAILS)))
-        reach = lambda tail: spread * F.greatest(tail, F.lit(noise))  # noqa: B023, E731
-        out += [(q[1] - reach(q[1] - q[0]) if low else F.lit(float("-inf"))).alias(f"{m}_low"), (q[1] + reach(q[2] - q[1])).alias(f"{m}_high")]
-    return joined.select(*out)
+    for m, (unit, _, _) in MEASURES.items():
+        q = pick(m)
+        out += [q[1].alias(f"{m}_mid"), (q[1] - q[0]).alias(f"{m}_below"), (q[2] - q[1]).alias(f"{m}_above"), F.greatest(pick(unit)[1], F.lit(1.0)).alias(f"{m}_size")]
+    found = joined.select(*out)
+    bounds = [x.alias(f"{m}_{side}") for m in MEASURES for x, side in zip(reach(found, m, found[f"{m}_size"], spread), ("low", "high"), strict=True)]
+    return found.select("*", *bounds)
+
+
+def reach(bounds: DataFrame, m: str, size, spread: float = SPREAD):
+    """Lowest and highest value of a measure that pass in a text of this size, given its group's row of thresholds."""
+    _, event, low = MEASURES[m]
+    mid = bounds[f"{m}_mid"]
+    one = (mid if event is None else F.lit(float(event))) / F.greatest(F.lit(1.0), F.least(size.cast("double"), bounds[f"{m}_size"]))
+    below = mid - spread * F.greatest(bounds[f"{m}_below"], one) if low else F.lit(float("-inf"))
+    return below, mid + spread * F.greatest(bounds[f"{m}_above"], one)
 
 
-def judged(documents: DataFrame, *, lang: str = "lang", source: str = "source", text: str = "text", **parameters) -> tuple[DataFrame, str]:
+def judged(documents: DataFrame, *, lang: str = "lang", source: str = "source", text: str = "text", spread: float = SPREAD, **parameters) -> tuple[DataFrame, str]:
     """documents with one struct column (its name is returned): counts, rates, base_failed, kept."""
-    bounds = materialise(thresholds(documents, lang=lang, source=source, text=text, **parameters), "quality-bounds")
+    bounds = materialise(thresholds(documents, lang=lang, source=source, text=text, spread=spread, **parameters), "quality-bounds")
     bounds = maybe_broadcast(bounds, bounds.count(), BROADCAST_GROUPS)
     m, verdict, gl, gs = fresh(documents, "m", "quality_verdict", "g_lang", "g_source")
     bounds = bounds.withColumnsRenamed({"g_lang": gl, "g_source": gs})
@@ -129,8 +173,8 @@ def judged(documents: DataFrame, *, lang: str = "lang", source: str = "source",
     keys = (F.coalesce(rows[lang].cast("string"), F.lit("")) == bounds[gl]) & (F.coalesce(rows[source].cast("string"), F.lit("")) == bounds[gs])
     got = F.col(m)
     inside = F.lit(True)
-    for name in MEASURES:
-        inside &= F.coalesce(got[name].between(bounds[f"{name}_low"], bounds[f"{name}_high"]), F.lit(True))
+    for name, (unit, _, _) in MEASURES.items():
+        inside &= F.coalesce(got[name].between(*reach(bounds, name, got[unit], spread)), F.lit(True))
     failed = base_failed(got)
     joined = rows.join(bounds, keys, "left").withColumn(verdict, F.struct(*(got[c].alias(c) for c in (*COUNTS, *MEASURES)), failed.alias("base_failed"), (~failed & inside).alias("kept")))
     return joined.select(*(rows[c] for c in documents.columns), F.col(verdict)), verdict
