@@ -1,24 +1,24 @@
 """Toxicity by a support vector machine over a subsequence string kernel with Nystrom landmarks.
 
-The strings are words, and runs of three or more one-letter words joined ("i d i o t"). A word's features are its
-subsequences of three letters within REACH places, each weighted DECAY ** span, so that gaps and inserted
-characters only weaken a match; non-letters are dropped first and a few digits and signs read as letters.
-Labels belong to documents, so words typical of toxic labelled rows are the positive strings and words of clean
-rows the negative ones. Landmarks are drawn from both; the kernel against them, whitened, feeds a linear
-machine with squared hinge loss. Its decision collapses to one weight per letter triple (32 ** 3 numbers, a
-bounded broadcast). A document's decision is that of its worst word; a logistic curve, fitted on labelled rows that
-the machine did not see, turns it into a score.
-
-Fitting uses at most SAMPLE rows of each label, chosen by a hash of their id; scoring covers every
-whole text in one map pass. Defined results: null and empty texts get the score of a text without words; repeated
+The kernel of two words counts their common subsequences of three letters within REACH places, each weighted
+DECAY ** span, so that gaps and inserted characters only weaken a match; non-letters are dropped first and a few
+digits and signs read as letters. Two sentences' kernel is the sum over their pairs of words.
+
+The machine (squared hinge loss, kernel against landmarks, whitened) is trained on the sentences of labelled texts. A
+text's label says only that some sentence of it is toxic, so training takes turns: fit, then let each toxic text's
+highest sentence stand for it, against sentences of clean texts, the highest of them included. Once the sentences have
+settled, a sentence is represented by its highest word, which keeps long sentences from drowning an insult; copies of
+those words with a letter put in join the toxic side. The decision collapses to one weight per letter triple
+(32 ** 3 numbers, a bounded broadcast). A text's decision is that of its highest sentence; a logistic curve, fitted on
+labelled texts that the machine did not see, turns it into a score.
+
+Fitting uses at most SAMPLE rows of each label, chosen by a hash of their id, and the bounds in Plan; scoring covers
+every whole text in one map pass. Defined results: null and empty texts get the score of a text without words; repeated
 rows score alike; with no labels of one of the classes, every score is 0 (under 1e-9); other columns pass through.
 """
 
 from __future__ import annotations
 
-import math
-import re
-import zlib
 from dataclasses import dataclass
 
 import numpy as np
@@ -26,20 +26,34 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ngraph.llm.common import with_column
-from ngraph.llm.textkernel import Texts, Words
+from ngraph.llm.common import fresh, with_column
+from ngraph.llm.textkernel import Texts, Words, flat_places
 
 #: Bounds of the fitting sample: rows labelled 1 and rows labelled 0.
 SAMPLE = (2000, 4000)
-LANDMARKS = 512
-#: Rounds in which the clean words that score highest join the negative strings.
-ROUNDS = 3
 DECAY = 0.7
 REACH = 6
 THRESHOLD = 0.3
 _COMBINATIONS = [(a, b) for b in range(2, REACH + 1) for a in range(1, b)]
 
 
+@dataclass(frozen=True)
+class Plan:
+    """Bounds of training, all of them on the labelled sample alone."""
+
+    landmarks: int = 384
+    sentence_words: int = 16  # a longer sentence counts as several
+    sentence_turns: int = 5
+    word_turns: int = 6
+    averaged: int = 4  # of the last of them
+    toxic_sentences: int = 4000  # of toxic texts, in the first turn
+    clean_sentences: int = 3500  # drawn anew each turn
+    hard_sentences: int = 2500  # the highest of clean texts
+    clean_words: int = 4000
+    hard_words: int = 3000  # new ones each turn
+    disguises: int = 2  # copies of each toxic word
+
+
 def _symbols() -> np.ndarray:
     """Symbol of each byte: 1-26 letters, 27-31 classes of non-ASCII letters, 0 for what is dropped."""
     out = np.zeros(256, np.int32)
@@ -81,6 +95,13 @@ class Strings:
         ends = np.cumsum([len(w) for w in words]).astype(np.int64)
         return cls(np.frombuffer(b"".join(words), np.uint8), np.append(0, ends[:-1]), ends)
 
+    @classmethod
+    def joined(cls, a: Strings, b: Strings) -> Strings:
+        out = cls.__new__(cls)
+        out.symbol, out.owner, out.n = np.concatenate([a.symbol, b.symbol]), np.concatenate([a.owner, b.owner + a.n]), a.n + b.n
+        out.size, out.left, out.norm = (np.concatenate(x) for x in ((a.size, b.size), (a.left, b.left), (a.norm, b.norm)))
+        return out
+
     def triples(self):
         """(places, triple codes, weight) for each pair of gaps."""
         first, second = self.symbol << 10, self.symbol << 5
@@ -109,17 +130,25 @@ class Strings:
         return tuple(np.concatenate(x) if x else np.zeros(0, np.int64) for x in (owners, codes, weights))
 
 
-def kernel(a: Strings, b: Strings) -> np.ndarray:
-    """Scaled subsequence kernel of every string of a with every one of b (b is the small side)."""
-    dense = np.zeros((b.n, 1 << 15), np.float32)
+def _dense(b: Strings, of: np.ndarray, n: int) -> np.ndarray:
+    """Features of n small-side sets of strings, as columns."""
+    out = np.zeros((n, 1 << 15), np.float32)
     owner, code, weight = b.features()
-    np.add.at(dense, (owner, code), weight)
-    by_code = np.ascontiguousarray(dense.T)
-    del dense
+    np.add.at(out, (of[owner], code), weight)
+    return np.ascontiguousarray(out.T)
+
+
+def kernel(a: Strings, b: Strings, of_a: np.ndarray | None = None, of_b: np.ndarray | None = None) -> np.ndarray:
+    """Scaled subsequence kernel of every string of a with every one of b (b is the small side).
+
+    of_a and of_b (ascending) put strings together in sets; two sets' kernel is the sum over their pairs."""
+    of_a, of_b = (np.arange(x.n) if of is None else of for x, of in ((a, of_a), (b, of_b)))
+    by_code = _dense(b, of_b, int(of_b[-1]) + 1 if len(of_b) else 0)
     owner, code, weight = a.features()
+    owner = of_a[owner]
     order = np.argsort(owner, kind="stable")
     owner, code, weight = owner[order], code[order], weight[order].astype(np.float32)
-    out = np.zeros((a.n, b.n), np.float32)
+    out = np.zeros((int(of_a[-1]) + 1 if len(of_a) else 0, by_code.shape[1]), np.float32)
     for at in range(0, len(owner), 1 << 16):
         part = slice(at, at + (1 << 16))
         rows, first = np.unique(owner[part], return_index=True)
@@ -153,7 +182,7 @@ class Model:
     offset: float
 
     def decisions(self, column: pa.Array) -> np.ndarray:
-        """The highest decision among each text's strings; -2 where it has none."""
+        """The decision of each text's highest sentence, which is that of its highest word; -2 where it has none."""
         texts = Texts(column)
         words = Words(texts, fold=True)
         out = np.full(texts.n, -2.0)
@@ -184,32 +213,59 @@ def spelled(words: Words) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return words.start[head], words.end[tail], words.doc[head]
 
 
-_DROPPED = bytes(b for b in range(256) if _SYMBOL[b] == 0)
+_STOP = np.zeros(256, bool)
+_STOP[list(b".!?\n")] = True
 
 
-_WORD = re.compile(rb"[^\x20\x09-\x0D]+")
+class Sentences:
+    """The sentences of some texts: runs of words up to a stop or a line's end."""
 
+    def __init__(self, texts: list[str], longest: int):
+        self.words = words = Words(Texts(pa.array(texts, pa.string())), fold=True)
+        stops = np.concatenate([[0], np.cumsum(_STOP[words.texts.data])])[words.start]
+        new = np.ones(len(stops), bool)
+        new[1:] = (words.doc[1:] != words.doc[:-1]) | (stops[1:] != stops[:-1])
+        first = np.flatnonzero(new)
+        new |= (np.arange(len(new)) - first[np.cumsum(new) - 1]) % longest == 0
+        self.first = np.flatnonzero(new)
+        self.sentence = np.cumsum(new) - 1
+        self.text = words.doc[self.first]
+        _, self.sample, self.kind = np.unique(words.hash, return_index=True, return_inverse=True)
+        self.strings = self._strings(np.arange(len(self.sample)))
 
-def _vocabulary(text: str) -> set[bytes]:
-    """A text's distinct words of three letters or more, A-Z lowered."""
-    return {w for w in set(_WORD.findall(text.encode().lower())) if len(w.translate(None, _DROPPED)) >= 3}
+    def __len__(self) -> int:
+        return len(self.first)
 
+    def _strings(self, kinds: np.ndarray) -> Strings:
+        at = self.sample[kinds]
+        return Strings(self.words.texts.data, self.words.start[at], self.words.end[at])
 
-class _Copies:
-    """Tells whether a word set is a near copy of an earlier one, by pairs of least hashes."""
+    def of(self, which: np.ndarray) -> tuple[Strings, np.ndarray]:
+        """Words of the chosen sentences, and which of them each belongs to."""
+        ends = np.append(self.first[1:], len(self.kind))
+        places, bounds = flat_places(self.first[which], ends[which] - self.first[which])
+        owner = np.repeat(np.arange(len(which)), np.diff(np.append(0, bounds)))
+        return self._strings(self.kind[places]), owner
 
-    def __init__(self):
-        self.seen: set = set()
+    def values(self, weight: np.ndarray) -> np.ndarray:
+        """Decision of every word."""
+        return self.strings.decision(weight)[self.kind]
 
-    def new(self, words: set[bytes]) -> bool:
-        codes = np.array([zlib.crc32(w) for w in words], np.uint64)
-        keys = {(k, int((codes * np.uint64(2 * k + 3) % np.uint64(4_294_967_291)).min()), int((codes * np.uint64(2 * k + 101) % np.uint64(4_294_967_279)).min())) for k in range(4)} if len(codes) else {(-1, 0, 0)}
-        fresh = not keys & self.seen
-        self.seen |= keys
-        return fresh
+    def highest(self, value: np.ndarray) -> np.ndarray:
+        """The highest word of every sentence."""
+        order = np.lexsort((-value, self.sentence))
+        return order[self.first]  # sentences keep their places
 
+    def witnesses(self, value: np.ndarray) -> np.ndarray:
+        """The highest sentence of every text."""
+        order = np.lexsort((-value, self.text))
+        return order[np.append(True, self.text[order][1:] != self.text[order][:-1])]
 
-def _disguised(words: list[bytes], rng: np.random.Generator, each: int = 4) -> list[bytes]:
+    def word(self, i: int) -> bytes:
+        return self.words.texts.data[self.words.start[i] : self.words.end[i]].tobytes()
+
+
+def _disguised(words: list[bytes], rng: np.random.Generator, each: int = 2) -> list[bytes]:
     """Copies of the words with one letter put in somewhere inside."""
     out = []
     for w in words:
@@ -218,55 +274,76 @@ def _disguised(words: list[bytes], rng: np.random.Generator, each: int = 4) -> l
     return out
 
 
-def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS) -> Model:
-    """Train on labelled texts: the machine on two thirds of them, the logistic curve on the rest."""
-    y = np.asarray(labels)
-    never = Model(np.zeros(1 << 15), 0.0, 0.0, -500.0)
-    if not (y == 1).any() or not (y == 0).any():
-        return never
-    held = np.arange(len(texts)) % 3 == 2
-    seen = y[~held]
-    toxic, clean, copies = {}, {}, _Copies()
-    for text, label, skip in zip(texts, labels, held.tolist(), strict=True):
-        if not skip and copies.new(words := _vocabulary(text)):
-            into = toxic if label else clean
-            for w in words:
-                into[w] = into.get(w, 0) + 1
-    chance = min(0.9, max(1, int((seen == 1).sum())) / len(seen))
-    # a word counts as typical when so many toxic rows would hardly hold it by chance, whatever the size of the vocabulary
-    least = (math.log(len(toxic) + 1) + 3) / -math.log(chance)
-    positive = sorted((w for w, n in toxic.items() if n >= max(3.0, least) and clean.get(w, 0) <= 0.02 * n), key=lambda w: (-toxic[w], w))[:4_000]
+def _machine(at: Strings, of_at: np.ndarray, toxic: list[np.ndarray], clean: list[np.ndarray], weight: list[float], ridge: float) -> tuple[np.ndarray, float]:
+    """Weight of each letter triple, and the bias, of a machine on kernel rows against the landmarks `at`."""
+    grid = kernel(at, at, of_at, of_at).astype(np.float64)
+    values, vectors = np.linalg.eigh(grid)
+    use = values > 1e-5 * values.max()
+    whiten = vectors[:, use] / np.sqrt(values[use])
+    x = np.concatenate([*toxic, *clean]) @ whiten
+    n = sum(map(len, toxic))
+    sign = np.r_[np.ones(n), -np.ones(len(x) - n)]
+    w = squared_hinge(x, sign, np.concatenate([np.full(len(k), v) for k, v in zip([*toxic, *clean], weight, strict=True)]), ridge)
+    owner, code, scaled = at.features()
+    out = np.zeros(1 << 15)
+    np.add.at(out, code, scaled * (whiten @ w[:-1])[of_at[owner]])
+    return out, float(w[-1])
+
+
+def _draw(rng: np.random.Generator, n: int, most: int) -> np.ndarray:
+    return np.sort(rng.permutation(n)[:most])
+
+
+def fit_machine(texts: list[str], y: np.ndarray, landmarks: int, plan: Plan) -> Model | None:
+    """The machine on the sentences of labelled texts; None where one of the classes has no word."""
+    toxic, clean = (Sentences([t for t, k in zip(texts, y, strict=True) if k == label], plan.sentence_words) for label in (1, 0))
+    if not len(toxic) or not len(clean):
+        return None
     rng = np.random.Generator(np.random.PCG64(7))
-    known = set(positive)
-    others = sorted(w for w in clean if w not in known)
-    if not positive or not others:
-        return never
-    others = [others[i] for i in rng.permutation(len(others))[:100_000]]
-    del toxic, clean, copies, known
-    hard = Strings.of(others)
-    negative = others[:10_000]
-    typical = positive
-    positive = [*typical, *_disguised(typical, rng)]
-    for turn in range(ROUNDS + 1):
-        half = min(len(typical), landmarks // 2)
-        at = Strings.of([*typical[:half], *negative[-(landmarks - half) :]])
-        values, vectors = np.linalg.eigh(kernel(at, at).astype(np.float64))
-        use = values > 1e-5 * values.max()
-        whiten = vectors[:, use] / np.sqrt(values[use])
-        x = kernel(Strings.of([*positive, *negative]), at) @ whiten
-        sign = np.r_[np.ones(len(positive)), -np.ones(len(negative))]
-        weight = np.r_[np.full(len(typical), 4.0), np.ones(len(positive) - len(typical)), np.ones(len(negative))]
-        w = squared_hinge(x, sign, weight, ridge=0.05)
-        alpha = whiten @ w[:-1]
-        owner, code, scaled = at.features()
-        table = np.zeros(1 << 15)
-        np.add.at(table, code, scaled * alpha[owner])
-        if turn < ROUNDS:
-            worst = np.argsort(-hard.decision(table), kind="stable")[:3_000]
-            negative = list(dict.fromkeys([*negative, *(others[i] for i in worst[::-1])]))
-    model = Model(table, float(w[-1]), 1.0, 0.0)
-    rest = [t for t, h in zip(texts, held, strict=True) if h]
-    model.slope, model.offset = logistic(model.decisions(pa.array(rest)), y[held]) if rest else (4.0, 0.0)
+    pos, neg = _draw(rng, len(toxic), plan.toxic_sentences), _draw(rng, len(clean), plan.clean_sentences)
+    for turn in range(plan.sentence_turns):
+        half = min(len(pos), landmarks // 2)
+        (a, of_a), (b, of_b) = toxic.of(pos[_draw(rng, len(pos), half)]), clean.of(neg[_draw(rng, len(neg), landmarks - half)])
+        at, of_at = Strings.joined(a, b), np.concatenate([of_a, of_b + half])
+        sides = [kernel(s, at, of, of_at) for s, of in (toxic.of(pos), clean.of(neg))]
+        weight, _ = _machine(at, of_at, sides[:1], sides[1:], [2.0 if turn else 0.3, 1.0], 0.05 if turn else 1.0)
+        sums = [np.add.reduceat(x.values(weight), x.first) for x in (toxic, clean)]
+        pos = toxic.witnesses(sums[0])
+        neg = np.union1d(_draw(rng, len(clean), plan.clean_sentences), np.argsort(-sums[1], kind="stable")[: plan.hard_sentences])
+    negative = dict.fromkeys(clean.word(i) for i in _draw(rng, len(clean.kind), plan.clean_words).tolist())
+    turns = []
+    for _ in range(plan.word_turns):
+        value = toxic.values(weight)
+        best = toxic.highest(value)
+        words = [toxic.word(i) for i in best[toxic.witnesses(value[best])].tolist()]
+        value = clean.values(weight)
+        best = clean.highest(value)
+        known = len(negative)
+        for i in best[np.argsort(-value[best], kind="stable")].tolist():
+            negative[clean.word(i)] = None
+            if len(negative) >= known + plan.hard_words:
+                break
+        ordinary = list(negative)
+        half = min(len(words), landmarks // 2)
+        at = Strings.of([*(words[i] for i in _draw(rng, len(words), half)), *(ordinary[i] for i in _draw(rng, len(ordinary), landmarks - half))])
+        sides = [kernel(Strings.of(x), at) for x in (words, _disguised(words, rng, plan.disguises), ordinary)]
+        weight, bias = _machine(at, np.arange(at.n), sides[:2], sides[2:], [2.0, 1.0, 1.0], 0.05)
+        turns.append((weight, bias))
+    weight, bias = (sum(x) / len(x) for x in zip(*turns[-plan.averaged :], strict=True))  # turns swap witnesses back and forth
+    return Model(weight, bias, 1.0, 0.0)
+
+
+def fit(texts: list[str], labels: list[int], landmarks: int = Plan.landmarks, plan: Plan = Plan()) -> Model:
+    """Train on labelled texts: the machine on two thirds of each class, the logistic curve on the rest."""
+    y = np.asarray(labels)
+    held = np.zeros(len(y), bool)
+    for label in (0, 1):
+        held[np.flatnonzero(y == label)[2::3]] = True
+    pick = lambda which: [t for t, w in zip(texts, which, strict=True) if w]
+    model = fit_machine(pick(~held), y[~held], landmarks, plan)
+    if model is None:
+        return Model(np.zeros(1 << 15), 0.0, 0.0, -500.0)
+    model.slope, model.offset = logistic(model.decisions(pa.array(pick(held), pa.string())), y[held]) if held.any() else (4.0, 0.0)
     return model
 
 
@@ -291,7 +368,7 @@ def labelled_sample(documents: DataFrame, labels: DataFrame, usable, *, key: str
     return documents.select(F.col(key).alias("id"), F.coalesce(F.col(text), F.lit("")).alias("t")).join(sample, "id")
 
 
-def fit_sample(sample: DataFrame, landmarks: int = LANDMARKS) -> Model:
+def fit_sample(sample: DataFrame, landmarks: int = Plan.landmarks) -> Model:
     """Train in one task on the bounded sample; the model's 32 ** 3 weights alone come to the driver."""
     from ngraph.llm.common import release_memory
 
@@ -307,11 +384,11 @@ def fit_sample(sample: DataFrame, landmarks: int = LANDMARKS) -> Model:
 
 
 def scored(documents: DataFrame, model: Model, name: str = "score", text: str = "text") -> DataFrame:
-    """documents with a score of 0 to 1."""
+    """documents with a score of 0 to 1 in a new column, named `name` unless the table has one of that name (then _name)."""
     held = documents.sparkSession.sparkContext.broadcast(model)
 
     def run(piece: pa.RecordBatch) -> pa.Array:
         return pa.array(held.value.scores(piece.column(text)))
 
-    return with_column(documents, name, "double", run, text)
+    return with_column(documents, *fresh(documents, name), "double", run, text)
 

@@ -68,3 +68,15 @@ def test_thresholds_do_not_depend_on_order(spark):
     b = quality.thresholds(spark.createDataFrame(rows[::-1], schema).repartition(2)).orderBy("g_lang", "g_source").collect()
     assert a == b
     assert len({r["mark_rate_high"] for r in a}) >= 3
+
+
+def test_toxicity_separates_held_out_rows(spark):
+    from ngraph.llm import queries
+
+    rows = queries.op2_toxicity(spark, "/root/testdata/sf0.01").toPandas()
+    labels = spark.read.parquet("/root/testdata/sf0.01/labels.parquet").toPandas()
+    held = rows[rows["held_out"]].merge(labels, on="doc_id")
+    y, rank = held["toxic"].to_numpy(), held["score"].rank().to_numpy()
+    area = (rank[y == 1].sum() - (y == 1).sum() * ((y == 1).sum() + 1) / 2) / ((y == 1).sum() * (y == 0).sum())
+    clean = held[(y == 0)]["predicted"]
+    assert len(held) > 30 and area > 0.7 and clean.mean() < 0.15
