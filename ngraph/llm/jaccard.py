@@ -1,8 +1,9 @@
 """N-gram Jaccard join: rare-first prefix filtering with length, positional and suffix filters.
 
 A document's set holds its distinct runs of n words. Two documents link when their sets' Jaccard similarity reaches a
-threshold. One map pass counts, over all documents, how many sets hold each shingle, in a table of SLOTS hashed
-counters (fixed size, so it may be broadcast); shingles are ordered by that count, rare ones first. Sets that
+threshold. One map pass counts, over all documents, how many sets hold each shingle, in a table of hashed counters that
+grows with the input up to 2 ** MOST_BITS (a byte each when broadcast); shingles are ordered by that count less the
+mean load of a counter, rare ones first. Sets that
 link share a shingle among the first few of both, so only those prefixes are sent, packed by hash bucket, with one
 document for each distinct set of a slice. In each bucket every group of documents with a common prefix shingle is
 compared with its smallest id only; pairs pass the length and positional filters, are made distinct, and are
@@ -30,12 +31,17 @@ from ngraph.llm.common import fresh, lean, materialise, maybe_broadcast, paralle
 from ngraph.llm.textkernel import Texts, Words, mix
 from ngraph.operators.components import components
 
-#: Hashed counters of the shingle counts, and the blocks they are summed in.
-SLOTS, BLOCKS = 1 << 20, 64
+#: Hashed counters of the shingle counts: at least and most 2 ** bits, one for every BYTES_A_SLOT bytes of the table's files
+#: between. The bounds limit what is broadcast, not what is found: any order of the shingles gives the same links.
+LEAST_BITS, MOST_BITS, BYTES_A_SLOT = 20, 24, 64
+#: Blocks that counters are summed in.
+BLOCKS = 64
 #: Sets with a common shingle from which they are dealt over several buckets.
 HOT = 200_000
 #: Members of one verification task's group.
 MEMBERS = 1024
+#: Strays of one group that meet the rest of it in one task.
+LOT = 4096
 #: Rows (one or two longs) up to which ids are broadcast.
 BROADCAST_IDS = 2_000_000
 _NO_ID = -(2**63)
@@ -88,48 +94,72 @@ def _signatures(texts: int, doc: np.ndarray, hashes: np.ndarray) -> tuple[np.nda
     return tuple(out)
 
 
-def _slot(hashes: np.ndarray) -> np.ndarray:
-    return (hashes >> _U(44)).astype(np.int64)
+def _slot(hashes: np.ndarray, slots: int) -> np.ndarray:
+    return (hashes >> _U(64 - (slots.bit_length() - 1))).astype(np.int64)
+
+
+def slots_for(documents: DataFrame) -> int:
+    """Counters for a table, by the optimizer's estimate of its size."""
+    size = int(str(documents._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return 1 << min(MOST_BITS, max(LEAST_BITS, (size // BYTES_A_SLOT).bit_length()))
 
 
 FACTS = "doc_key long, ident long, n long, sig_a long, sig_b long, block int, counts binary"
 
 
-def facts(rows: DataFrame, n: int) -> DataFrame:
+def facts(rows: DataFrame, n: int, slots: int) -> DataFrame:
     """A row per document with its set's size and signature (block null), and the partial shingle counts (block set)."""
 
     def run(batches):
-        total = np.zeros(SLOTS, np.uint32)
+        total = np.zeros(slots, np.uint32)
         for piece in slices(batches, "text"):
             words = Words(Texts(piece.column("text")), fold=True)
             doc, hashes = shingle_sets(words, n)
-            total += np.bincount(_slot(hashes), minlength=SLOTS).astype(np.uint32)
+            held, times = np.unique(_slot(hashes, slots), return_counts=True)
+            total[held] += times.astype(np.uint32)
             size, a, b = _signatures(piece.num_rows, doc, hashes)
             m = piece.num_rows
             yield pa.RecordBatch.from_arrays([piece.column("doc_key"), piece.column("ident"), pa.array(size), pa.array(a), pa.array(b), pa.nulls(m, pa.int32()), pa.nulls(m, pa.binary())], ["doc_key", "ident", "n", "sig_a", "sig_b", "block", "counts"])
-        if total.any():
-            packed = [zlib.compress(x.tobytes(), 1) for x in np.split(total, BLOCKS)]
-            nulls = [pa.nulls(BLOCKS, pa.int64())] * 5
-            yield pa.RecordBatch.from_arrays([*nulls, pa.array(np.arange(BLOCKS, dtype=np.int32)), pa.array(packed, pa.binary())], ["doc_key", "ident", "n", "sig_a", "sig_b", "block", "counts"])
+        for k, part in enumerate(np.split(total, BLOCKS)):
+            if part.any():
+                nulls = [pa.nulls(1, pa.int64())] * 5
+                yield pa.RecordBatch.from_arrays([*nulls, pa.array([k], pa.int32()), pa.array([zlib.compress(part.tobytes(), 1)], pa.binary())], ["doc_key", "ident", "n", "sig_a", "sig_b", "block", "counts"])
 
     return materialise(rows.mapInArrow(run, FACTS), "shingle-facts")
 
 
-def shingle_counts(table: DataFrame) -> np.ndarray:
-    """The summed counters, SLOTS of 32 bits: of fixed size whatever the corpus."""
+def _code(count: np.ndarray) -> np.ndarray:
+    """A count as a byte, on a logarithmic scale of 4 % steps."""
+    return np.minimum(np.round(8 * np.log2(1.0 + count)), 255).astype(np.uint8)
+
+
+def _count(code: np.ndarray) -> np.ndarray:
+    return np.floor(2.0 ** (code / 8.0) - 1.0 + 1e-9).astype(np.int64)
 
-    def add(part: pa.Table) -> pa.Table:
-        total = sum(np.frombuffer(zlib.decompress(x), np.uint32).astype(np.uint64) for x in part.column("counts").to_pylist())
-        return pa.table({"block": part.column("block").slice(0, 1), "counts": pa.array([np.minimum(total, 2**32 - 1).astype(np.uint32).tobytes()])})
 
-    out = np.zeros(SLOTS, np.uint32)
-    width = SLOTS // BLOCKS
-    for r in table.where("block IS NOT NULL").select("block", "counts").groupBy("block").applyInArrow(add, "block int, counts binary").collect():
-        out[r["block"] * width : (r["block"] + 1) * width] = np.frombuffer(r["counts"], np.uint32)
+def shingle_counts(table: DataFrame, slots: int) -> np.ndarray:
+    """The summed counters less their mean, a byte each."""
+    width = slots // BLOCKS
+
+    def add(part: pa.Table) -> pa.Table:
+        total = np.zeros(width, np.uint64)
+        for x in part.column("counts").to_pylist():
+            total += np.frombuffer(zlib.decompress(x), np.uint32)
+        return pa.table({"block": part.column("block").slice(0, 1), "load": [int(total.sum())], "counts": pa.array([total.tobytes()], pa.binary())})
+
+    def shrink(part: pa.Table) -> pa.Table:
+        total = np.frombuffer(part.column("counts")[0].as_py(), np.uint64)
+        return pa.table({"block": part.column("block"), "codes": [_code(np.maximum(total.astype(float) - part.column("mean")[0].as_py(), 0)).tobytes()]})
+
+    sums = materialise(table.where("block IS NOT NULL").select("block", "counts").groupBy("block").applyInArrow(add, "block int, load long, counts binary"), "shingle-counts")
+    mean = (sums.agg(F.sum("load")).first()[0] or 0) // slots
+    out = np.zeros(slots, np.uint8)
+    for r in sums.withColumn("mean", F.lit(mean).cast("long")).groupBy("block").applyInArrow(shrink, "block int, codes binary").collect():
+        out[r["block"] * width : (r["block"] + 1) * width] = np.frombuffer(r["codes"], np.uint8)
     return out
 
 
-PACKED = "bucket int, keys binary, sizes binary, sigs binary, docs binary, marks binary, places binary"
+PACKED = "bucket int, keys binary, sizes binary, sigs binary, docs binary, marks binary, places binary, split binary"
 
 
 def _prefixes(piece: pa.RecordBatch, counts: np.ndarray, n: int, percent: int, buckets: int, hot: int) -> pa.RecordBatch | None:
@@ -146,15 +176,16 @@ def _prefixes(piece: pa.RecordBatch, counts: np.ndarray, n: int, percent: int, b
     chosen[by_key[first]] = True  # the smallest id of each distinct set
     mine = chosen[doc]
     doc, hashes = doc[mine], hashes[mine]
-    held = counts[_slot(hashes)]
-    order = np.lexsort(((np.minimum(held, 65535).astype(np.uint64) << _U(48)) | (hashes >> _U(16)), doc))
+    held = counts[_slot(hashes, len(counts))]
+    order = np.lexsort(((held.astype(np.uint64) << _U(56)) | (hashes >> _U(8)), doc))
     doc, hashes, held = doc[order], hashes[order], held[order]
     m = np.bincount(doc, minlength=piece.num_rows)
     place = np.arange(len(doc)) - np.repeat(np.cumsum(m) - m, m)
     prefix = m - (percent * m + 99) // 100 + 1
     inside = place < prefix[doc]
-    doc, hashes, held, place = doc[inside], hashes[inside], held[inside], place[inside]
-    parts = np.maximum(held.astype(np.int64) // hot + (held > hot), 1)
+    doc, hashes, held, place = doc[inside], hashes[inside], _count(held[inside]), place[inside]
+    parts = np.maximum(held // hot + (held > hot), 1)
+    split = np.unique(hashes[parts > 1])
     salt = (mix(keys[doc].view(np.uint64)) % parts.astype(np.uint64)).astype(np.int64)
     if (parts > 1).any():  # of a hot shingle, the slice's smallest id goes to every part
         many = np.flatnonzero(parts > 1)
@@ -174,9 +205,9 @@ def _prefixes(piece: pa.RecordBatch, counts: np.ndarray, n: int, percent: int, b
         i, j = int(bounds[k]), int(bounds[k + 1])
         if j > i:
             used, local = np.unique(doc[i:j], return_inverse=True)
-            rows.append((k, keys[used].tobytes(), size[used].astype(np.uint32).tobytes(), sig[used].tobytes(), local.astype(np.uint32).tobytes(), marks[i:j].tobytes(), place[i:j].tobytes()))
-    kinds = [pa.int32(), *[pa.binary()] * 6]
-    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["bucket", "keys", "sizes", "sigs", "docs", "marks", "places"])
+            rows.append((k, keys[used].tobytes(), size[used].astype(np.uint32).tobytes(), sig[used].tobytes(), local.astype(np.uint32).tobytes(), marks[i:j].tobytes(), place[i:j].tobytes(), np.intersect1d(split, marks[i:j]).tobytes()))
+    kinds = [pa.int32(), *[pa.binary()] * 7]
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["bucket", "keys", "sizes", "sigs", "docs", "marks", "places", "split"])
 
 
 STARS = "lead long, member long, likely boolean, groups array<long>, lead_n long, member_n long, lead_places array<int>, member_places array<int>"
@@ -192,17 +223,32 @@ def _may_link(na: np.ndarray, nb: np.ndarray, at_a: np.ndarray, at_b: np.ndarray
     return (100 * np.minimum(na, nb) >= percent * np.maximum(na, nb)) & (np.minimum(na - at_a, nb - at_b) >= least_overlap(na, nb, percent))
 
 
-def _has_partner(marks: np.ndarray, n: np.ndarray, place: np.ndarray, percent: int, small: int = 16) -> np.ndarray:
-    """Which entries (sorted by mark) pass the filters with another of their group; all of groups of over `small`."""
-    if not len(marks):
-        return np.zeros(0, bool)
-    first = np.flatnonzero(np.append(True, marks[1:] != marks[:-1]))
-    size = np.diff(np.append(first, len(marks)))
-    out = np.repeat(size > small, size)
-    for k in range(1, min(small, len(marks))):
-        good = (marks[k:] == marks[:-k]) & _may_link(n[:-k], n[k:], place[:-k], place[k:], percent)
-        out[:-k] |= good
-        out[k:] |= good
+def most_partner(n, place, percent: int):
+    """Largest size of a set that can link with one of size n whose first common shingle stands at `place`."""
+    return np.minimum((100 + percent) * (n - place) // percent - n, 100 * n // percent)
+
+
+def _has_partner(marks: np.ndarray, n: np.ndarray, place: np.ndarray, percent: int) -> np.ndarray:
+    """Which entries (sorted by mark) may pass the filters with another of their group.
+
+    Two entries pass if each one's size is within the other's bound (`most_partner`); so an entry has a partner if, among
+    the other entries no larger than its bound, the highest bound reaches its own size."""
+    most = most_partner(n, place, percent)
+    order = np.lexsort((n, marks))
+    m, size, top = marks[order], n[order], most[order]
+    first = np.flatnonzero(np.append(True, m[1:] != m[:-1])) if len(m) else np.zeros(0, np.int64)
+    group = np.repeat(np.arange(len(first)), np.diff(np.append(first, len(m))))
+    # running best and second best bound within the group, as one number each, rising from group to group
+    step = np.int64(1) << 33
+    best = np.maximum.accumulate(top + group * step)
+    leader = np.maximum.accumulate(np.where(best == top + group * step, np.arange(len(m)), 0))
+    second = np.where(leader == np.arange(len(m)), np.append(-step, best[:-1]), top + group * step)
+    second = np.maximum.accumulate(np.maximum(second, group * step - step // 2))
+    upto = np.searchsorted(size + group * step, top + group * step, "right") - 1  # the last entry within the bound
+    upto = np.maximum(upto, first[group] if len(first) else 0)
+    others = np.where(leader[upto] == np.arange(len(m)), second[upto], best[upto]) - group * step
+    out = np.zeros(len(m), bool)
+    out[order] = (others >= size) & (top >= size[first[group]] if len(m) else False)
     return out
 
 
@@ -214,6 +260,7 @@ def _stars(table: pa.Table, percent: int) -> pa.Table:
     doc = np.concatenate([d + b for d, b in zip(get("docs", np.uint32), base[:-1], strict=True)]).astype(np.int64)
     keys, sizes, sigs = np.concatenate(keys), np.concatenate(get("sizes", np.uint32)).astype(np.int64), np.concatenate(get("sigs", np.int64))
     marks, place = np.concatenate(get("marks", np.uint64)), np.concatenate(get("places", np.uint32)).astype(np.int64)
+    split = np.unique(np.concatenate(get("split", np.uint64)))
     # one entry for each distinct set of a group: that of the smallest id
     order = np.lexsort((keys[doc], sigs[doc], marks))
     marks, doc, place = marks[order], doc[order], place[order]
@@ -221,6 +268,8 @@ def _stars(table: pa.Table, percent: int) -> pa.Table:
     new[1:] = (marks[1:] != marks[:-1]) | (sigs[doc][1:] != sigs[doc][:-1])
     marks, doc, place = marks[new], doc[new], place[new]
     possible = _has_partner(marks, sizes[doc], place, percent)
+    if split.any():  # other entries of a split group may stand in other buckets
+        possible |= np.isin(marks, split)
     marks, doc, place = marks[possible], doc[possible], place[possible]
     order = np.lexsort((keys[doc], marks))
     marks, doc, place = marks[order], doc[order], place[order]
@@ -281,6 +330,29 @@ def verified(pairs: DataFrame, rows: DataFrame, n: int, percent: int, hashed: bo
     return materialise(groups.groupBy("lead", "lot").applyInArrow(lambda t: _verify(t, n, percent), "a long, b long"), "links")
 
 
+def cross_pairs(entries: DataFrame, percent: int) -> DataFrame:
+    """Pairs (lead, member) of a stray and an entry of another label in its group that pass the length and positional filters.
+
+    entries: group, node, label, n, place, stray. A group's profile, the highest bound of each set size, first drops the
+    entries that no other can pass with, so a pair of groups' members is formed only where the filters leave it; strays
+    of a group are dealt in lots of LOT, each of which meets the group's entries in a task of its own."""
+    most = F.least(F.floor((100 + percent) * (F.col("n") - F.col("place")) / percent) - F.col("n"), F.floor(100 * F.col("n") / percent))
+    entries = entries.withColumn("most", most.cast("long"))
+    with_stray = materialise(entries.where("stray").groupBy("group").agg(F.count("*").alias("strays")), "stray-groups")
+    n_groups = with_stray.count()
+    small = lambda df: maybe_broadcast(df, n_groups, BROADCAST_IDS // 16)
+    entries = entries.join(small(with_stray), "group")
+    by_size = entries.groupBy("group", "n").agg(F.max("most").alias("most"), F.count("*").alias("copies"))
+    profile = by_size.groupBy("group").agg(F.collect_list(F.struct("n", "most", "copies")).alias("profile"))
+    fits = lambda c: (c["n"] <= F.col("most")) & (c["most"] >= F.col("n")) & ((c["n"] != F.col("n")) | (c["copies"] > 1))
+    alive = materialise(entries.join(small(profile), "group").where(F.exists("profile", fits)).drop("profile"), "open-entries")
+    lots = F.ceil(F.col("strays") / LOT)
+    strays = alive.where("stray").select("group", F.pmod(F.xxhash64("node"), lots).alias("lot"), *(F.col(c).alias(f"stray_{c}") for c in ("node", "label", "n", "most")))
+    others = alive.select("group", F.explode(F.sequence(F.lit(0).cast("long"), lots.cast("long") - 1)).alias("lot"), "node", "label", "n", "most")
+    pairs = strays.join(others, ["group", "lot"]).where("stray_label <> label AND n <= stray_most AND stray_n <= most")
+    return pairs.select(F.least("stray_node", "node").alias("lead"), F.greatest("stray_node", "node").alias("member")).distinct()
+
+
 def joined(documents: DataFrame, *, key: str = "doc_id", text: str = "text", n: int = 5, percent: int = 80, hot: int = HOT, hashed: bool | None = None) -> tuple[DataFrame, DataFrame]:
     """(classes, links): a row per document (doc_key, n_shingles, component, node, first), and the links between nodes of distinct sets.
 
@@ -288,8 +360,9 @@ def joined(documents: DataFrame, *, key: str = "doc_id", text: str = "text", n:
     spark = documents.sparkSession
     hashed = repeat_ids(documents, key) if hashed is None else hashed
     rows = keyed(documents, key, text, hashed)
-    table = facts(rows, n)
-    counts = spark.sparkContext.broadcast(shingle_counts(table))  # SLOTS counters
+    slots = slots_for(documents)
+    table = facts(rows, n, slots)
+    counts = spark.sparkContext.broadcast(shingle_counts(table, slots))  # 2 ** MOST_BITS bytes at most
     buckets = parallelism(spark)
 
     def prefixes(batches):
@@ -304,12 +377,8 @@ def joined(documents: DataFrame, *, key: str = "doc_id", text: str = "text", n:
     of = lambda name: labels.select(F.col("node").alias(name), F.col("component").alias(f"{name}_label"))
     tagged = stars.join(of("lead"), "lead", "left").join(of("member"), "member", "left")
     tagged = tagged.withColumns({"lead_label": F.coalesce("lead_label", "lead"), "member_label": F.coalesce("member_label", "member")})
-    zipped = F.explode(F.arrays_zip("groups", "lead_places", "member_places")).alias("g")
-    strays = tagged.where("lead_label != member_label").select(F.col("member").alias("lead"), F.col("member_label").alias("lead_label"), F.col("member_n").alias("lead_n"), zipped)
-    strays = materialise(strays.select("lead", "lead_label", "lead_n", F.col("g.groups").alias("group"), F.col("g.member_places").alias("lead_place")), "strays")
-    others = tagged.select("member", "member_label", "member_n", zipped).select("member", "member_label", "member_n", F.col("g.groups").alias("group"), F.col("g.member_places").alias("member_place"))
-    fits = (100 * F.least("lead_n", "member_n") >= percent * F.greatest("lead_n", "member_n")) & ((100 + percent) * F.least(F.col("lead_n") - F.col("lead_place"), F.col("member_n") - F.col("member_place")) >= percent * (F.col("lead_n") + F.col("member_n")))
-    across = strays.join(others, "group").where((F.col("lead_label") != F.col("member_label")) & fits).select(F.least("lead", "member").alias("lead"), F.greatest("lead", "member").alias("member")).distinct()
+    each = tagged.select("member", "member_label", "member_n", F.col("lead_label") != F.col("member_label"), F.explode(F.arrays_zip("groups", "member_places"))).toDF("node", "label", "n", "stray", "g")
+    across = cross_pairs(materialise(each.select("g.groups", "node", "label", "n", "g.member_places", "stray").toDF("group", "node", "label", "n", "place", "stray"), "group-entries"), percent)
     across = across.join(stars.where("likely").select(F.least("lead", "member").alias("lead"), F.greatest("lead", "member").alias("member")), ["lead", "member"], "left_anti")
     across = materialise(across, "cross-pairs")
     if across.take(1):
