@@ -1,23 +1,22 @@
 """Language-model scores by a probabilistic suffix tree, beside a smoothed unigram baseline.
 
 Texts become symbol streams: words joined by one space, A-Z lowered, one end symbol. The tree is over symbols
-(letters, digit and mark classes, space, end, classes of other characters). A first map pass counts every run of
-DEPTH + 1 symbols; Spark sums them, and contexts of up to DEPTH symbols with at least LEAST_SHARE of all symbols
-are gathered, at most DEPTH / LEAST_SHARE of them whatever the corpus. A context stays in the tree if its next-symbol
-distribution diverges from its nearest kept suffix's by more than a description-length bound. Distributions are
-smoothed towards the suffix's. Scoring takes, at each place, the longest suffix state, and adds the chance of
-the character within its class: `score` is the log10 probability of the text's symbols in a row. `blend_score` is
-that of its tokens: a word's chance is its discounted corpus count, and the discounts are dealt out to all words, seen
-or not, by the tree's chance of their spelling between two spaces.
+(letters, marks, digits, space, end, classes of other characters). Its candidate contexts are all runs of symbols seen
+SUPPORT * sqrt(total) times or more before another symbol, however long (up to DEPTH), so the tree grows with the
+corpus while its size stays within DEPTH * sqrt(total) / SUPPORT. A context that is frequent in the whole is frequent
+in some chunk of it, so one pass proposes those of each chunk, with exact counts there, and a second pass counts the
+proposed ones over all training rows. A context stays if its next-symbol distribution diverges from its nearest kept
+suffix's by more than a description-length bound. Distributions are smoothed towards the suffix's. Scoring takes, at
+each place, the longest suffix state, and adds the chance of the character within its class: `score` is the log10
+probability of the text's symbols in a row.
 
 The baseline needs every word's corpus count for every word of every document. Each slice of texts ships its
 distinct words once, packed by hash bucket, with (document, occurrences) lists; a bucket's task adds the counts and
 returns each document's partial sums. A word is sent at most once a slice, so frequent words do not gather in one task.
 Words are identified by 64-bit hashes.
 
-Defined results: null text counts as empty (one end token); rows that share a doc_id, null included, are taken
-together as one document, whose sums they add to; an empty table gives no rows; an empty training set leaves
-the uniform distribution over classes and zero counts.
+Defined results: null text counts as empty (one end token); every row has a score of its own, rows that share a doc_id
+too; an empty table gives no rows; an empty training set leaves the uniform distribution over classes and zero counts.
 """
 
 from __future__ import annotations
@@ -29,46 +28,49 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ngraph.llm.common import lean, crc_mod, materialise, parallelism, slices
+from ngraph.llm.common import crc_mod, lean, materialise, parallelism, release_memory, slices
 from ngraph.llm.textkernel import Texts, Words, mix
 
-DEPTH = 4
-LEAST_SHARE = 2e-5
+#: Longest context, in symbols; the frequent ones are far shorter but for repeated junk.
+DEPTH = 24
+#: A context is a candidate from this many times the root of the training symbols on, and from LEAST at least.
+SUPPORT, LEAST = 0.06, 16
+#: Text bytes of a chunk that proposes contexts.
+CHUNK_BYTES = 4_000_000
 #: Weight of the suffix's distribution, in observations.
 PRIOR = 12.0
 #: Nats of gain that a context must bring for each symbol seen after it.
 GAIN = 2.0
-ALPHABET = 48
+ALPHABET = 64
 END, SPACE = 0, 1
-#: Taken from each known word's count and dealt out to all words by their spelling.
-DISCOUNT = 0.75
 END_HASH = np.uint64(0x0123456789ABCDEF)
 _EMIT = 256 + 65 * 64
+_U = np.uint64
 
 
-def _symbols() -> np.ndarray:
-    """0 end, 1 space, 2-27 letters, 28 digits, 29 sentence marks, 30 other ASCII, 31-46 tails of other characters."""
-    out = np.full(256, 30, np.uint8)
+def _classes() -> np.ndarray:
+    """Symbol of each character code: 0 end, 1 space, 2-27 letters, 28 digits, 29-32 marks, 33 other ASCII, 34-63 others."""
+    out = np.full(_EMIT, 33, np.uint8)
     for k in range(26):
         out[65 + k] = out[97 + k] = 2 + k
     out[48:58] = 28
-    out[list(b".,;:!?")] = 29
-    out[[9, 10, 11, 12, 13, 32]] = SPACE
-    for b in range(128, 192):
-        out[b] = 31 + b % 16
+    for symbol, marks in enumerate((b".", b",", b";:!?", b"|"), 29):
+        out[list(marks)] = symbol
+    out[0], out[32] = END, SPACE
+    lead, tail = np.divmod(np.arange(65 * 64), 64)
+    out[256:] = 34 + (tail + 7 * lead) % 30
     return out
 
 
-_SYMBOL = _symbols()
+_CLASS = _classes()
 _LOWER = np.arange(256)
 _LOWER[65:91] += 32
 
 
 class Stream:
-    """Symbols of a slice of texts, the codes of the contexts before them, and what each symbol stands for."""
+    """Symbols of a slice of texts, the character that each stands for, and its place in its text."""
 
-    def __init__(self, words: Words, border: int = END):
-        """`border` stands before and after each text: the end symbol, or a space where texts are single words."""
+    def __init__(self, words: Words):
         texts = words.texts
         data = texts.data
         keep = words.inside.copy()
@@ -80,33 +82,122 @@ class Stream:
         keep &= ~is_lead
         place = np.flatnonzero(keep)
         counts = texts.per_text(keep)
-        doc = np.repeat(np.arange(texts.n), counts)
-        at = np.arange(len(place)) + doc
-        n = len(place) + texts.n
-        self.first = np.concatenate([[0], np.cumsum(counts + 1)])
-        self.symbol = np.zeros(n, np.int32)
+        at = np.arange(len(place)) + np.repeat(np.arange(texts.n), counts)
         byte = data[place]
-        self.symbol[at] = _SYMBOL[byte]
         emit = _LOWER[byte].astype(np.int32)
         tail = byte >= 0x80
         emit[tail] = 256 + lead[place[tail]] * 64 + (byte[tail] & 0x3F)
-        emit[self.symbol[at] == SPACE] = 32
+        emit[~words.inside[place]] = 32
+        emit[emit == 0] = 1  # code 0 is the end's
+        self.first = np.concatenate([[0], np.cumsum(counts + 1)])
+        n = int(self.first[-1])
         self.emit = np.zeros(n, np.int32)
         self.emit[at] = emit
-        self.symbol[self.first[1:] - 1] = border
-        self.emit[self.first[1:] - 1] = 32 if border == SPACE else 0
-        since = (np.arange(n) - np.repeat(self.first[:-1], counts + 1)).astype(np.int32)
-        self.context = np.zeros(n, np.int32)
-        scale = 1
-        for k in range(1, DEPTH + 1):
-            if n > k:
-                self.context[k:] += np.where(since[k:] >= k, self.symbol[:-k], END) * np.int32(scale)
-            self.context[since == k - 1] += np.int32(border * scale)
-            scale *= ALPHABET
+        self.symbol = _CLASS[self.emit]
+        self.since = (np.arange(n) - np.repeat(self.first[:-1], counts + 1)).astype(np.int32)
 
     def sums(self, values: np.ndarray) -> np.ndarray:
         return np.add.reduceat(values, self.first[:-1], dtype=np.float64) if len(self.first) > 1 else np.zeros(0)
 
+    def before(self, at: np.ndarray, k: int) -> np.ndarray:
+        """The symbols k places before; before a text's first stands one end symbol."""
+        return self.symbol[at - k]
+
+
+def frequent(stream: Stream, least: float, depth: int = DEPTH):
+    """(depth, parent's code, symbol, code) of the contexts that precede a symbol `least` times or more, shorter ones first.
+
+    Codes are 64-bit hashes of the symbols, nearest first; 0 is the empty context."""
+    at = np.arange(len(stream.symbol))
+    label, codes = np.zeros(len(at), np.int64), np.zeros(1, np.uint64)
+    for k in range(1, depth + 1):
+        inside = stream.since[at] >= k - 1
+        at, label = at[inside], label[inside]
+        key = label * ALPHABET + stream.before(at, k)
+        seen = np.bincount(key, minlength=len(codes) * ALPHABET) >= least
+        kept = np.flatnonzero(seen)
+        if not len(kept):
+            return
+        own = mix(codes[kept // ALPHABET] * _U(0x9E3779B97F4A7C15) + (kept % ALPHABET + 1).astype(np.uint64))
+        yield np.full(len(kept), k, np.int32), codes[kept // ALPHABET], (kept % ALPHABET).astype(np.int32), own
+        goes_on = seen[key]
+        at, label, codes = at[goes_on], (np.cumsum(seen) - 1)[key[goes_on]], own
+
+
+PROPOSED = "depth int, parent long, symbol int, code long"
+
+
+def _chunks(batches, size: int):
+    """Texts of the batches, put together to about `size` bytes."""
+    held, n = [], 0
+    for piece in slices(batches, "text"):
+        held.append(piece.column("text"))
+        n += held[-1].nbytes
+        if n >= size:
+            yield pa.concat_arrays(held)
+            held, n = [], 0
+    if held:
+        yield pa.concat_arrays(held)
+
+
+def proposed(rows: DataFrame, least: float, total: int, chunk: int = CHUNK_BYTES) -> DataFrame:
+    """Contexts that have their share of `least` in some chunk: all that are seen `least` times in the whole, and some more."""
+
+    def run(batches):
+        known = np.zeros(0, np.uint64)
+        for texts in _chunks(batches, chunk):
+            stream = Stream(Words(Texts(texts)))
+            for depth, parent, symbol, code in frequent(stream, max(1.0, least * len(stream.symbol) / total)):
+                new = ~np.isin(code, known)
+                known = np.concatenate([known, code[new]])
+                yield pa.RecordBatch.from_arrays([pa.array(depth[new]), pa.array(parent[new].view(np.int64)), pa.array(symbol[new]), pa.array(code[new].view(np.int64))], ["depth", "parent", "symbol", "code"])
+            release_memory()
+
+    return rows.mapInArrow(run, PROPOSED).distinct()
+
+
+@dataclass
+class Trie:
+    """Contexts as nodes, the empty one first and longer ones later: each one's suffix, and the next node by symbol."""
+
+    suffix: np.ndarray
+    depth: np.ndarray
+    row: np.ndarray  # of each node in `child`; 0, a row without children, for most
+    child: np.ndarray
+
+    @classmethod
+    def of(cls, depth: np.ndarray, parent: np.ndarray, symbol: np.ndarray) -> Trie:
+        """From nodes 1.. in order of depth, with the numbers of their parents."""
+        inner = np.unique(parent)
+        row = np.zeros(len(depth) + 1, np.int32)
+        row[inner] = np.arange(1, len(inner) + 1)
+        child = np.full((len(inner) + 1, ALPHABET), -1, np.int32)
+        child[row[parent], symbol] = np.arange(1, len(depth) + 1)
+        return cls(np.append(-1, parent).astype(np.int32), np.append(0, depth).astype(np.int32), row, child)
+
+    @classmethod
+    def from_codes(cls, depth: np.ndarray, parent: np.ndarray, symbol: np.ndarray, code: np.ndarray) -> Trie:
+        order = np.lexsort((code, depth))
+        depth, parent, symbol, code = depth[order], parent[order], symbol[order], code[order]
+        codes = np.append(np.int64(0), code)
+        by_code = np.argsort(codes, kind="stable")
+        return cls.of(depth, by_code[np.searchsorted(codes[by_code], parent)], symbol)
+
+    def longest(self, stream: Stream) -> np.ndarray:
+        """The node of the longest context before every symbol."""
+        at = np.arange(len(stream.symbol))
+        out, node = np.zeros(len(at), np.int32), np.zeros(len(at), np.int32)
+        for k in range(1, int(self.depth[-1]) + 1):
+            inside = stream.since[at] >= k - 1
+            at, node = at[inside], node[inside]
+            node = self.child[self.row[node], stream.before(at, k)]
+            there = node >= 0
+            at, node = at[there], node[there]
+            if not len(at):
+                break
+            out[at] = node
+        return out
+
 
 def _merge(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
     keys, counts = (np.concatenate(x) for x in zip(*parts, strict=True))
@@ -116,17 +207,17 @@ def _merge(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.n
     return keys[first], np.add.reduceat(counts, first)
 
 
-def run_counts(documents: DataFrame, text: str = "text") -> DataFrame:
-    """Occurrences of every run of DEPTH + 1 symbols (code >= 0), and of every character (code -1 - character)."""
-    slim = documents.select(F.col(text).alias("text"))
+def next_counts(rows: DataFrame, trie: Trie) -> DataFrame:
+    """How often each symbol follows each node as the longest context (code >= 0: node and symbol), and of every character (code -1 - character)."""
+    held = rows.sparkSession.sparkContext.broadcast(trie)
 
     def run(batches):
         parts, emitted = [], np.zeros(_EMIT, np.int64)
         for piece in slices(batches, "text"):
             stream = Stream(Words(Texts(piece.column("text"))))
-            codes = np.sort(stream.context * np.int32(ALPHABET) + stream.symbol)
+            codes = np.sort(held.value.longest(stream).astype(np.int64) * ALPHABET + stream.symbol)
             first = np.flatnonzero(np.append(True, codes[1:] != codes[:-1]))
-            parts.append((codes[first].astype(np.int64), np.diff(np.append(first, len(codes)))))
+            parts.append((codes[first], np.diff(np.append(first, len(codes)))))
             emitted += np.bincount(stream.emit, minlength=_EMIT)
             if len(parts) >= 8:
                 parts = [_merge(parts)]
@@ -135,90 +226,86 @@ def run_counts(documents: DataFrame, text: str = "text") -> DataFrame:
             seen = np.flatnonzero(emitted)
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([keys, -1 - seen])), pa.array(np.concatenate([counts, emitted[seen]]))], ["code", "n"])
 
-    return slim.mapInArrow(run, "code long, n long").groupBy("code").agg(F.sum("n").alias("n"))
+    return rows.mapInArrow(run, "code long, n long").groupBy("code").agg(F.sum("n").alias("n"))
 
 
 @dataclass
 class Tree:
-    """Contexts by depth with their states, log10 next-symbol probabilities, and log10 chances within classes."""
+    """The contexts that stay, with log10 next-symbol probabilities, and log10 chances of characters within classes."""
 
-    contexts: list[tuple[int, np.ndarray, np.ndarray]]
+    trie: Trie
+    state: np.ndarray  # of each node: the row of its longest kept suffix
     logp: np.ndarray
     emission: np.ndarray
 
-    def table(self) -> np.ndarray:
-        """State of every context code: that of its longest kept suffix."""
-        if not hasattr(self, "_table"):
-            table = np.zeros(ALPHABET**DEPTH, np.int32)
-            for depth, codes, states in self.contexts:
-                table.reshape(-1, ALPHABET**depth)[:, codes] = states
-            self._table = table
-        return self._table
-
-    def scores(self, words: Words, border: int = END) -> np.ndarray:
+    def scores(self, words: Words) -> np.ndarray:
         """log10 probability of each text."""
-        stream = Stream(words, border)
-        state = self.table()[stream.context]
-        return stream.sums(self.logp[state * np.int32(ALPHABET) + stream.symbol] + self.emission[stream.emit])
+        stream = Stream(words)
+        state = self.state[self.trie.longest(stream)]
+        return stream.sums(self.logp[state * np.int64(ALPHABET) + stream.symbol] + self.emission[stream.emit])
 
 
-def build(counts: DataFrame, least_share: float = LEAST_SHARE, prior: float = PRIOR, gain: float = GAIN) -> Tree:
-    """The tree from the counts of runs; gathers only frequent contexts."""
-    runs = counts.where("code >= 0")
-    total = runs.agg(F.sum("n")).first()[0] or 0
-    characters = counts.where("code < 0").toPandas()
+def grown(trie: Trie, code: np.ndarray, n: np.ndarray, least: float, prior: float = PRIOR, gain: float = GAIN) -> Tree:
+    """The tree that the counts of next_counts leave of the candidates."""
     emitted = np.zeros(_EMIT)
-    emitted[-1 - characters["code"].to_numpy(dtype=np.int64)] = characters["n"].to_numpy()
-    emission = _emission(emitted)
-    logp = [np.full((1, ALPHABET), 1.0 / ALPHABET)]
+    emitted[-1 - code[code < 0]] = n[code < 0]
+    seen = np.zeros((len(trie.suffix), ALPHABET), np.float32 if len(trie.suffix) > 1 << 20 else np.float64)
+    seen.reshape(-1)[code[code >= 0]] = n[code >= 0]
+    levels = np.searchsorted(trie.depth, np.arange(int(trie.depth[-1]) + 2))
+    for d in range(len(levels) - 2, 0, -1):  # a context is seen wherever a longer one is
+        np.add.at(seen, trie.suffix[levels[d] : levels[d + 1]], seen[levels[d] : levels[d + 1]])
+    state = np.zeros(len(trie.suffix), np.int64)
+    logp = [(seen[:1] + 0.5) / (seen[:1].sum() + 0.5 * ALPHABET)]
+    rows = logp[0]
+    for d in range(1, len(levels) - 1):
+        at = np.arange(levels[d], levels[d + 1])
+        here, times = seen[at], seen[at].sum(1)
+        above = rows[state[trie.suffix[at]]]
+        own = (here + prior * above) / (times[:, None] + prior)
+        stays = (times >= least) & ((here * np.log(own / above)).sum(1) > gain * (here > 0).sum(1))
+        state[at] = np.where(stays, len(rows) + np.cumsum(stays) - 1, state[trie.suffix[at]])
+        rows = np.concatenate([rows, own[stays]])
+    needed = np.zeros(len(trie.suffix), bool)  # kept nodes and the way to them
+    needed[0] = True
+    for d in range(len(levels) - 2, 0, -1):
+        at = np.arange(levels[d], levels[d + 1])
+        needed[at] |= state[at] != state[trie.suffix[at]]
+        needed[trie.suffix[at[needed[at]]]] = True
+    number = np.cumsum(needed) - 1
+    rest = np.flatnonzero(needed)[1:]
+    symbol = np.zeros(len(trie.suffix), np.int64)
+    r, s = np.nonzero(trie.child >= 0)
+    symbol[trie.child[r, s]] = s
+    slim = Trie.of(trie.depth[rest], number[trie.suffix[rest]], symbol[rest])
+    return Tree(slim, state[needed], np.log10(rows).astype(np.float32).ravel(), _emission(emitted))
+
+
+def build(rows: DataFrame, least: float | None = None, chunk: int = CHUNK_BYTES) -> Tree:
+    """The tree of the texts of rows (text). Contexts and their counts come to the driver: see the bound above."""
+    total = rows.agg(F.sum(F.octet_length(F.coalesce("text", F.lit("")))).alias("n"), F.count("*").alias("rows")).first()
+    total = (total["n"] or 0) + total["rows"]
     if not total:
-        return Tree([], np.log10(logp[0]).ravel(), emission)
-    levels = F.array(*(F.struct(F.lit(d).alias("depth"), (F.floor(F.col("code") / ALPHABET) % ALPHABET**d).cast("long").alias("context")) for d in range(DEPTH + 1)))
-    by_context = runs.select(F.explode(levels).alias("at"), (F.col("code") % ALPHABET).cast("int").alias("symbol"), "n").groupBy("at.depth", "at.context", "symbol").agg(F.sum("n").alias("n"))
-    frequent = by_context.groupBy("depth", "context").agg(F.sum("n").alias("seen"), F.collect_list(F.struct("symbol", "n")).alias("next")).where(F.col("seen") >= least_share * total)
-    rows = frequent.select("depth", "context", F.explode("next").alias("x")).select("depth", "context", "x.symbol", "x.n").toPandas()
-    state_of = np.zeros(1, np.int64)  # of the contexts of the depth before: nearest kept state
-    codes_before = np.zeros(1, np.int64)
-    contexts, states = [], 0
-    for depth in range(DEPTH + 1):
-        level = rows[rows["depth"] == depth]
-        codes, inverse = np.unique(level["context"].to_numpy(dtype=np.int64), return_inverse=True)
-        seen = np.zeros((len(codes), ALPHABET))
-        seen[inverse, level["symbol"].to_numpy(dtype=np.int64)] = level["n"].to_numpy()
-        if depth == 0:
-            logp = [(seen + 0.5) / (seen.sum() + 0.5 * ALPHABET)]
-            state_of, codes_before, states = np.zeros(1, np.int64), codes, 1
-            continue
-        parent = state_of[np.searchsorted(codes_before, codes % ALPHABET ** (depth - 1))]
-        above = np.concatenate(logp)[parent]
-        n = seen.sum(1, keepdims=True)
-        own = (seen + prior * above) / (n + prior)
-        benefit = (seen * np.log(own / above)).sum(1)
-        keep = benefit > gain * (seen > 0).sum(1)
-        kept_states = states + np.arange(int(keep.sum()))
-        contexts.append((depth, codes[keep], kept_states.astype(np.int32)))
-        logp.append(own[keep])
-        states += len(kept_states)
-        state_of = parent.copy()
-        state_of[keep] = kept_states
-        codes_before = codes
-    return Tree(contexts, np.log10(np.concatenate(logp)).astype(np.float32).ravel(), emission)
+        trie = Trie.of(*[np.zeros(0, np.int64)] * 3)
+        return Tree(trie, np.zeros(1, np.int64), np.full(ALPHABET, -np.log10(ALPHABET), np.float32), _emission(np.zeros(_EMIT)))
+    least = max(LEAST, SUPPORT * total**0.5) if least is None else least
+    found = materialise(proposed(rows, least, total, chunk), "contexts").toArrow()
+    trie = Trie.from_codes(*(found.column(c).to_numpy() for c in ("depth", "parent", "symbol", "code")))
+    del found
+    counts = materialise(next_counts(rows, trie), "next-symbols").toArrow()
+    return grown(trie, counts.column("code").to_numpy(), counts.column("n").to_numpy(), least)
 
 
 def _emission(emitted: np.ndarray) -> np.ndarray:
     """log10 chance of each character within its symbol's class."""
-    symbol = np.concatenate([_SYMBOL, np.tile(_SYMBOL[128:192], 65)]).astype(np.int64)
-    symbol[:32] = 30
-    symbol[0] = END
-    symbol[32] = SPACE
-    symbol[65:91] = symbol[128:256] = -1  # folded, or never emitted
-    smooth = np.where(symbol >= 0, emitted + 0.5, 0.0)
+    used = np.ones(_EMIT, bool)
+    used[65:91] = used[128:256] = False  # folded, or never emitted
+    smooth = np.where(used, emitted + 0.5, 0.0)
     smooth[[0, 32]] = 1.0
-    total = np.bincount(np.maximum(symbol, 0), weights=smooth, minlength=ALPHABET)
-    return np.log10(np.maximum(smooth, 1e-12) / np.maximum(total[np.maximum(symbol, 0)], 1e-12)).astype(np.float32)
+    total = np.bincount(_CLASS, weights=smooth, minlength=ALPHABET)
+    return np.log10(np.maximum(smooth, 1e-12) / np.maximum(total[_CLASS], 1e-12)).astype(np.float32)
 
 
-PACKED = "bucket int, hashes binary, trained binary, spelled binary, pairs binary, pair_doc binary, pair_n binary, docs array<bigint>, own binary"
+PACKED = "bucket int, hashes binary, trained binary, pairs binary, pair_doc binary, pair_n binary, docs binary, idents binary, own binary"
 
 
 def _pack(piece: pa.RecordBatch, tree: Tree, buckets: int):
@@ -228,10 +315,7 @@ def _pack(piece: pa.RecordBatch, tree: Tree, buckets: int):
     train = piece.column("train").to_numpy(zero_copy_only=False).astype(bool)
     hashes = np.concatenate([words.hash, np.full(texts.n, END_HASH)])
     doc = np.concatenate([words.doc, np.arange(texts.n)])
-    keys, sample, inverse = np.unique(hashes, return_index=True, return_inverse=True)
-    spelled = np.full(len(keys), -300.0, np.float32)
-    real = np.flatnonzero(sample < len(words.hash))
-    spelled[real] = tree.scores(words.only(sample[real]), SPACE)
+    keys, inverse = np.unique(hashes, return_inverse=True)
     rank = (mix(keys) % np.uint64(buckets)).astype(np.int64)
     order = np.argsort(rank, kind="stable")  # words by bucket, then hash
     new_place = np.empty(len(keys), np.int64)
@@ -243,22 +327,22 @@ def _pack(piece: pa.RecordBatch, tree: Tree, buckets: int):
     pair_word, pair_doc = pair[first] // texts.n, (pair[first] % texts.n).astype(np.uint32)
     trained = np.bincount(pair_word, weights=pair_n * train[pair_doc], minlength=len(keys)).astype(np.uint32)
     pairs = np.bincount(pair_word, minlength=len(keys)).astype(np.uint32)
-    keys, spelled = keys[order], spelled[order]
+    keys = keys[order]
     word_at = np.searchsorted(rank[order], np.arange(buckets + 1))
     pair_at = np.concatenate([[0], np.cumsum(pairs, dtype=np.int64)])[word_at]
-    ids = piece.column("doc_id").to_pylist()
+    ids, idents = (piece.column(c).to_numpy().tobytes() for c in ("row", "doc_id"))
     own = np.stack([words.count + 1.0, tree.scores(words)]).tobytes()
     home = int(keys[0] % np.uint64(buckets)) if len(keys) else 0
-    rows = [(b, keys[i:j].tobytes(), trained[i:j].tobytes(), spelled[i:j].tobytes(), pairs[i:j].tobytes(), pair_doc[s:t].tobytes(), pair_n[s:t].tobytes(), ids, own if b == home else None) for b in range(buckets) for i, j, s, t in [(word_at[b], word_at[b + 1], pair_at[b], pair_at[b + 1])] if j > i or b == home]
-    kinds = [pa.int32(), *[pa.binary()] * 6, pa.list_(pa.int64()), pa.binary()]
-    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["bucket", "hashes", "trained", "spelled", "pairs", "pair_doc", "pair_n", "docs", "own"])
+    rows = [(b, keys[i:j].tobytes(), trained[i:j].tobytes(), pairs[i:j].tobytes(), pair_doc[s:t].tobytes(), pair_n[s:t].tobytes(), ids, idents, own if b == home else None) for b in range(buckets) for i, j, s, t in [(word_at[b], word_at[b + 1], pair_at[b], pair_at[b + 1])] if j > i or b == home]
+    kinds = [pa.int32(), *[pa.binary()] * 8]
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["bucket", "hashes", "trained", "pairs", "pair_doc", "pair_n", "docs", "idents", "own"])
 
 
-#: What a bucket adds to its documents, packed by hash of the document; one row more holds the bucket's own totals.
-PARTIAL = "target int, ids binary, sums binary, train_tokens long, distinct long"
-SUMS = ("n_tokens", "tree", "logs", "mixed", "known")
-SUMMED = "doc_id long, " + ", ".join(f"{c} double" for c in SUMS) + ", train_tokens long, distinct long"
 _NO_ID = -(2**63)
+#: What a bucket adds to its documents, packed by hash of the document; one row more holds the bucket's own totals.
+PARTIAL = "target int, ids binary, idents binary, sums binary, train_tokens long, distinct long"
+SUMS = ("n_tokens", "tree", "logs", "known")
+SUMMED = "row long, doc_id long, " + ", ".join(f"{c} double" for c in SUMS) + ", train_tokens long, distinct long"
 
 
 def _joined(table: pa.Table, name: str, kind) -> tuple[np.ndarray, np.ndarray]:
@@ -268,7 +352,7 @@ def _joined(table: pa.Table, name: str, kind) -> tuple[np.ndarray, np.ndarray]:
 
 def _reduce(table: pa.Table, buckets: int) -> pa.Table:
     """Corpus counts of a bucket's words, and what they add to each document's sums: at most buckets + 1 rows."""
-    hashes, sizes = _joined(table, "hashes", np.uint64)
+    hashes, _ = _joined(table, "hashes", np.uint64)
     trained, _ = _joined(table, "trained", np.uint32)
     pairs, _ = _joined(table, "pairs", np.uint32)
     pair_doc, pair_sizes = _joined(table, "pair_doc", np.uint32)
@@ -276,16 +360,11 @@ def _reduce(table: pa.Table, buckets: int) -> pa.Table:
     keys, inverse = np.unique(hashes, return_inverse=True)
     count = np.bincount(inverse, weights=trained, minlength=len(keys))
     of_pair = np.repeat(count[inverse], pairs)
-    ids = table.column("docs").to_pylist()
-    base = np.concatenate([[0], np.cumsum([len(x) for x in ids])])
+    flat, sizes = _joined(table, "docs", np.int64)
+    base = np.concatenate([[0], np.cumsum(sizes)])
     place = pair_doc + np.repeat(base[:-1], pair_sizes)
     n = int(base[-1])
     logs = np.bincount(place, weights=pair_n * np.log10(of_pair + 0.1), minlength=n)
-    spelled, _ = _joined(table, "spelled", np.float32)
-    # discounted count, and the discounts of all words dealt out by spelling; words are hashed evenly over buckets
-    escape = DISCOUNT * max(1, int((count > 0).sum())) * buckets
-    chance = np.maximum(count[inverse] - DISCOUNT, 0) + escape * 10.0 ** np.maximum(spelled.astype(np.float64), -300)
-    mixed = np.bincount(place, weights=pair_n * np.log10(np.repeat(chance, pairs)), minlength=n)
     known = np.bincount(place, weights=pair_n * (of_pair > 0), minlength=n).astype(np.int64)
     own = np.zeros((2, n))
     for at, raw in zip(base.tolist(), table.column("own").to_pylist(), strict=False):
@@ -293,51 +372,51 @@ def _reduce(table: pa.Table, buckets: int) -> pa.Table:
             part = np.frombuffer(raw).reshape(2, -1)
             own[:, at : at + part.shape[1]] = part
     touched = np.flatnonzero((np.bincount(place, minlength=n) > 0) | (own[0] > 0))
-    flat = np.fromiter((i for x in ids for i in x), np.int64, n)[touched]
-    sums = np.stack([own[0], own[1], logs, mixed, known], 1)[touched]
+    flat, idents = flat[touched], _joined(table, "idents", np.int64)[0][touched]
+    sums = np.stack([own[0], own[1], logs, known], 1)[touched]
     rank = (mix(flat.view(np.uint64)) % np.uint64(buckets)).astype(np.int64)
     order = np.argsort(rank, kind="stable")
-    flat, sums = flat[order], sums[order]
+    flat, idents, sums = flat[order], idents[order], sums[order]
     bounds = np.searchsorted(rank[order], np.arange(buckets + 1)).tolist()
-    rows = [(t, flat[i:j].tobytes(), sums[i:j].tobytes(), None, None) for t, (i, j) in enumerate(zip(bounds[:-1], bounds[1:], strict=True)) if j > i]
-    rows.append((-1, None, None, int(trained.sum(dtype=np.int64)), int((count > 0).sum())))
-    kinds = [pa.int32(), pa.binary(), pa.binary(), pa.int64(), pa.int64()]
-    return pa.Table.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["target", "ids", "sums", "train_tokens", "distinct"])
+    rows = [(t, flat[i:j].tobytes(), idents[i:j].tobytes(), sums[i:j].tobytes(), None, None) for t, (i, j) in enumerate(zip(bounds[:-1], bounds[1:], strict=True)) if j > i]
+    rows.append((-1, None, None, None, int(trained.sum(dtype=np.int64)), int((count > 0).sum())))
+    kinds = [pa.int32(), *[pa.binary()] * 3, pa.int64(), pa.int64()]
+    return pa.Table.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["target", "ids", "idents", "sums", "train_tokens", "distinct"])
 
 
 def _by_document(table: pa.Table) -> pa.Table:
     """One row a document with its sums; of the totals' target, one row with the totals alone."""
     whole = [sum(x or 0 for x in table.column(c).to_pylist()) for c in ("train_tokens", "distinct")]
     if table.column("target")[0].as_py() < 0:
-        return pa.Table.from_arrays([pa.nulls(1, pa.int64()), *[pa.nulls(1, pa.float64())] * len(SUMS), *(pa.array([x], pa.int64()) for x in whole)], ["doc_id", *SUMS, "train_tokens", "distinct"])
+        return pa.Table.from_arrays([*[pa.nulls(1, pa.int64())] * 2, *[pa.nulls(1, pa.float64())] * len(SUMS), *(pa.array([x], pa.int64()) for x in whole)], ["row", "doc_id", *SUMS, "train_tokens", "distinct"])
     ids, _ = _joined(table, "ids", np.int64)
     sums = _joined(table, "sums", np.float64)[0].reshape(-1, len(SUMS))
-    keys, inverse = np.unique(ids, return_inverse=True)
+    keys, sample, inverse = np.unique(ids, return_index=True, return_inverse=True)
+    idents = _joined(table, "idents", np.int64)[0][sample]
     columns = [pa.array(np.bincount(inverse, weights=sums[:, k], minlength=len(keys))) for k in range(len(SUMS))]
-    return pa.Table.from_arrays([pa.array(keys), *columns, *[pa.nulls(len(keys), pa.int64())] * 2], ["doc_id", *SUMS, "train_tokens", "distinct"])
+    return pa.Table.from_arrays([pa.array(keys), pa.array(idents), *columns, *[pa.nulls(len(keys), pa.int64())] * 2], ["row", "doc_id", *SUMS, "train_tokens", "distinct"])
 
 
-def scored(documents: DataFrame, train: Column, *, key: str = "doc_id", text: str = "text", least_share: float = LEAST_SHARE) -> DataFrame:
-    """doc_id, n_tokens, n_known, train_tokens, base_score, score, blend_score; `train` marks the rows to learn from."""
+def scored(documents: DataFrame, train: Column, *, key: str = "doc_id", text: str = "text", least: float | None = None) -> DataFrame:
+    """doc_id, n_tokens, n_known, train_tokens, base_score, score, one row a row; `train` marks the rows to learn from."""
     spark = documents.sparkSession
     rows = lean(documents).select(F.coalesce(F.col(key).cast("long"), F.lit(_NO_ID)).alias("doc_id"), F.col(text).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))
-    tree = build(materialise(run_counts(rows.where("train")), "symbol-runs"), least_share)
+    tree = build(rows.where("train").select("text"), least)
     held = spark.sparkContext.broadcast(tree)
     buckets = parallelism(spark)
+    numbered = rows.withColumn("row", F.monotonically_increasing_id())  # what a row's sums are gathered by
 
     def run(batches):
         for piece in slices(batches, "text"):
             yield _pack(piece, held.value, buckets)
 
-    partial = rows.mapInArrow(run, PACKED).groupBy("bucket").applyInArrow(lambda t: _reduce(t, buckets), PARTIAL)
+    partial = numbered.mapInArrow(run, PACKED).groupBy("bucket").applyInArrow(lambda t: _reduce(t, buckets), PARTIAL)
     sums = materialise(partial.groupBy("target").applyInArrow(lambda t: _by_document(t), SUMMED), "word-sums")
-    totals = sums.where("doc_id IS NULL").select(F.lit(1).alias("one"), F.col("train_tokens").alias("all_tokens"), F.col("distinct").alias("all_distinct"))  # one row
-    out = sums.where("doc_id IS NOT NULL").withColumn("one", F.lit(1)).join(F.broadcast(totals), "one")
+    totals = sums.where("row IS NULL").select(F.lit(1).alias("one"), F.col("train_tokens").alias("all_tokens"), F.col("distinct").alias("all_distinct"))  # one row
+    out = sums.where("row IS NOT NULL").withColumn("one", F.lit(1)).join(F.broadcast(totals), "one")
     denominator = F.log10(F.col("all_tokens") + 0.1 * (F.col("all_distinct") + 1))
     n = F.col("n_tokens")
-    blend = F.col("mixed") - n * F.log10(F.greatest(F.col("all_tokens"), F.lit(1)))
-    ident = F.when(F.col("doc_id") != _NO_ID, F.col("doc_id"))
-    return out.select(ident.alias("doc_id"), n.cast("long").alias("n_tokens"), F.col("known").cast("long").alias("n_known"), F.col("all_tokens").alias("train_tokens"), (F.col("logs") - n * denominator).alias("base_score"), F.col("tree").alias("score"), blend.alias("blend_score"))
+    return out.select(F.when(F.col("doc_id") != _NO_ID, F.col("doc_id")).alias("doc_id"), n.cast("long").alias("n_tokens"), F.col("known").cast("long").alias("n_known"), F.col("all_tokens").alias("train_tokens"), (F.col("logs") - n * denominator).alias("base_score"), F.col("tree").alias("score"))
 
 
 def held_out(key: str = "doc_id") -> Column:

@@ -319,7 +319,7 @@ def test_packing(docs, none):
 
 
 def test_suffix_tree(docs, none):
-    rows = suffix_tree.scored(docs, ~suffix_tree.held_out(), least_share=1e-4).collect()
+    rows = suffix_tree.scored(docs, ~suffix_tree.held_out(), least=5).collect()
     toks = {i: [*WORD.findall(lowered(t or "")), None] for i, t in odd_texts().items()}
     toks[None] = ["a", "text", "without", "an", "id", None]
     count = collections.Counter()
@@ -332,7 +332,7 @@ def test_suffix_tree(docs, none):
         x = toks[r["doc_id"]]
         base = sum(math.log10((count[w] + 0.1) / (total + 0.1 * (kinds + 1))) for w in x)
         assert (r["n_tokens"], r["n_known"], r["train_tokens"]) == (len(x), sum(count[w] > 0 for w in x), total)
-        assert r["base_score"] == pytest.approx(base) and r["score"] < 0 and r["blend_score"] < 0
+        assert r["base_score"] == pytest.approx(base) and r["score"] < 0
     assert suffix_tree.scored(none, ~suffix_tree.held_out()).count() == 0
 
 
@@ -343,7 +343,7 @@ def test_suffix_tree_learns_contexts(spark):
     train = spark.createDataFrame(regular + shuffled, SCHEMA)
     from pyspark.sql import functions as F
 
-    got = {r["doc_id"]: r["score"] for r in suffix_tree.scored(train, F.col("doc_id") < 100, least_share=1e-4).collect()}
+    got = {r["doc_id"]: r["score"] for r in suffix_tree.scored(train, F.col("doc_id") < 100, least=5).collect()}
     assert got[101] > 0.5 * got[100]
 
 
