@@ -5,7 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ngraph.functions.similarity import Sim
 from ngraph.operators.components import components
+from ngraph.operators.exact import similar_pairs
+from ngraph.runtime import materialise
 
 
 def graph_components(edges: DataFrame, nodes: DataFrame | None = None) -> DataFrame:
@@ -24,7 +27,9 @@ def label_vote(edges: DataFrame, labels: DataFrame, key: str, label: str) -> Dat
     return best.select(F.col("src").alias("node_id"), F.col("b.label").alias("predicted"), (-F.col("b.n")).alias("votes"))
 
 
-def near_duplicates(edges: DataFrame, least: float) -> DataFrame:
-    """(a, b, sim): pairs joined by an edge in either direction with at least this similarity."""
-    pairs = edges.where(F.col("sim") >= least).select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b"), "sim")
-    return pairs.distinct()
+def near_duplicates(points: DataFrame, least: float, sim: Sim) -> tuple[DataFrame, DataFrame]:
+    """(classes, pairs): the class of equal points that each node belongs to, named by its smallest id, and every pair
+    (a, b, sim) of classes with at least this similarity."""
+    classes = materialise(points.groupBy("point").agg(F.min("node_id").alias("class"), F.collect_list("node_id").alias("members")), "classes")
+    pairs = similar_pairs(classes.select(F.col("class").alias("node_id"), "point"), least, sim)
+    return classes.select("class", F.explode("members").alias("node_id")), pairs

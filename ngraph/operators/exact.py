@@ -53,25 +53,35 @@ def _best(ids: np.ndarray, others: np.ndarray, grid: np.ndarray, k: int, same: b
     return [ids[rows[good]], others[cols[good]], sims[good]]
 
 
-def build_blocked(points: DataFrame, k: int, sim: Sim, blocks: int | None = None) -> DataFrame:
-    """Exact edges from numpy tiles: every pair of blocks meets in one task, which returns k rows a point and tile."""
+def _tiles(points: DataFrame, blocks: int | None = None) -> tuple[DataFrame, int]:
+    """Points copied into every pair of hash blocks (i <= j) that their block belongs to."""
     if blocks is None:
         blocks = max(1, math.ceil(points.count() / TILE))
     rows = points.select("node_id", "point", F.floor(u("block:", F.col("node_id")) * blocks).cast("int").alias("block"))
     pairs = F.transform(F.sequence(F.lit(0), F.lit(blocks - 1)), lambda o: F.struct(F.least(F.col("block"), o).alias("i"), F.greatest(F.col("block"), o).alias("j")))
-    tiles = rows.select("node_id", "point", "block", F.explode(pairs).alias("t")).select("node_id", "point", "block", "t.i", "t.j")
+    return rows.select("node_id", "point", "block", F.explode(pairs).alias("t")).select("node_id", "point", "block", "t.i", "t.j"), blocks
+
+
+def _sides(table: pa.Table, sim: Sim):
+    """Ids and prepared points of both blocks of a tile, and whether they are one."""
+    block = table.column("block").to_numpy()
+    i, j = table.column("i")[0].as_py(), table.column("j")[0].as_py()
+    ids, held = table.column("node_id").to_numpy(), table.column("point").to_pylist()
+    side = lambda k: (ids[block == k], sim.prepare([p for p, x in zip(held, block == k, strict=True) if x]))
+    return *side(i), *side(j), i == j
+
+
+def build_blocked(points: DataFrame, k: int, sim: Sim, blocks: int | None = None) -> DataFrame:
+    """Exact edges from numpy tiles: every pair of blocks meets in one task, which returns k rows a point and tile."""
+    tiles, _ = _tiles(points, blocks)
 
     def tile(table: pa.Table) -> pa.Table:
-        block = table.column("block").to_numpy()
-        i, j = table.column("i")[0].as_py(), table.column("j")[0].as_py()
-        ids, held = table.column("node_id").to_numpy(), table.column("point").to_pylist()
-        side = lambda k_: (ids[block == k_], sim.prepare([p for p, x in zip(held, block == k_, strict=True) if x]))
-        (ia, a), (ib, b) = side(i), side(j)
+        ia, a, ib, b, same = _sides(table, sim)
         out = []
         if len(ia) and len(ib):
             grid = sim.matrix(a, b)
-            out.append(_best(ia, ib, grid, k, i == j))
-            if i != j:
+            out.append(_best(ia, ib, grid, k, same))
+            if not same:
                 out.append(_best(ib, ia, grid.T, k, False))
         columns = [np.concatenate(x) for x in zip(*out, strict=True)] if out else [np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0)]
         return pa.Table.from_arrays([pa.array(c) for c in columns], ["src", "dst", "sim"])
@@ -79,13 +89,14 @@ def build_blocked(points: DataFrame, k: int, sim: Sim, blocks: int | None = None
     return _ranked(dealt(tiles, "i", "j", times=2).groupBy("i", "j").applyInArrow(lambda t: tile(t), EDGES), k)
 
 
-def build_pivot(points: DataFrame, k: int, sim: Sim, pivots: int = 32) -> DataFrame:
+def build_pivot(points: DataFrame, k: int, sim: Sim, pivots: int | None = None) -> DataFrame:
     """Exact edges of a metric, with the triangle inequality sparing evaluations.
 
-    Every point belongs to the cell of its nearest pivot, and its cell mates bound its k-th distance. It is then
+    Every point belongs to the cell of its nearest pivot (the root of their number, unless given), and its cell mates bound its k-th distance. It is then
     compared only with the cells that reach into that bound: distance to the pivot less the cell's radius."""
     if sim.name not in ("euclidean", "scalar"):
         raise ValueError("pruning by the triangle inequality needs a metric of the form 1 / (1 + distance)")
+    pivots = pivots or max(8, math.isqrt(points.count()))
     chosen = points.orderBy(u("pivot:", F.col("node_id")), "node_id").limit(pivots).agg(F.collect_list("point").alias("pivots"))
     distance = lambda a, b: 1.0 / sim.column(a, b) - 1.0
     one = lambda df: F.broadcast(df.withColumn("one", F.lit(1)))  # noqa: E731  a single row
@@ -105,6 +116,24 @@ def build_pivot(points: DataFrame, k: int, sim: Sim, pivots: int = 32) -> DataFr
     return _ranked(pairs.select("src", "dst", sim.expr(F.col("p"), F.col("q")).alias("sim")), k)
 
 
+def similar_pairs(points: DataFrame, least: float, sim: Sim, blocks: int | None = None) -> DataFrame:
+    """(a, b, sim), a < b: every pair of at least this similarity, from the same tiles; only such pairs leave a task."""
+    tiles, _ = _tiles(points, blocks)
+
+    def tile(table: pa.Table) -> pa.Table:
+        ia, a, ib, b, same = _sides(table, sim)
+        found = [np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0)]
+        if len(ia) and len(ib):
+            grid = sim.matrix(a, b)
+            rows, cols = np.nonzero(grid >= least)
+            if same:
+                rows, cols = rows[rows < cols], cols[rows < cols]
+            found = [np.minimum(ia[rows], ib[cols]), np.maximum(ia[rows], ib[cols]), grid[rows, cols]]
+        return pa.Table.from_arrays([pa.array(c) for c in found], ["a", "b", "sim"])
+
+    return dealt(tiles, "i", "j", times=2).groupBy("i", "j").applyInArrow(lambda t: tile(t), "a long, b long, sim double")
+
+
 def search(points: DataFrame, queries: DataFrame, k: int, sim: Sim, blocks: int | None = None) -> DataFrame:
     """The k points most similar to each query (query_id, point), itself left out: (query_id, id, sim, rank).
 
@@ -130,8 +159,14 @@ def search(points: DataFrame, queries: DataFrame, k: int, sim: Sim, blocks: int
     return top_k(got, "query_id", k).select("query_id", "id", "sim", F.col("rank").cast("int").alias("rank"))
 
 
+#: Queries up to which search_joined broadcasts them.
+BROADCAST_QUERIES = 100_000
+
+
 def search_joined(points: DataFrame, queries: DataFrame, k: int, sim: Sim) -> DataFrame:
-    """The same in expressions alone: queries are broadcast, so they must be few."""
+    """The same in expressions alone: queries are broadcast, so they must be few; with more, use search()."""
+    if queries.count() > BROADCAST_QUERIES:
+        return search(points, queries, k, sim)
     points = dealt(points, "node_id")
     pairs = points.join(F.broadcast(queries.select("query_id", F.col("point").alias("q"))), F.col("query_id") != F.col("node_id"))
     rows = pairs.select("query_id", F.col("node_id").alias("id"), sim.expr(F.col("q"), F.col("point")).alias("sim"))

@@ -77,8 +77,12 @@ def with_parts(graph: Graph, parts: DataFrame, medoids: DataFrame | None = None)
 
 
 def merge_lists(nodes: DataFrame, proposals: DataFrame, k: int) -> DataFrame:
-    """Every node keeps the k best of its list and its proposals (node_id, id, sim)."""
-    grouped = proposals.groupBy("node_id").agg(F.collect_list(F.struct("id", "sim")).alias("more"))
+    """Every node keeps the k best of its list and its proposals (node_id, id, sim).
+
+    Offers below a full list's worst entry go before anything is gathered, and of the rest each node gathers k."""
+    worst = nodes.select("node_id", F.when(F.size("nbrs") >= k, F.array_min(F.transform("nbrs", lambda e: e["sim"]))).alias("worst"))
+    useful = proposals.select("node_id", "id", "sim").distinct().join(worst, "node_id").where(F.col("worst").isNull() | (F.col("sim") >= F.col("worst")))
+    grouped = top_k(useful, "node_id", 2 * k).groupBy("node_id").agg(F.collect_list(F.struct("id", "sim")).alias("more"))
     joined = nodes.join(grouped, "node_id", "left")
     merged = F.when(F.col("more").isNull(), F.col("nbrs")).otherwise(best_first(F.concat("nbrs", F.coalesce("more", F.array().cast(NBRS))), k))
     return joined.select("node_id", "point", "part", merged.alias("nbrs"))

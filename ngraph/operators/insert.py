@@ -43,8 +43,14 @@ def update(graph: Graph, new: DataFrame, found: DataFrame, max_depth: int = 3, i
     return graph.with_nodes(materialise(old.unionByName(fresh), "graph")), offered
 
 
+#: Newcomers of one batch: they meet one another in full, so a batch costs the square of its size.
+BATCH = 1000
+
+
 def batches(new: DataFrame, batch_size: int | None) -> list[DataFrame]:
-    """New points in id order, cut into micro-batches; the cut points are one id a batch."""
+    """New points in id order, cut into micro-batches.
+
+    Ids are counted by range first, so no task sorts all arrivals: exact cut points come from each range's own ranks."""
     if not batch_size:
         return [new]
     n = new.count()
@@ -52,14 +58,24 @@ def batches(new: DataFrame, batch_size: int | None) -> list[DataFrame]:
         return [new]
     from pyspark.sql.window import Window
 
-    ranked = materialise(new.withColumn("at", F.row_number().over(Window.orderBy("node_id")) - 1), "batches")
-    return [ranked.where(F.floor(F.col("at") / batch_size) == b).drop("at") for b in range(-(-n // batch_size))]
-
-
-def add(graph: Graph, new: DataFrame, search: SearchParams = SearchParams(), max_depth: int = 3, batch_size: int | None = None, intra: str = "exact", refresh_every: int | None = None) -> tuple[Graph, DataFrame]:
+    sorted_ = new.repartitionByRange("node_id").withColumn("span", F.spark_partition_id())
+    sorted_ = materialise(sorted_, "arrivals-by-range")
+    before = {r["span"]: r["n"] for r in sorted_.groupBy("span").agg(F.count("*").alias("n")).collect()}  # one row a partition
+    starts, total = [], 0
+    for span in sorted(before):
+        starts.append((span, total))
+        total += before[span]
+    offsets = new.sparkSession.createDataFrame(starts, "span int, start long")
+    within = F.row_number().over(Window.partitionBy("span").orderBy("node_id")) - 1
+    ranked = sorted_.join(F.broadcast(offsets), "span").withColumn("batch", F.floor((F.col("start") + within) / batch_size))
+    ranked = materialise(ranked.drop("start", "span"), "batches")
+    return [ranked.where(F.col("batch") == b).drop("batch") for b in range(-(-n // batch_size))]
+
+
+def add(graph: Graph, new: DataFrame, search: SearchParams = SearchParams(), max_depth: int = 3, batch_size: int | None = BATCH, intra: str = "exact", refresh_every: int | None = None) -> tuple[Graph, DataFrame]:
     """The graph with the new points (node_id, point), and what it cost: one row per batch.
 
-    batch_size=1 takes one newcomer at a time; larger batches see the graph before the batch and one another."""
+    batch_size=None takes all in one batch; batch_size=1 takes one newcomer at a time; larger batches see the graph before the batch and one another."""
     spark = graph.nodes.sparkSession
     costs, since = [], 0
     new = materialise(new.select("node_id", "point"), "arrivals")

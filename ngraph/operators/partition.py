@@ -28,7 +28,7 @@ def capacity(n: int, p: int, imbalance: float) -> int:
     """Most points of a cluster: 1 means perfectly balanced."""
     if imbalance < 1:
         raise ValueError("imbalance must be at least 1")
-    return math.ceil(n * imbalance / p)
+    return math.ceil(round(n * imbalance / p, 9))  # 1.1 * 200 / 4 is 55, not a little more
 
 
 def sample(points: DataFrame, fraction: float) -> DataFrame:
@@ -43,12 +43,18 @@ def initial(points: DataFrame, p: int) -> DataFrame:
     return few.select((F.row_number().over(Window.orderBy("h", "node_id")) - 1).cast("int").alias("part"), F.col("node_id").alias("medoid_id"), "point")
 
 
-def assign(points: DataFrame, medoids: DataFrame, sim: Sim, imbalance: float | None = 1.1, shards: int = 4) -> DataFrame:
+#: Points that one task deals out in turn.
+SHARD = 50_000
+
+
+def assign(points: DataFrame, medoids: DataFrame, sim: Sim, imbalance: float | None = 1.1, shards: int | None = None) -> DataFrame:
     """(node_id, part): greedy, in hash order, to the medoid of highest similarity times (1 - size / capacity).
 
-    Sizes and capacities are a shard's own; shards=1 gives the global form, imbalance=None drops the penalty."""
+    Sizes and capacities are a shard's own: four shards at least, and one for every SHARD points; shards=1 gives the
+    global form, imbalance=None drops the penalty."""
     if imbalance is None:
         return route(points, medoids, sim).select("node_id", "part")
+    shards = shards or max(4, math.ceil(points.count() / SHARD))
     centres = sorted(((r["part"], r["point"]) for r in medoids.select("part", "point").collect()), key=lambda x: x[0])  # p rows
     parts = np.array([c[0] for c in centres])
     held = [c[1] for c in centres]
@@ -110,7 +116,7 @@ def recompute_medoids(assigned: DataFrame, sim: Sim, on: str = "distance") -> Da
     return best.join(rows.select(F.col("node_id").alias("medoid_id"), "point"), "medoid_id").select("part", "medoid_id", "point")
 
 
-def kmedoids(points: DataFrame, p: int, sim: Sim, iters: int = 5, imbalance: float = 1.1, shards: int = 4) -> tuple[DataFrame, DataFrame]:
+def kmedoids(points: DataFrame, p: int, sim: Sim, iters: int = 5, imbalance: float = 1.1, shards: int | None = None) -> tuple[DataFrame, DataFrame]:
     """(assignment, medoids) after sweeps over all points; stops when the medoids stand still."""
     medoids = materialise(initial(points, p), "medoids")
     parts = None
@@ -126,7 +132,7 @@ def kmedoids(points: DataFrame, p: int, sim: Sim, iters: int = 5, imbalance: flo
     return (parts if parts is not None else assign(points, medoids, sim, imbalance, shards)), medoids
 
 
-def kmedoids_sampled(points: DataFrame, p: int, sim: Sim, fraction: float = 0.1, iters: int = 5, imbalance: float = 1.1, shards: int = 4) -> tuple[DataFrame, DataFrame]:
+def kmedoids_sampled(points: DataFrame, p: int, sim: Sim, fraction: float = 0.1, iters: int = 5, imbalance: float = 1.1, shards: int | None = None) -> tuple[DataFrame, DataFrame]:
     """Medoids from a sample's sweeps, then all points assigned once."""
     some = materialise(sample(points, fraction), "medoid-sample")
     if some.count() < p:

@@ -13,6 +13,8 @@ from ngraph.operators.graph import Graph, top_k
 from ngraph.operators.search_kernel import Subgraph, walk
 from ngraph.runtime import dealt, materialise
 
+#: Queries of one part that walk in one task, which holds the part's sub-graph.
+LOT = 500
 STATS = ("sims", "expansions", "restarts", "boundary_restarts", "rejected_starts")
 WALKED = "query_id long, part int, id long, sim double, " + ", ".join(f"{c} long" for c in STATS)
 
@@ -42,13 +44,19 @@ def fan_out(graph: Graph, queries: DataFrame, probe: int | None) -> DataFrame:
 
 
 def walked(graph: Graph, queries: DataFrame, params: SearchParams = SearchParams(), k: int | None = None) -> DataFrame:
-    """Candidates of every query and partition (see WALKED); the counters stand on each walk's row with a null id."""
+    """Candidates of every query and partition (see WALKED); the counters stand on each walk's row with a null id.
+
+    A task holds one part's sub-graph and a lot of about LOT of its queries; a part with more queries is sent to several."""
     k, sim = k or graph.k, graph.sim
     options = asdict(params)
     speedup = options.pop("speedup")
     options.pop("probe")
-    nodes = graph.nodes.select("part", F.col("node_id").alias("ident"), "point", F.transform("nbrs", lambda e: e["id"]).alias("near"), F.lit(False).alias("asks"))
-    asked = fan_out(graph, queries, params.probe).select("part", F.col("query_id").alias("ident"), "point", F.array().cast("array<long>").alias("near"), F.lit(True).alias("asks"))
+    asked = materialise(fan_out(graph, queries, params.probe), "asked")
+    lots = asked.groupBy("part").agg(F.ceil(F.count("*") / LOT).cast("int").alias("lots"))  # one row a part
+    nodes = graph.nodes.join(F.broadcast(lots), "part").withColumn("lot", F.explode(F.sequence(F.lit(0), F.col("lots") - 1)))
+    nodes = nodes.select("part", "lot", F.col("node_id").alias("ident"), "point", F.transform("nbrs", lambda e: e["id"]).alias("near"), F.lit(False).alias("asks"))
+    asked = asked.join(F.broadcast(lots), "part").withColumn("lot", F.pmod(F.xxhash64("query_id"), F.col("lots")).cast("int"))
+    asked = asked.select("part", "lot", F.col("query_id").alias("ident"), "point", F.array().cast("array<long>").alias("near"), F.lit(True).alias("asks"))
 
     def one(table: pa.Table) -> pa.Table:
         part = table.column("part")[0].as_py()
@@ -68,7 +76,7 @@ def walked(graph: Graph, queries: DataFrame, params: SearchParams = SearchParams
         columns = list(zip(*rows, strict=True)) or [()] * len(kinds)
         return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], ["query_id", "part", "id", "sim", *STATS])
 
-    return dealt(nodes.unionByName(asked), "part", times=4).groupBy("part").applyInArrow(lambda t: one(t), WALKED)
+    return dealt(nodes.unionByName(asked), "part", "lot", times=4).groupBy("part", "lot").applyInArrow(lambda t: one(t), WALKED)
 
 
 def merge_topk(found: DataFrame, k: int) -> DataFrame:

@@ -6,7 +6,9 @@ are dropped at once, and a climb may move on the first neighbour that improves."
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterator
 from dataclasses import dataclass, field
+from math import sqrt
 from typing import Any
 
 import numpy as np
@@ -20,14 +22,15 @@ class Subgraph:
 
     ids: np.ndarray
     points: Any
-    neighbours: list[np.ndarray]
+    neighbours: list[list[int]]
     outside: np.ndarray
+    rows: list | None = None  # points of few coordinates once more, as plain numbers
 
     @classmethod
     def of(cls, ids: list[int], points: list, lists: list[list[int]], sim: Sim) -> Subgraph:
         order = np.argsort(np.asarray(ids, np.int64), kind="stable")
         at = {int(ids[i]): place for place, i in enumerate(order.tolist())}
-        near = [np.array([at[x] for x in lists[i] if x in at], np.int64) for i in order.tolist()]
+        near = [[at[x] for x in lists[i] if x in at] for i in order.tolist()]
         outside = np.array([any(x not in at for x in lists[i]) for i in order.tolist()], bool)
         return cls(np.asarray(ids, np.int64)[order], sim.prepare([points[i] for i in order.tolist()]), near, outside)
 
@@ -45,38 +48,59 @@ class Walk:
     rejected_starts: int = 0
 
 
+def shuffled(n: int, salt: int) -> Iterator[int]:
+    """0 .. n - 1 in a random order, drawn one at a time: a few draws cost a few steps, whatever n."""
+    draw = np.random.Generator(np.random.PCG64(salt))
+    moved: dict[int, int] = {}
+    at, block = 0, 16
+    while at < n:
+        ends = min(n, at + block)
+        for to in (np.arange(at, ends) + (draw.random(ends - at) * (n - np.arange(at, ends))).astype(np.int64)).tolist():
+            yield moved.get(to, to)
+            moved[to] = moved.pop(at, at)
+            at += 1
+        block *= 2
+
+
 def walk(graph: Subgraph, query: Any, query_id: int, k: int, sim: Sim, *, budget: int, expansion: float | None = None, move: str = "eager", seed: int = 0, max_restarts: int | None = None) -> Walk:
     """Walk until the budget is spent or every node is evaluated. `query` is a prepared block of one point."""
     if expansion is not None and expansion <= 1:
         raise ValueError("expansion must exceed 1")
     n = len(graph.ids)
-    value = np.full(n, np.nan)
+    value: dict[int, float] = {}  # similarities known so far, by place
     out = Walk()
     if not n:
         return out
     salt = int.from_bytes(hashlib.md5(f"{seed}:{query_id}".encode()).digest()[:8], "big")
-    starts = np.random.Generator(np.random.PCG64(salt)).permutation(n)
     own = np.searchsorted(graph.ids, query_id)
     itself = int(own) if own < n and graph.ids[own] == query_id else -1
 
-    if sim.name == "euclidean" and query.shape[1] <= 8:  # few coordinates: one short sum a row, in the same order as elsewhere
-        held, centre = graph.points, query[0]
+    if sim.name == "euclidean" and query.shape[1] <= 8:  # few coordinates: plain numbers, in the same order as elsewhere
+        if graph.rows is None:
+            graph.rows = graph.points.tolist()
+        held, centre, scale = graph.rows, query[0].tolist(), 10.0**DIGITS
+
+        def one(x: int) -> float:
+            total = 0.0
+            for a, b in zip(held[x], centre):
+                total += (a - b) * (a - b)
+            return round(1.0 / (1.0 + sqrt(total)) * scale) / scale
 
-        def evaluate(places: np.ndarray) -> np.ndarray:
-            apart = held[places] - centre
-            return np.round(1.0 / (1.0 + np.sqrt(np.add.reduce(apart * apart, 1))), DIGITS)
+        def several(places: list[int]) -> list[float]:
+            return [one(x) for x in places]
     else:
+        one = None
 
-        def evaluate(places: np.ndarray) -> np.ndarray:
-            return sim.matrix(query, sim.take(graph.points, places))[0]
+        def several(places: list[int]) -> list[float]:
+            return sim.matrix(query, sim.take(graph.points, np.array(places)))[0].tolist() if places else []
 
-    best = -1.0
-    for start in starts.tolist():
+    best, target = -1.0, -1
+    for start in shuffled(n, salt):
         if out.evaluations >= budget or (max_restarts is not None and out.restarts > max_restarts):
             break
-        if not np.isnan(value[start]) or start == itself:
+        if start in value or start == itself:
             continue
-        value[start] = evaluate(np.array([start]))[0]
+        value[start] = several([start])[0]
         out.evaluations += 1
         if expansion is not None and best >= 0 and value[start] < best / expansion:
             out.rejected_starts += 1
@@ -85,29 +109,30 @@ def walk(graph: Subgraph, query: Any, query_id: int, k: int, sim: Sim, *, budget
         best = max(best, value[start])
         at = start
         while True:
-            near = graph.neighbours[at]
-            near = near[near != itself]
-            fresh = near[np.isnan(value[near])][: budget - out.evaluations]
-            got = evaluate(fresh) if len(fresh) else np.zeros(0)
             out.expansions += 1
             if move == "eager":
                 # list order: known neighbours may be moved to for nothing, new ones are paid for up to the first gain
-                target, paid, place = -1, 0, dict(zip(fresh.tolist(), got.tolist(), strict=True))
-                for x in near.tolist():
-                    if np.isnan(value[x]):
-                        if x not in place:
+                target, own = -1, value[at]
+                near = graph.neighbours[at]
+                place = None if one else dict(zip(fresh := [x for x in near if x not in value and x != itself][: budget - out.evaluations], several(fresh), strict=True))
+                for x in near:
+                    seen = value.get(x)
+                    if seen is None:
+                        if x == itself:
+                            continue
+                        if out.evaluations >= budget:
                             break
-                        value[x] = place[x]
-                        paid += 1
-                    if value[x] > value[at]:
+                        value[x] = seen = one(x) if one else place[x]
+                        out.evaluations += 1
+                    if seen > own:
                         target = x
                         break
-                out.evaluations += paid
             else:
-                value[fresh] = got
+                near = [x for x in graph.neighbours[at] if x != itself]
+                fresh = [x for x in near if x not in value][: budget - out.evaluations]
+                value.update(zip(fresh, several(fresh), strict=True))
                 out.evaluations += len(fresh)
-                known = near[~np.isnan(value[near])]
-                target = int(known[np.lexsort((graph.ids[known], -value[known]))[0]]) if len(known) else -1
+                target = min((x for x in near if x in value), key=lambda x: (-value[x], graph.ids[x]), default=-1)
                 if target >= 0 and value[target] <= value[at]:
                     target = -1
             if target < 0:
@@ -119,7 +144,7 @@ def walk(graph: Subgraph, query: Any, query_id: int, k: int, sim: Sim, *, budget
         if target < 0:
             out.restarts += 1
             out.boundary_restarts += int(graph.outside[at])
-    known = np.flatnonzero(~np.isnan(value))
-    order = known[np.lexsort((graph.ids[known], -value[known]))][:k]
-    out.ids, out.sims = graph.ids[order], value[order]
+    known, sims = np.fromiter(value, np.int64, len(value)), np.fromiter(value.values(), float, len(value))
+    order = np.lexsort((graph.ids[known], -sims))[:k]
+    out.ids, out.sims = graph.ids[known[order]], sims[order]
     return out

@@ -67,13 +67,13 @@ def parted(graph: Graph, p: int = 4) -> Graph:
 
 # --- exact graphs -------------------------------------------------------------------------------------------
 
-GM3, LI3 = O.points("gm3"), O.points("li3")
-LI3_GRAPH = [LI3, O.knn("e", "p", "p", "euclidean3", K)]
+GM3, PART3 = O.points("gm3"), O.points("part3")
+PART3_GRAPH = [PART3, O.knn("e", "p", "p", "euclidean3", K)]
 
 
-@query("exact_knn_euclid", O.sql(LI3_GRAPH, EDGES_SQL.format("e")))
+@query("exact_knn_euclid", O.sql(PART3_GRAPH, EDGES_SQL.format("e")))
 def exact_knn_euclid(spark, d):
-    return edges_out(exact.build(P.li3(spark, d), K, EUC3))
+    return edges_out(exact.build(P.part3(spark, d), K, EUC3))
 
 
 @query("exact_knn_embeddings", O.sql([O.points("emb64"), O.knn("e", "p", "p", "euclidean", K)], EDGES_SQL.format("e")))
@@ -91,9 +91,9 @@ def exact_knn_cosine(spark, d):
     return edges_out(exact.build_blocked(P.emb64(spark, d), K, S.cosine()))
 
 
-@query("exact_knn_text", O.sql([O.points("doc"), O.knn("e", "p", "p", "jaro_winkler", K)], EDGES_SQL.format("e")))
+@query("exact_knn_text", O.sql([O.points("label"), O.knn("e", "p", "p", "jaro_winkler", K)], EDGES_SQL.format("e")))
 def exact_knn_text(spark, d):
-    return edges_out(exact.build_blocked(P.doc(spark, d), K, S.jaro_winkler()))
+    return edges_out(exact.build_blocked(P.label(spark, d), K, S.jaro_winkler()))
 
 
 @query("exact_knn_jaro", O.sql([O.points("page"), O.knn("e", "p", "p", "jaro", K)], EDGES_SQL.format("e")))
@@ -306,7 +306,7 @@ def add_nodes(spark, d):
 
 @query("add_nodes_text")
 def add_nodes_text(spark, d):
-    points = P.doc(spark, d)
+    points = P.label(spark, d)
     graph = partition.partitioned(base_graph(spark, points, K, S.jaro_winkler()), 4, "sampled")
     return edges_out(insert.add(graph, P.added(points), SearchParams(expansion=1.1))[0].edges)
 
@@ -373,7 +373,7 @@ def remove_cost(spark, d):
 
 # --- partitioning -------------------------------------------------------------------------------------------
 
-MEDOIDS = [LI3, f"m AS MATERIALIZED (SELECT CAST(row_number() OVER (ORDER BY h, node_id) - 1 AS BIGINT) AS part, node_id AS medoid_id, point FROM (SELECT node_id, point, {O.u(chr(39) + 'med:' + chr(39), 'CAST(node_id AS VARCHAR)')} AS h FROM p ORDER BY h, node_id LIMIT 4))"]
+MEDOIDS = [PART3, f"m AS MATERIALIZED (SELECT CAST(row_number() OVER (ORDER BY h, node_id) - 1 AS BIGINT) AS part, node_id AS medoid_id, point FROM (SELECT node_id, point, {O.u(chr(39) + 'med:' + chr(39), 'CAST(node_id AS VARCHAR)')} AS h FROM p ORDER BY h, node_id LIMIT 4))"]
 ROUTED = [*MEDOIDS, f"rt AS MATERIALIZED (SELECT node_id, part FROM (SELECT p.node_id, m.part, row_number() OVER (PARTITION BY p.node_id ORDER BY {O.sim('euclidean3', 'p.point', 'm.point')} DESC, m.part) AS rn FROM p, m) WHERE rn = 1)"]
 
 
@@ -383,18 +383,18 @@ def part_out(rows: DataFrame) -> DataFrame:
 
 @query("medoid_initial", O.sql(MEDOIDS, "SELECT part, medoid_id FROM m"))
 def medoid_initial(spark, d):
-    return partition.initial(P.li3(spark, d), 4).select(F.col("part").cast("long").alias("part"), "medoid_id")
+    return partition.initial(P.part3(spark, d), 4).select(F.col("part").cast("long").alias("part"), "medoid_id")
 
 
 @query("medoid_route", O.sql(ROUTED, "SELECT node_id, part FROM rt"))
 def medoid_route(spark, d):
-    points = P.li3(spark, d)
+    points = P.part3(spark, d)
     return part_out(partition.route(points, partition.initial(points, 4), EUC3))
 
 
 @query("kmedoids_assign_free", O.sql(ROUTED, "SELECT node_id, part FROM rt"))
 def kmedoids_assign_free(spark, d):
-    points = P.li3(spark, d)
+    points = P.part3(spark, d)
     return part_out(partition.assign(points, partition.initial(points, 4), EUC3, imbalance=None))
 
 
@@ -403,7 +403,7 @@ MEDOID_STEP = [*ROUTED, f"tot AS MATERIALIZED (SELECT x.part, x.node_id, round(c
 
 @query("medoid_recompute", O.sql(MEDOID_STEP, "SELECT part, node_id AS medoid_id FROM (SELECT *, row_number() OVER (PARTITION BY part ORDER BY total, node_id) AS rn FROM tot) WHERE rn = 1"))
 def medoid_recompute(spark, d):
-    points = materialise(P.li3(spark, d), "points")
+    points = materialise(P.part3(spark, d), "points")
     routed = partition.route(points, partition.initial(points, 4), EUC3)
     return partition.recompute_medoids(routed, EUC3).select(F.col("part").cast("long").alias("part"), "medoid_id")
 
@@ -424,19 +424,19 @@ PICKED = "SELECT node_id, CAST(best AS BIGINT) AS part FROM pick WHERE node_id I
 
 @query("kmedoids_assign_balanced", O.sql(_balanced_sql(4), PICKED))
 def kmedoids_assign_balanced(spark, d):
-    points = P.li3(spark, d)
+    points = P.part3(spark, d)
     return part_out(partition.assign(points, partition.initial(points, 4), EUC3, imbalance=1.1, shards=4))
 
 
 @query("kmedoids_assign_global", O.sql(_balanced_sql(1), PICKED))
 def kmedoids_assign_global(spark, d):
-    points = P.li3(spark, d)
+    points = P.part3(spark, d)
     return part_out(partition.assign(points, partition.initial(points, 4), EUC3, imbalance=1.1, shards=1))
 
 
 @query("local_assignment_error", O.sql([x.replace("pick AS", "pick4 AS").replace("FROM pick c", "FROM pick4 c").replace("o AS MAT", "o4 AS MAT").replace("FROM o, m", "FROM o4 o, m").replace("s AS MATERIALIZED (SELECT o.shard", "s4 AS MATERIALIZED (SELECT o.shard").replace("FROM s GROUP", "FROM s4 GROUP").replace("JOIN s ON", "JOIN s4 s ON") for x in _balanced_sql(4)] + _balanced_sql(1)[2:], "SELECT count(*) AS n, CAST(sum(CASE WHEN a.best <> b.best THEN 1 ELSE 0 END) AS BIGINT) AS misplaced FROM pick4 a JOIN pick b USING (node_id)"))
 def local_assignment_error(spark, d):
-    points = materialise(P.li3(spark, d), "points")
+    points = materialise(P.part3(spark, d), "points")
     medoids = materialise(partition.initial(points, 4), "medoids")
     return quality.local_error(partition.assign(points, medoids, EUC3, 1.1, 4), partition.assign(points, medoids, EUC3, 1.1, 1))
 
@@ -528,13 +528,13 @@ def quality_remove(spark, d):
     return quality_out(quality.report(quality.correct_edges(removal.remove(graph, ids, 2)[0].edges, exact.build_blocked(rest, K, EUC3)), n, nr, K, "gm3", "remove"))
 
 
-TIES = [O.points("doc"), O.knn("t", "p", "p", "jaro_winkler", K), "mirrored AS MATERIALIZED (SELECT src, dst, sim FROM t)", "worst AS (SELECT src, min(sim) AS worst FROM t GROUP BY src)", "rev AS MATERIALIZED (SELECT dst AS src, src AS dst, sim FROM t)"]
+TIES = [O.points("label"), O.knn("t", "p", "p", "jaro_winkler", K), "mirrored AS MATERIALIZED (SELECT src, dst, sim FROM t)", "worst AS (SELECT src, min(sim) AS worst FROM t GROUP BY src)", "rev AS MATERIALIZED (SELECT dst AS src, src AS dst, sim FROM t)"]
 
 
 @query("quality_tie_aware", O.sql(TIES, "SELECT (SELECT count(*) FROM rev JOIN t USING (src, dst)) AS strict, (SELECT count(*) FROM rev JOIN worst USING (src) WHERE rev.sim >= worst) AS tie_aware"))
 def quality_tie_aware(spark, d):
     """The reversed text graph against the text graph: ids alone, and by similarity."""
-    edges = materialise(exact.build_blocked(P.doc(spark, d), K, S.jaro_winkler()), "edges")
+    edges = materialise(exact.build_blocked(P.label(spark, d), K, S.jaro_winkler()), "edges")
     back = edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "sim")
     strict = quality.correct_edges(back, edges).select(F.col("e_c").alias("strict"), F.lit(1).alias("one"))
     return strict.join(quality.correct_edges(back, edges, "tie_aware").select(F.col("e_c").alias("tie_aware"), F.lit(1).alias("one")), "one").drop("one")
@@ -569,19 +569,28 @@ def graph_components(spark, d):
     return analytics.graph_components(graph.edges, graph.points)
 
 
-DOC_GRAPH = [O.points("doc"), O.knn("e", "p", "p", "jaro_winkler", K)]
+LABEL_GRAPH = [O.points("label"), O.knn("e", "p", "p", "jaro_winkler", K)]
 
 
-@query("label_vote", O.sql(DOC_GRAPH, "SELECT src AS node_id, CAST(quality AS BIGINT) AS predicted, votes FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY votes DESC, quality) AS rn FROM (SELECT e.src, l.quality, count(*) AS votes FROM e JOIN labels l ON l.doc_id = e.dst GROUP BY 1, 2)) WHERE rn = 1"))
+@query("label_vote", O.sql([O.points("emb64"), O.knn("e", "p", "p", "euclidean", K)], "SELECT src AS node_id, CAST(label AS BIGINT) AS predicted, votes FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY votes DESC, label) AS rn FROM (SELECT e.src, l.label, count(*) AS votes FROM e JOIN embeddings l ON l.vec_id = e.dst GROUP BY 1, 2)) WHERE rn = 1"))
 def label_vote(spark, d):
-    edges = exact.build_blocked(P.doc(spark, d), K, S.jaro_winkler())
-    rows = analytics.label_vote(edges, P.table(spark, d, "labels"), "doc_id", "quality")
+    edges = exact.build_blocked(P.emb64(spark, d), K, S.euclidean())
+    rows = analytics.label_vote(edges, P.table(spark, d, "embeddings"), "vec_id", "label")
     return rows.select("node_id", F.col("predicted").cast("long").alias("predicted"), "votes")
 
 
-@query("near_duplicates", O.sql(DOC_GRAPH, "SELECT a, b, round(sim, 6) AS sim, x.source AS source_a, x.lang AS lang_a, y.source AS source_b, y.lang AS lang_b FROM (SELECT DISTINCT least(src, dst) AS a, greatest(src, dst) AS b, sim FROM e WHERE sim >= 0.95) JOIN documents x ON x.doc_id = a JOIN documents y ON y.doc_id = b"))
+CLASSES_SQL = "c AS MATERIALIZED (SELECT point, min(node_id) AS class, count(*) AS copies FROM p GROUP BY point)"
+
+
+@query("near_duplicates", O.sql([O.points("label"), CLASSES_SQL], f"SELECT a.class AS a, b.class AS b, a.copies AS copies_a, b.copies AS copies_b, round({O.sim('jaro_winkler', 'a.point', 'b.point')}, 6) AS sim FROM c a JOIN c b ON a.class < b.class WHERE {O.sim('jaro_winkler', 'a.point', 'b.point')} >= 0.95"))
 def near_duplicates(spark, d):
-    pairs = analytics.near_duplicates(exact.build_blocked(P.doc(spark, d), K, S.jaro_winkler()), 0.95)
-    docs = P.table(spark, d, "documents")
-    side = lambda n: docs.select(F.col("doc_id").alias(n), F.col("source").alias(f"source_{n}"), F.col("lang").alias(f"lang_{n}"))
-    return pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", F.round("sim", 6).alias("sim"), "source_a", "lang_a", "source_b", "lang_b")
+    """Every pair of different labels of similarity 0.95 or more, between the classes of equal ones."""
+    classes, pairs = analytics.near_duplicates(P.label(spark, d), 0.95, S.jaro_winkler())
+    copies = classes.groupBy("class").agg(F.count("*").alias("copies"))
+    side = lambda n: copies.select(F.col("class").alias(n), F.col("copies").alias(f"copies_{n}"))
+    return pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "copies_a", "copies_b", F.round("sim", 6).alias("sim"))
+
+
+@query("near_duplicate_classes", O.sql([O.points("label")], "SELECT node_id, min(node_id) OVER (PARTITION BY point) AS class FROM p"))
+def near_duplicate_classes(spark, d):
+    return analytics.near_duplicates(P.label(spark, d), 0.95, S.jaro_winkler())[0].select("node_id", "class")

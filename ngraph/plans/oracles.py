@@ -27,7 +27,10 @@ POINTS = {
     "gm3": _mixture("part", "p_partkey", 3, 8),
     "gm20": _mixture("customer", "c_custkey", 20, 8),
     "ord3": _mixture("orders", "o_orderkey", 3, 64),
-    "li3": "SELECT CAST(l_orderkey * 8 + l_linenumber AS BIGINT) AS node_id, [l_quantity, l_extendedprice / 1000.0, l_discount * 100.0]::DOUBLE[] AS point FROM (SELECT *, row_number() OVER (PARTITION BY l_orderkey, l_linenumber ORDER BY l_partkey, l_suppkey, l_quantity, l_extendedprice, l_discount) AS rn FROM lineitem WHERE l_orderkey < 500) WHERE rn = 1",
+    "li3": "SELECT CAST(l_orderkey * 8 + l_linenumber AS BIGINT) AS node_id, [l_quantity, l_extendedprice / 1000.0, l_discount * 100.0]::DOUBLE[] AS point FROM (SELECT *, row_number() OVER (PARTITION BY l_orderkey, l_linenumber ORDER BY l_partkey, l_suppkey, l_quantity, l_extendedprice, l_discount) AS rn FROM lineitem) WHERE rn = 1",
+    "part3": "SELECT CAST(p_partkey AS BIGINT) AS node_id, [CAST(p_size AS DOUBLE), p_retailprice / 10.0, CAST(length(p_name) AS DOUBLE)]::DOUBLE[] AS point FROM part",
+    "sup3": "SELECT CAST(s_suppkey AS BIGINT) AS node_id, [s_acctbal / 1000.0, CAST(s_nationkey AS DOUBLE), CAST(length(s_name) AS DOUBLE)]::DOUBLE[] AS point FROM supplier",
+    "label": "SELECT CAST(p_partkey AS BIGINT) AS node_id, concat_ws(' ', p_name, p_brand, p_type) AS point FROM part",
     "emb64": "SELECT CAST(vec_id AS BIGINT) AS node_id, embedding::DOUBLE[] AS point FROM embeddings",
     "emb20": "SELECT node_id, list_transform(p, lambda x: x / n) AS point FROM (SELECT node_id, p, sqrt(list_sum(list_transform(p, lambda x: x * x))) AS n FROM (SELECT CAST(vec_id AS BIGINT) AS node_id, (embedding::DOUBLE[])[1:20] AS p FROM embeddings))",
     "doc": "SELECT CAST(doc_id AS BIGINT) AS node_id, substring(split_part(text, chr(10), 1), 1, 60) AS point FROM documents",

@@ -210,14 +210,14 @@ def join_cross(spark, d):
 RADIUS = "SELECT a.node_id AS a, b.node_id AS b, round(1.0 / ({}) - 1.0, 6) AS distance FROM p a JOIN p b ON a.node_id < b.node_id WHERE list_distance(a.point, b.point) <= 2.0".format("1.0 / (1.0 + list_distance(a.point, b.point))")
 
 
-@query("join_theta", O.sql([O.points("li3")], RADIUS))
+@query("join_theta", O.sql([O.points("part3")], RADIUS))
 def join_theta(spark, d):
-    return R.radius_graph(P.li3(spark, d), 2.0).select("a", "b", r6("distance"))
+    return R.radius_graph(P.part3(spark, d), 2.0).select("a", "b", r6("distance"))
 
 
-@query("join_theta_nested", O.sql([O.points("li3")], RADIUS))
+@query("join_theta_nested", O.sql([O.points("part3")], RADIUS))
 def join_theta_nested(spark, d):
-    p = P.li3(spark, d)
+    p = P.part3(spark, d)
     a, b = p.select(F.col("node_id").alias("a"), F.col("point").alias("pa")), p.select(F.col("node_id").alias("b"), F.col("point").alias("pb"))
     dist = F.sqrt(S.squared_distance(F.col("pa"), F.col("pb")))
     return a.join(b, F.col("a") < F.col("b")).select("a", "b", dist.alias("distance")).where("distance <= 2.0").select("a", "b", r6("distance"))

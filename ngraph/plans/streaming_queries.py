@@ -106,11 +106,11 @@ def udf_topk_merge(spark, d):
     return rows.select("lang", F.explode("best").alias("x")).select("lang", "x.id", F.round("x.sim", 6).alias("sim"))
 
 
-@query("udf_vec_sim", O.sql([O.points("li3")], "SELECT a.node_id AS a, b.node_id AS b, " + O.sim("euclidean3", "a.point", "b.point") + " AS sim FROM p a JOIN p b ON a.node_id < b.node_id WHERE a.node_id < 200 AND b.node_id < 200"))
+@query("udf_vec_sim", O.sql([O.points("sup3")], "SELECT a.node_id AS a, b.node_id AS b, " + O.sim("euclidean3", "a.point", "b.point") + " AS sim FROM p a JOIN p b ON a.node_id < b.node_id"))
 def udf_vec_sim(spark, d):
     udx.register(spark)
-    P.li3(spark, d).where("node_id < 200").createOrReplaceTempView("li3_points")
-    return spark.sql("SELECT a.node_id AS a, b.node_id AS b, vec_sim(a.point, b.point) AS sim FROM li3_points a JOIN li3_points b ON a.node_id < b.node_id")
+    P.sup3(spark, d).createOrReplaceTempView("supplier_points")
+    return spark.sql("SELECT a.node_id AS a, b.node_id AS b, vec_sim(a.point, b.point) AS sim FROM supplier_points a JOIN supplier_points b ON a.node_id < b.node_id")
 
 
 @query("udtf_knn_walk")
@@ -119,7 +119,7 @@ def udtf_knn_walk(spark, d):
     points = materialise(P.gm3(spark, d), "points")
     graph = partition.partitioned(base_graph(spark, points), 4, "random")
     nodes = graph.nodes.select("part", "node_id", "point", F.transform("nbrs", lambda e: e["id"]).alias("near"), F.lit(False).alias("asks"))
-    asked = as_queries(P.added(points)).where("query_id < 200").join(F.broadcast(graph.nodes.select("part").distinct()))
+    asked = as_queries(P.added(points)).join(F.broadcast(graph.nodes.select("part").distinct()))
     rows = nodes.unionByName(asked.select("part", F.col("query_id").alias("node_id"), "point", F.array().cast("array<long>").alias("near"), F.lit(True).alias("asks")))
     rows.createOrReplaceTempView("walk_rows")
     return spark.sql("SELECT * FROM knn_walk(TABLE(walk_rows) PARTITION BY part)")

@@ -51,16 +51,32 @@ def ord3(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixture(table(spark, sf_dir, "orders"), "o_orderkey", 3, 64)
 
 
-def li3(spark: SparkSession, sf_dir: str, below: int | None = 500) -> DataFrame:
+def li3(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Line items as (quantity, price in thousands, discount in percent), one point per order line."""
     rows = table(spark, sf_dir, "lineitem")
-    rows = rows.where(F.col("l_orderkey") < below) if below else rows
     first = F.min(F.struct("l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount")).alias("x")
     one = rows.groupBy("l_orderkey", "l_linenumber").agg(first)
     point = F.array(F.col("x.l_quantity"), F.col("x.l_extendedprice") / 1000.0, F.col("x.l_discount") * 100.0)
     return one.select((F.col("l_orderkey") * 8 + F.col("l_linenumber")).cast("long").alias("node_id"), point.alias("point"))
 
 
+def part3(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Parts as (size, price in tens, length of the name)."""
+    point = F.array(F.col("p_size").cast("double"), F.col("p_retailprice") / 10.0, F.length("p_name").cast("double"))
+    return table(spark, sf_dir, "part").select(F.col("p_partkey").cast("long").alias("node_id"), point.alias("point"))
+
+
+def sup3(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Suppliers as (balance in thousands, nation, length of the name)."""
+    point = F.array(F.col("s_acctbal") / 1000.0, F.col("s_nationkey").cast("double"), F.length("s_name").cast("double"))
+    return table(spark, sf_dir, "supplier").select(F.col("s_suppkey").cast("long").alias("node_id"), point.alias("point"))
+
+
+def label(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Parts by their label: name, brand and type in a row, a short text each."""
+    return table(spark, sf_dir, "part").select(F.col("p_partkey").cast("long").alias("node_id"), F.concat_ws(" ", "p_name", "p_brand", "p_type").alias("point"))
+
+
 def emb64(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "embeddings").select(F.col("vec_id").cast("long").alias("node_id"), F.transform("embedding", lambda x: x.cast("double")).alias("point"))
 
@@ -99,7 +115,7 @@ def ev3(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "events").select(F.col("event_id").cast("long").alias("node_id"), point.alias("point"), "ts")
 
 
-POINT_SETS: dict[str, Callable[..., DataFrame]] = {"gm3": gm3, "gm20": gm20, "ord3": ord3, "li3": li3, "emb64": emb64, "emb20": emb20, "doc": doc, "page": page, "tok": tok, "ev3": ev3}
+POINT_SETS: dict[str, Callable[..., DataFrame]] = {"gm3": gm3, "gm20": gm20, "ord3": ord3, "li3": li3, "part3": part3, "sup3": sup3, "label": label, "emb64": emb64, "emb20": emb20, "doc": doc, "page": page, "tok": tok, "ev3": ev3}
 
 
 def added(points: DataFrame) -> DataFrame:

@@ -1,7 +1,8 @@
 """Versioned graph store: Parquet folders partitioned by part, and a small pointer that names the current version.
 
-A version is written whole and then pointed at, so readers never see half of one, and writing a version again
-(a retried micro-batch) replaces it with the same contents."""
+A version is written whole and then pointed at by a new pointer file, renamed into place; readers take the newest
+pointer, so a crash at any step leaves the version before it current, and nobody sees half of one. Writing a version
+again (a retried micro-batch) replaces it with the same contents."""
 
 from __future__ import annotations
 
@@ -29,14 +30,24 @@ class GraphStore:
             return None
         return "\n".join(r[0] for r in self.spark.read.text(f"{self.folder}/{name}").collect())
 
-    def _write_text(self, name: str, text: str) -> None:
-        temporary = self._path(f"{self.folder}/.{name}.tmp")
+    def _pointers(self) -> list[str]:
+        """Pointer files, oldest first."""
+        if not self._fs.exists(self._path(self.folder)):
+            return []
+        names = [s.getPath().getName() for s in self._fs.listStatus(self._path(self.folder))]
+        return sorted(n for n in names if n.startswith("current-") and n.endswith(".json"))
+
+    def _point(self, text: str) -> None:
+        old = self._pointers()
+        number = int(old[-1][8:-5]) + 1 if old else 0
+        temporary = self._path(f"{self.folder}/.pointer-{number:012d}.tmp")
         out = self._fs.create(temporary, True)
         out.write(bytearray(text.encode()))
         out.close()
-        final = self._path(f"{self.folder}/{name}")
-        self._fs.delete(final, False)
-        self._fs.rename(temporary, final)
+        if not self._fs.rename(temporary, self._path(f"{self.folder}/current-{number:012d}.json")):
+            raise OSError(f"another writer has put pointer {number} into {self.folder}")
+        for name in old[:-1]:  # the one before stays for readers that have just listed it
+            self._fs.delete(self._path(f"{self.folder}/{name}"), False)
 
     def write(self, graph: Graph, version: int | None = None) -> int:
         """Write a version and make it the current one."""
@@ -46,11 +57,12 @@ class GraphStore:
         graph.nodes.repartition(parts, "part").sortWithinPartitions("node_id").write.mode("overwrite").partitionBy("part").parquet(f"{at}/nodes")
         if graph.medoids is not None:
             graph.medoids.coalesce(1).write.mode("overwrite").parquet(f"{at}/medoids")
-        self._write_text("current.json", json.dumps({"version": version, "k": graph.k, "sim": graph.sim.name, "medoids": graph.medoids is not None}))
+        self._point(json.dumps({"version": version, "k": graph.k, "sim": graph.sim.name, "medoids": graph.medoids is not None}))
         return version
 
     def current(self) -> dict | None:
-        text = self._read_text("current.json")
+        names = self._pointers()
+        text = self._read_text(names[-1]) if names else None
         return json.loads(text) if text else None
 
     def read(self, sim: Sim, version: int | None = None, parts: list[int] | None = None) -> Graph:

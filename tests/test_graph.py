@@ -188,7 +188,7 @@ def test_store_versions(spark, tmp_path):
 
 
 def test_relational_twins(spark, data):
-    points = P.li3(spark, data, 100)
+    points = P.part3(spark, data)
     a, b = points.select(F.col("node_id").alias("a"), F.col("point").alias("p")), points.select(F.col("node_id").alias("b"), F.col("point").alias("q"))
     nested = a.join(b, F.col("a") < F.col("b")).where(F.sqrt(S.squared_distance(F.col("p"), F.col("q"))) <= 3.0).count()
     assert R.radius_graph(points, 3.0).count() == nested
