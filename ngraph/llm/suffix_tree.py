@@ -2,8 +2,8 @@
 
 Texts become symbol streams: words joined by one space, A-Z lowered, one end symbol. The tree is over symbols
 (letters, marks, digits, space, end, classes of other characters). Its candidate contexts are all runs of symbols seen
-SUPPORT * sqrt(total) times or more before another symbol, however long (up to DEPTH), so the tree grows with the
-corpus while its size stays within DEPTH * sqrt(total) / SUPPORT. A context that is frequent in the whole is frequent
+SUPPORT * total ** (2/3) times or more before another symbol, however long (up to DEPTH), so the tree grows with the
+corpus while its size stays within DEPTH * total ** (1/3) / SUPPORT. A context that is frequent in the whole is frequent
 in some chunk of it, so one pass proposes those of each chunk, with exact counts there, and a second pass counts the
 proposed ones over all training rows. A context stays if its next-symbol distribution diverges from its nearest kept
 suffix's by more than a description-length bound. Distributions are smoothed towards the suffix's. Scoring takes, at
@@ -32,11 +32,11 @@ from ngraph.llm.common import crc_mod, lean, materialise, parallelism, release_m
 from ngraph.llm.textkernel import Texts, Words, mix
 
 #: Longest context, in symbols; the frequent ones are far shorter but for repeated junk.
-DEPTH = 24
-#: A context is a candidate from this many times the root of the training symbols on, and from LEAST at least.
-SUPPORT, LEAST = 0.06, 16
-#: Text bytes of a chunk that proposes contexts.
-CHUNK_BYTES = 4_000_000
+DEPTH = 12
+#: A context is a candidate from this many times the squared cube root of the training symbols on, and from LEAST at least.
+SUPPORT, LEAST = 0.004, 16
+#: Symbols of a chunk that proposes contexts; some 20 bytes each.
+CHUNK = 16_000_000
 #: Weight of the suffix's distribution, in observations.
 PRIOR = 12.0
 #: Nats of gain that a context must bring for each symbol seen after it.
@@ -99,21 +99,19 @@ class Stream:
     def sums(self, values: np.ndarray) -> np.ndarray:
         return np.add.reduceat(values, self.first[:-1], dtype=np.float64) if len(self.first) > 1 else np.zeros(0)
 
-    def before(self, at: np.ndarray, k: int) -> np.ndarray:
-        """The symbols k places before; before a text's first stands one end symbol."""
-        return self.symbol[at - k]
 
-
-def frequent(stream: Stream, least: float, depth: int = DEPTH):
+def frequent(symbol: np.ndarray, since: np.ndarray, least: float, depth: int = DEPTH):
     """(depth, parent's code, symbol, code) of the contexts that precede a symbol `least` times or more, shorter ones first.
 
     Codes are 64-bit hashes of the symbols, nearest first; 0 is the empty context."""
-    at = np.arange(len(stream.symbol))
-    label, codes = np.zeros(len(at), np.int64), np.zeros(1, np.uint64)
+    at = np.arange(len(symbol), dtype=np.int32)
+    label, codes = np.zeros(len(at), np.int32), np.zeros(1, np.uint64)
     for k in range(1, depth + 1):
-        inside = stream.since[at] >= k - 1
-        at, label = at[inside], label[inside]
-        key = label * ALPHABET + stream.before(at, k)
+        if k > 1:
+            inside = since[at] >= k - 1
+            at, label = at[inside], label[inside]
+        key = label * np.int32(ALPHABET)
+        key += symbol[at - np.int32(k)]  # before a text's first symbol stands one end symbol
         seen = np.bincount(key, minlength=len(codes) * ALPHABET) >= least
         kept = np.flatnonzero(seen)
         if not len(kept):
@@ -121,39 +119,38 @@ def frequent(stream: Stream, least: float, depth: int = DEPTH):
         own = mix(codes[kept // ALPHABET] * _U(0x9E3779B97F4A7C15) + (kept % ALPHABET + 1).astype(np.uint64))
         yield np.full(len(kept), k, np.int32), codes[kept // ALPHABET], (kept % ALPHABET).astype(np.int32), own
         goes_on = seen[key]
-        at, label, codes = at[goes_on], (np.cumsum(seen) - 1)[key[goes_on]], own
+        at, label, codes = at[goes_on], (np.cumsum(seen, dtype=np.int32) - np.int32(1))[key[goes_on]], own
 
 
 PROPOSED = "depth int, parent long, symbol int, code long"
 
 
 def _chunks(batches, size: int):
-    """Texts of the batches, put together to about `size` bytes."""
+    """Symbols and places of the batches' texts, put together to about `size` symbols."""
     held, n = [], 0
     for piece in slices(batches, "text"):
-        held.append(piece.column("text"))
-        n += held[-1].nbytes
+        stream = Stream(Words(Texts(piece.column("text"))))
+        held.append((stream.symbol, stream.since))
+        n += len(stream.symbol)
         if n >= size:
-            yield pa.concat_arrays(held)
+            yield tuple(np.concatenate(x) for x in zip(*held, strict=True))
             held, n = [], 0
     if held:
-        yield pa.concat_arrays(held)
+        yield tuple(np.concatenate(x) for x in zip(*held, strict=True))
 
 
-def proposed(rows: DataFrame, least: float, total: int, chunk: int = CHUNK_BYTES) -> DataFrame:
+def proposed(rows: DataFrame, least: float, total: int, chunk: int = CHUNK) -> DataFrame:
     """Contexts that have their share of `least` in some chunk: all that are seen `least` times in the whole, and some more."""
 
     def run(batches):
-        known = np.zeros(0, np.uint64)
-        for texts in _chunks(batches, chunk):
-            stream = Stream(Words(Texts(texts)))
-            for depth, parent, symbol, code in frequent(stream, max(1.0, least * len(stream.symbol) / total)):
-                new = ~np.isin(code, known)
-                known = np.concatenate([known, code[new]])
-                yield pa.RecordBatch.from_arrays([pa.array(depth[new]), pa.array(parent[new].view(np.int64)), pa.array(symbol[new]), pa.array(code[new].view(np.int64))], ["depth", "parent", "symbol", "code"])
+        for symbols, since in _chunks(batches, chunk):
+            for depth, parent, symbol, code in frequent(symbols, since, max(1.0, least * len(symbols) / total)):
+                yield pa.RecordBatch.from_arrays([pa.array(depth), pa.array(parent.view(np.int64)), pa.array(symbol), pa.array(code.view(np.int64))], ["depth", "parent", "symbol", "code"])
+            del symbols, since
             release_memory()
 
-    return rows.mapInArrow(run, PROPOSED).distinct()
+    # small partitions are read together: a chunk's share of `least` must not fall to a few occurrences
+    return rows.coalesce(max(1, -(-total // chunk))).mapInArrow(run, PROPOSED).distinct()
 
 
 @dataclass
@@ -185,12 +182,12 @@ class Trie:
 
     def longest(self, stream: Stream) -> np.ndarray:
         """The node of the longest context before every symbol."""
-        at = np.arange(len(stream.symbol))
+        at = np.arange(len(stream.symbol), dtype=np.int32)
         out, node = np.zeros(len(at), np.int32), np.zeros(len(at), np.int32)
         for k in range(1, int(self.depth[-1]) + 1):
             inside = stream.since[at] >= k - 1
             at, node = at[inside], node[inside]
-            node = self.child[self.row[node], stream.before(at, k)]
+            node = self.child[self.row[node], stream.symbol[at - k]]
             there = node >= 0
             at, node = at[there], node[there]
             if not len(at):
@@ -280,14 +277,14 @@ def grown(trie: Trie, code: np.ndarray, n: np.ndarray, least: float, prior: floa
     return Tree(slim, state[needed], np.log10(rows).astype(np.float32).ravel(), _emission(emitted))
 
 
-def build(rows: DataFrame, least: float | None = None, chunk: int = CHUNK_BYTES) -> Tree:
+def build(rows: DataFrame, least: float | None = None, chunk: int = CHUNK) -> Tree:
     """The tree of the texts of rows (text). Contexts and their counts come to the driver: see the bound above."""
     total = rows.agg(F.sum(F.octet_length(F.coalesce("text", F.lit("")))).alias("n"), F.count("*").alias("rows")).first()
     total = (total["n"] or 0) + total["rows"]
     if not total:
         trie = Trie.of(*[np.zeros(0, np.int64)] * 3)
         return Tree(trie, np.zeros(1, np.int64), np.full(ALPHABET, -np.log10(ALPHABET), np.float32), _emission(np.zeros(_EMIT)))
-    least = max(LEAST, SUPPORT * total**0.5) if least is None else least
+    least = max(LEAST, SUPPORT * total ** (2 / 3)) if least is None else least
     found = materialise(proposed(rows, least, total, chunk), "contexts").toArrow()
     trie = Trie.from_codes(*(found.column(c).to_numpy() for c in ("depth", "parent", "symbol", "code")))
     del found
