@@ -2,8 +2,8 @@
 
 Texts become symbol streams: words joined by one space, A-Z lowered, one end symbol. The tree is over symbols
 (letters, marks, digits, space, end, classes of other characters). Its candidate contexts are all runs of symbols seen
-SUPPORT * total ** (2/3) times or more before another symbol, however long (up to DEPTH), so the tree grows with the
-corpus while its size stays within DEPTH * total ** (1/3) / SUPPORT. A context that is frequent in the whole is frequent
+SUPPORT * total ** POWER times or more before another symbol, of any length up to DEPTH, so the tree grows with the
+corpus while its size stays within DEPTH * total ** (1 - POWER) / SUPPORT. A context that is frequent in the whole is frequent
 in some chunk of it, so one pass proposes those of each chunk, with exact counts there, and a second pass counts the
 proposed ones over all training rows. A context stays if its next-symbol distribution diverges from its nearest kept
 suffix's by more than a description-length bound. Distributions are smoothed towards the suffix's. Scoring takes, at
@@ -32,9 +32,9 @@ from ngraph.llm.common import crc_mod, lean, materialise, parallelism, release_m
 from ngraph.llm.textkernel import Texts, Words, mix
 
 #: Longest context, in symbols; the frequent ones are far shorter but for repeated junk.
-DEPTH = 12
-#: A context is a candidate from this many times the squared cube root of the training symbols on, and from LEAST at least.
-SUPPORT, LEAST = 0.004, 16
+DEPTH = 8
+#: A context is a candidate from SUPPORT * total ** POWER occurrences on, total being the training symbols, and from LEAST at least.
+SUPPORT, POWER, LEAST = 0.0007, 0.77, 16
 #: Symbols of a chunk that proposes contexts; some 20 bytes each.
 CHUNK = 16_000_000
 #: Weight of the suffix's distribution, in observations.
@@ -100,26 +100,52 @@ class Stream:
         return np.add.reduceat(values, self.first[:-1], dtype=np.float64) if len(self.first) > 1 else np.zeros(0)
 
 
+def triples(symbol: np.ndarray) -> np.ndarray:
+    """Code of the three symbols before each place, nearest first; before a text's first symbol stands one end symbol."""
+    out = np.roll(symbol, 1).astype(np.int32) << np.int32(12)
+    out |= np.roll(symbol, 2).astype(np.int32) << np.int32(6)
+    out |= np.roll(symbol, 3)
+    return out
+
+
 def frequent(symbol: np.ndarray, since: np.ndarray, least: float, depth: int = DEPTH):
     """(depth, parent's code, symbol, code) of the contexts that precede a symbol `least` times or more, shorter ones first.
 
     Codes are 64-bit hashes of the symbols, nearest first; 0 is the empty context."""
-    at = np.arange(len(symbol), dtype=np.int32)
-    label, codes = np.zeros(len(at), np.int32), np.zeros(1, np.uint64)
-    for k in range(1, depth + 1):
-        if k > 1:
-            inside = since[at] >= k - 1
-            at, label = at[inside], label[inside]
+    three = triples(symbol)
+    whole, two = since >= 2, since >= 1
+    counts = [np.bincount(three >> 12, minlength=ALPHABET), np.bincount(three[two] >> 6, minlength=ALPHABET**2), np.bincount(three[whole], minlength=ALPHABET**3)]
+    codes, known = np.zeros(1, np.uint64), np.zeros(1, np.int64)  # of the level before: hashes, and where they stand in its table
+    for k in range(1, min(depth, 3) + 1):
+        kept = np.flatnonzero(counts[k - 1] >= least)
+        if not len(kept):
+            return
+        parent = codes[np.searchsorted(known, kept // ALPHABET)] if k > 1 else np.zeros(len(kept), np.uint64)
+        codes, known = _own(parent, kept % ALPHABET), kept
+        yield np.full(len(kept), k, np.int32), parent, (kept % ALPHABET).astype(np.int32), codes
+    label = np.full(ALPHABET**3, -1, np.int32)
+    label[known] = np.arange(len(known))
+    at = np.flatnonzero(whole & (label[three] >= 0)).astype(np.int32)
+    label = label[three[at]]
+    del three, whole, two
+    for k in range(4, depth + 1):
+        inside = since[at] >= k - 1
+        at, label = at[inside], label[inside]
         key = label * np.int32(ALPHABET)
-        key += symbol[at - np.int32(k)]  # before a text's first symbol stands one end symbol
+        key += symbol[at - np.int32(k)]
         seen = np.bincount(key, minlength=len(codes) * ALPHABET) >= least
         kept = np.flatnonzero(seen)
         if not len(kept):
             return
-        own = mix(codes[kept // ALPHABET] * _U(0x9E3779B97F4A7C15) + (kept % ALPHABET + 1).astype(np.uint64))
-        yield np.full(len(kept), k, np.int32), codes[kept // ALPHABET], (kept % ALPHABET).astype(np.int32), own
+        parent = codes[kept // ALPHABET]
+        codes = _own(parent, kept % ALPHABET)
+        yield np.full(len(kept), k, np.int32), parent, (kept % ALPHABET).astype(np.int32), codes
         goes_on = seen[key]
-        at, label, codes = at[goes_on], (np.cumsum(seen, dtype=np.int32) - np.int32(1))[key[goes_on]], own
+        at, label = at[goes_on], (np.cumsum(seen, dtype=np.int32) - np.int32(1))[key[goes_on]]
+
+
+def _own(parent: np.ndarray, symbol: np.ndarray) -> np.ndarray:
+    return mix(parent * _U(0x9E3779B97F4A7C15) + (symbol + 1).astype(np.uint64))
 
 
 PROPOSED = "depth int, parent long, symbol int, code long"
@@ -180,14 +206,40 @@ class Trie:
         by_code = np.argsort(codes, kind="stable")
         return cls.of(depth, by_code[np.searchsorted(codes[by_code], parent)], symbol)
 
+    def _step(self, node: np.ndarray, symbol: np.ndarray) -> np.ndarray:
+        return self.child[self.row[node], symbol]
+
+    def _near(self) -> np.ndarray:
+        """The deepest node of each code of three symbols."""
+        if not hasattr(self, "_table"):
+            code = np.arange(ALPHABET**3)
+            out = np.zeros(len(code), np.int32)
+            alive = code
+            for shift in (12, 6, 0):
+                to = self._step(out[alive], (code[alive] >> shift) % ALPHABET)
+                alive, to = alive[to >= 0], to[to >= 0]
+                out[alive] = to
+            self._table = out
+        return self._table
+
     def longest(self, stream: Stream) -> np.ndarray:
         """The node of the longest context before every symbol."""
-        at = np.arange(len(stream.symbol), dtype=np.int32)
-        out, node = np.zeros(len(at), np.int32), np.zeros(len(at), np.int32)
-        for k in range(1, int(self.depth[-1]) + 1):
-            inside = stream.since[at] >= k - 1
+        symbol, since, deepest = stream.symbol, stream.since, int(self.depth[-1])
+        out = self._near()[triples(symbol)]
+        early = np.flatnonzero(since < 2)  # their contexts end before three symbols
+        out[early] = 0
+        for at, k in ((early, 1), (early[since[early] == 1], 2)):
+            if k <= deepest:
+                at = at[self.depth[out[at]] == k - 1]
+                to = self._step(out[at], symbol[at - k])
+                out[at[to >= 0]] = to[to >= 0]
+        at = np.flatnonzero(self.depth[out] == 3).astype(np.int32)
+        at = at[since[at] >= 2]
+        node = out[at]
+        for k in range(4, deepest + 1):
+            inside = since[at] >= k - 1
             at, node = at[inside], node[inside]
-            node = self.child[self.row[node], stream.symbol[at - k]]
+            node = self._step(node, symbol[at - np.int32(k)])
             there = node >= 0
             at, node = at[there], node[there]
             if not len(at):
@@ -204,15 +256,20 @@ def _merge(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.n
     return keys[first], np.add.reduceat(counts, first)
 
 
+COUNTED = "bucket int, codes binary, counts binary"
+
+
 def next_counts(rows: DataFrame, trie: Trie) -> DataFrame:
-    """How often each symbol follows each node as the longest context (code >= 0: node and symbol), and of every character (code -1 - character)."""
+    """How often each symbol follows each node as the longest context (code >= 0: node and symbol), and of every character
+    (code -1 - character): packed arrays, one row a bucket of nodes."""
     held = rows.sparkSession.sparkContext.broadcast(trie)
+    buckets = parallelism(rows.sparkSession)
 
     def run(batches):
         parts, emitted = [], np.zeros(_EMIT, np.int64)
         for piece in slices(batches, "text"):
             stream = Stream(Words(Texts(piece.column("text"))))
-            codes = np.sort(held.value.longest(stream).astype(np.int64) * ALPHABET + stream.symbol)
+            codes = np.sort(held.value.longest(stream) * np.int64(ALPHABET) + stream.symbol)
             first = np.flatnonzero(np.append(True, codes[1:] != codes[:-1]))
             parts.append((codes[first], np.diff(np.append(first, len(codes)))))
             emitted += np.bincount(stream.emit, minlength=_EMIT)
@@ -221,9 +278,20 @@ def next_counts(rows: DataFrame, trie: Trie) -> DataFrame:
         if parts:
             keys, counts = _merge(parts)
             seen = np.flatnonzero(emitted)
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([keys, -1 - seen])), pa.array(np.concatenate([counts, emitted[seen]]))], ["code", "n"])
+            keys, counts = np.concatenate([keys, -1 - seen]), np.concatenate([counts, emitted[seen]])
+            bucket = (keys // ALPHABET) % buckets
+            order = np.argsort(bucket, kind="stable")
+            bounds = np.searchsorted(bucket[order], np.arange(buckets + 1)).tolist()
+            keys, counts = keys[order], counts[order].astype(np.uint32)
+            packed = [(k, keys[i:j].tobytes(), counts[i:j].tobytes()) for k, (i, j) in enumerate(zip(bounds[:-1], bounds[1:], strict=True)) if j > i]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*packed, strict=True), (pa.int32(), pa.binary(), pa.binary()), strict=True)], ["bucket", "codes", "counts"])
+
+    def add(table: pa.Table) -> pa.Table:
+        keys, counts = _joined(table, "codes", np.int64)[0], _joined(table, "counts", np.uint32)[0]
+        keys, counts = _merge([(keys, counts.astype(np.int64))])
+        return pa.table({"bucket": table.column("bucket").slice(0, 1), "codes": pa.array([keys.tobytes()], pa.binary()), "counts": pa.array([counts.tobytes()], pa.binary())})
 
-    return rows.mapInArrow(run, "code long, n long").groupBy("code").agg(F.sum("n").alias("n"))
+    return rows.mapInArrow(run, COUNTED).groupBy("bucket").applyInArrow(add, COUNTED)
 
 
 @dataclass
@@ -246,25 +314,42 @@ def grown(trie: Trie, code: np.ndarray, n: np.ndarray, least: float, prior: floa
     """The tree that the counts of next_counts leave of the candidates."""
     emitted = np.zeros(_EMIT)
     emitted[-1 - code[code < 0]] = n[code < 0]
-    seen = np.zeros((len(trie.suffix), ALPHABET), np.float32 if len(trie.suffix) > 1 << 20 else np.float64)
-    seen.reshape(-1)[code[code >= 0]] = n[code >= 0]
-    levels = np.searchsorted(trie.depth, np.arange(int(trie.depth[-1]) + 2))
-    for d in range(len(levels) - 2, 0, -1):  # a context is seen wherever a longer one is
-        np.add.at(seen, trie.suffix[levels[d] : levels[d + 1]], seen[levels[d] : levels[d + 1]])
+    keys, counts = _merge([(code[code >= 0], n[code >= 0])])
+    deepest = int(trie.depth[-1])
+    levels = np.searchsorted(trie.depth, np.arange(deepest + 2))
+    seen: list[tuple[np.ndarray, np.ndarray]] = [(keys[:0], counts[:0])] * (deepest + 1)
+    above_it = (keys[:0], counts[:0])
+    for d in range(deepest, -1, -1):  # a context is seen wherever a longer one is; nodes stand in order of depth
+        i, j = np.searchsorted(keys, np.array([levels[d], levels[d + 1]]) * ALPHABET)
+        seen[d] = _merge([(keys[i:j], counts[i:j]), above_it])
+        node, symbol = np.divmod(seen[d][0], ALPHABET)
+        above_it = (trie.suffix[node] * np.int64(ALPHABET) + symbol, seen[d][1])
     state = np.zeros(len(trie.suffix), np.int64)
-    logp = [(seen[:1] + 0.5) / (seen[:1].sum() + 0.5 * ALPHABET)]
-    rows = logp[0]
-    for d in range(1, len(levels) - 1):
+    first = np.zeros((1, ALPHABET))
+    first[0, seen[0][0]] = seen[0][1]
+    rows = [(first + 0.5) / (first.sum() + 0.5 * ALPHABET)]
+    rows_before, n_rows = rows[0], 1
+    for d in range(1, deepest + 1):
+        node, symbol = np.divmod(seen[d][0], ALPHABET)
         at = np.arange(levels[d], levels[d + 1])
-        here, times = seen[at], seen[at].sum(1)
-        above = rows[state[trie.suffix[at]]]
-        own = (here + prior * above) / (times[:, None] + prior)
-        stays = (times >= least) & ((here * np.log(own / above)).sum(1) > gain * (here > 0).sum(1))
-        state[at] = np.where(stays, len(rows) + np.cumsum(stays) - 1, state[trie.suffix[at]])
-        rows = np.concatenate([rows, own[stays]])
+        times = np.bincount(node - levels[d], weights=seen[d][1], minlength=len(at))
+        state[at] = state[trie.suffix[at]]
+        enough = np.flatnonzero(times >= least)
+        place = np.full(len(at), -1)
+        place[enough] = np.arange(len(enough))
+        use = place[node - levels[d]] >= 0
+        here = np.zeros((len(enough), ALPHABET))
+        here[place[node[use] - levels[d]], symbol[use]] = seen[d][1][use]
+        above = rows_before[state[at[enough]]]
+        own = (here + prior * above) / (times[enough][:, None] + prior)
+        stays = (here * np.log(own / above)).sum(1) > gain * (here > 0).sum(1)
+        state[at[enough[stays]]] = n_rows + np.arange(int(stays.sum()))
+        n_rows += int(stays.sum())
+        rows_before = np.concatenate([rows_before, own[stays]])
+    rows = rows_before
     needed = np.zeros(len(trie.suffix), bool)  # kept nodes and the way to them
     needed[0] = True
-    for d in range(len(levels) - 2, 0, -1):
+    for d in range(deepest, 0, -1):
         at = np.arange(levels[d], levels[d + 1])
         needed[at] |= state[at] != state[trie.suffix[at]]
         needed[trie.suffix[at[needed[at]]]] = True
@@ -284,12 +369,12 @@ def build(rows: DataFrame, least: float | None = None, chunk: int = CHUNK) -> Tr
     if not total:
         trie = Trie.of(*[np.zeros(0, np.int64)] * 3)
         return Tree(trie, np.zeros(1, np.int64), np.full(ALPHABET, -np.log10(ALPHABET), np.float32), _emission(np.zeros(_EMIT)))
-    least = max(LEAST, SUPPORT * total ** (2 / 3)) if least is None else least
+    least = max(LEAST, SUPPORT * total**POWER) if least is None else least
     found = materialise(proposed(rows, least, total, chunk), "contexts").toArrow()
     trie = Trie.from_codes(*(found.column(c).to_numpy() for c in ("depth", "parent", "symbol", "code")))
     del found
     counts = materialise(next_counts(rows, trie), "next-symbols").toArrow()
-    return grown(trie, counts.column("code").to_numpy(), counts.column("n").to_numpy(), least)
+    return grown(trie, _joined(counts, "codes", np.int64)[0], _joined(counts, "counts", np.int64)[0], least)
 
 
 def _emission(emitted: np.ndarray) -> np.ndarray:
