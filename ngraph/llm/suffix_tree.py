@@ -32,11 +32,11 @@ from ngraph.llm.common import crc_mod, lean, materialise, parallelism, release_m
 from ngraph.llm.textkernel import Texts, Words, mix
 
 #: Longest context, in symbols; the frequent ones are far shorter but for repeated junk.
-DEPTH = 8
+DEPTH = 7
 #: A context is a candidate from SUPPORT * total ** POWER occurrences on, total being the training symbols, and from LEAST at least.
 SUPPORT, POWER, LEAST = 0.0007, 0.77, 16
 #: Symbols of a chunk that proposes contexts; some 20 bytes each.
-CHUNK = 16_000_000
+CHUNK = 12_000_000
 #: Weight of the suffix's distribution, in observations.
 PRIOR = 12.0
 #: Nats of gain that a context must bring for each symbol seen after it.
@@ -68,7 +68,7 @@ _LOWER[65:91] += 32
 
 
 class Stream:
-    """Symbols of a slice of texts, the character that each stands for, and its place in its text."""
+    """Symbols of a slice of texts, and the character that each stands for."""
 
     def __init__(self, words: Words):
         texts = words.texts
@@ -94,54 +94,69 @@ class Stream:
         self.emit = np.zeros(n, np.int32)
         self.emit[at] = emit
         self.symbol = _CLASS[self.emit]
-        self.since = (np.arange(n) - np.repeat(self.first[:-1], counts + 1)).astype(np.int32)
 
     def sums(self, values: np.ndarray) -> np.ndarray:
         return np.add.reduceat(values, self.first[:-1], dtype=np.float64) if len(self.first) > 1 else np.zeros(0)
 
 
 def triples(symbol: np.ndarray) -> np.ndarray:
-    """Code of the three symbols before each place, nearest first; before a text's first symbol stands one end symbol."""
-    out = np.roll(symbol, 1).astype(np.int32) << np.int32(12)
-    out |= np.roll(symbol, 2).astype(np.int32) << np.int32(6)
-    out |= np.roll(symbol, 3)
+    """Code of the three symbols before each place, nearest first. Before a text stands the end symbol of another, beyond which
+    no context reaches: one that holds an end symbol is not extended."""
+    n = len(symbol)
+    wide = np.empty(n + 3, np.int32)
+    wide[3:] = symbol
+    wide[:3] = END
+    out = wide[2 : n + 2] << np.int32(12)
+    out |= wide[1 : n + 1] << np.int32(6)
+    out |= wide[:n]
     return out
 
 
-def frequent(symbol: np.ndarray, since: np.ndarray, least: float, depth: int = DEPTH):
+def _occurrences(key: np.ndarray, size: int, block: int = 1 << 21) -> np.ndarray:
+    out = np.zeros(size, np.int64)
+    for at in range(0, len(key), block):
+        out += np.bincount(key[at : at + block], minlength=size)
+    return out
+
+
+def frequent(symbol: np.ndarray, least: float, depth: int = DEPTH):
     """(depth, parent's code, symbol, code) of the contexts that precede a symbol `least` times or more, shorter ones first.
 
     Codes are 64-bit hashes of the symbols, nearest first; 0 is the empty context."""
     three = triples(symbol)
-    whole, two = since >= 2, since >= 1
-    counts = [np.bincount(three >> 12, minlength=ALPHABET), np.bincount(three[two] >> 6, minlength=ALPHABET**2), np.bincount(three[whole], minlength=ALPHABET**3)]
+    cube = _occurrences(three, ALPHABET**3).reshape(ALPHABET, ALPHABET, ALPHABET)
+    counts = [cube.sum((1, 2)), cube.sum(2), cube]
+    counts[1][END] = counts[2][END] = counts[2][:, END] = 0
     codes, known = np.zeros(1, np.uint64), np.zeros(1, np.int64)  # of the level before: hashes, and where they stand in its table
     for k in range(1, min(depth, 3) + 1):
-        kept = np.flatnonzero(counts[k - 1] >= least)
+        kept = np.flatnonzero(counts[k - 1].ravel() >= least)
         if not len(kept):
             return
         parent = codes[np.searchsorted(known, kept // ALPHABET)] if k > 1 else np.zeros(len(kept), np.uint64)
         codes, known = _own(parent, kept % ALPHABET), kept
         yield np.full(len(kept), k, np.int32), parent, (kept % ALPHABET).astype(np.int32), codes
     label = np.full(ALPHABET**3, -1, np.int32)
-    label[known] = np.arange(len(known))
-    at = np.flatnonzero(whole & (label[three] >= 0)).astype(np.int32)
-    label = label[three[at]]
-    del three, whole, two
+    open_ = known % ALPHABET != END
+    label[known[open_]] = np.flatnonzero(open_)
+    label = label[three]
+    del three
+    at = np.flatnonzero(label >= 0).astype(np.int32)
+    label = label[at]
     for k in range(4, depth + 1):
-        inside = since[at] >= k - 1
-        at, label = at[inside], label[inside]
         key = label * np.int32(ALPHABET)
         key += symbol[at - np.int32(k)]
-        seen = np.bincount(key, minlength=len(codes) * ALPHABET) >= least
+        seen = _occurrences(key, len(codes) * ALPHABET) >= least
         kept = np.flatnonzero(seen)
         if not len(kept):
             return
         parent = codes[kept // ALPHABET]
         codes = _own(parent, kept % ALPHABET)
         yield np.full(len(kept), k, np.int32), parent, (kept % ALPHABET).astype(np.int32), codes
-        goes_on = seen[key]
-        at, label = at[goes_on], (np.cumsum(seen, dtype=np.int32) - np.int32(1))[key[goes_on]]
+        label = np.where(seen, np.cumsum(seen, dtype=np.int32) - np.int32(1), np.int32(-1))
+        label.reshape(-1, ALPHABET)[:, END] = -1
+        label = label[key]
+        goes_on = label >= 0
+        at, label = at[goes_on], label[goes_on]
 
 
 def _own(parent: np.ndarray, symbol: np.ndarray) -> np.ndarray:
@@ -152,27 +167,26 @@ PROPOSED = "depth int, parent long, symbol int, code long"
 
 
 def _chunks(batches, size: int):
-    """Symbols and places of the batches' texts, put together to about `size` symbols."""
+    """Symbols of the batches' texts, put together to about `size`."""
     held, n = [], 0
     for piece in slices(batches, "text"):
-        stream = Stream(Words(Texts(piece.column("text"))))
-        held.append((stream.symbol, stream.since))
-        n += len(stream.symbol)
+        held.append(Stream(Words(Texts(piece.column("text")))).symbol)
+        n += len(held[-1])
         if n >= size:
-            yield tuple(np.concatenate(x) for x in zip(*held, strict=True))
+            yield np.concatenate(held)
             held, n = [], 0
     if held:
-        yield tuple(np.concatenate(x) for x in zip(*held, strict=True))
+        yield np.concatenate(held)
 
 
 def proposed(rows: DataFrame, least: float, total: int, chunk: int = CHUNK) -> DataFrame:
     """Contexts that have their share of `least` in some chunk: all that are seen `least` times in the whole, and some more."""
 
     def run(batches):
-        for symbols, since in _chunks(batches, chunk):
-            for depth, parent, symbol, code in frequent(symbols, since, max(1.0, least * len(symbols) / total)):
+        for symbols in _chunks(batches, chunk):
+            for depth, parent, symbol, code in frequent(symbols, max(1.0, least * len(symbols) / total)):
                 yield pa.RecordBatch.from_arrays([pa.array(depth), pa.array(parent.view(np.int64)), pa.array(symbol), pa.array(code.view(np.int64))], ["depth", "parent", "symbol", "code"])
-            del symbols, since
+            del symbols
             release_memory()
 
     # small partitions are read together: a chunk's share of `least` must not fall to a few occurrences
@@ -224,21 +238,13 @@ class Trie:
 
     def longest(self, stream: Stream) -> np.ndarray:
         """The node of the longest context before every symbol."""
-        symbol, since, deepest = stream.symbol, stream.since, int(self.depth[-1])
+        symbol = stream.symbol
         out = self._near()[triples(symbol)]
-        early = np.flatnonzero(since < 2)  # their contexts end before three symbols
-        out[early] = 0
-        for at, k in ((early, 1), (early[since[early] == 1], 2)):
-            if k <= deepest:
-                at = at[self.depth[out[at]] == k - 1]
-                to = self._step(out[at], symbol[at - k])
-                out[at[to >= 0]] = to[to >= 0]
-        at = np.flatnonzero(self.depth[out] == 3).astype(np.int32)
-        at = at[since[at] >= 2]
+        node = self.row[out]
+        at = np.flatnonzero(node > 0).astype(np.int32)  # with children; of depth 3, as shorter ones have been followed
+        at = at[self.depth[out[at]] == 3]
         node = out[at]
-        for k in range(4, deepest + 1):
-            inside = since[at] >= k - 1
-            at, node = at[inside], node[inside]
+        for k in range(4, int(self.depth[-1]) + 1):
             node = self._step(node, symbol[at - np.int32(k)])
             there = node >= 0
             at, node = at[there], node[there]
@@ -264,14 +270,15 @@ def next_counts(rows: DataFrame, trie: Trie) -> DataFrame:
     (code -1 - character): packed arrays, one row a bucket of nodes."""
     held = rows.sparkSession.sparkContext.broadcast(trie)
     buckets = parallelism(rows.sparkSession)
+    narrow = np.int32 if len(trie.suffix) * ALPHABET < 2**31 else np.int64
 
     def run(batches):
         parts, emitted = [], np.zeros(_EMIT, np.int64)
         for piece in slices(batches, "text"):
             stream = Stream(Words(Texts(piece.column("text"))))
-            codes = np.sort(held.value.longest(stream) * np.int64(ALPHABET) + stream.symbol)
+            codes = np.sort(held.value.longest(stream) * narrow(ALPHABET) + stream.symbol)
             first = np.flatnonzero(np.append(True, codes[1:] != codes[:-1]))
-            parts.append((codes[first], np.diff(np.append(first, len(codes)))))
+            parts.append((codes[first].astype(np.int64), np.diff(np.append(first, len(codes)))))
             emitted += np.bincount(stream.emit, minlength=_EMIT)
             if len(parts) >= 8:
                 parts = [_merge(parts)]
