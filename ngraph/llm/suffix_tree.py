@@ -112,19 +112,18 @@ def triples(symbol: np.ndarray) -> np.ndarray:
     return out
 
 
-def _occurrences(key: np.ndarray, size: int, block: int = 1 << 21) -> np.ndarray:
-    out = np.zeros(size, np.int64)
-    for at in range(0, len(key), block):
-        out += np.bincount(key[at : at + block], minlength=size)
-    return out
-
-
-def frequent(symbol: np.ndarray, least: float, depth: int = DEPTH):
+def frequent(symbol: np.ndarray, least: float, depth: int = DEPTH, block: int = 1 << 20):
     """(depth, parent's code, symbol, code) of the contexts that precede a symbol `least` times or more, shorter ones first.
 
-    Codes are 64-bit hashes of the symbols, nearest first; 0 is the empty context."""
-    three = triples(symbol)
-    cube = _occurrences(three, ALPHABET**3).reshape(ALPHABET, ALPHABET, ALPHABET)
+    Codes are 64-bit hashes of the symbols, nearest first; 0 is the empty context. Places are worked on in blocks, of which
+    only those with a context that may be extended are kept, with its number."""
+    # each block is read with the three symbols before it
+    spans = [(at, min(at + block, len(symbol))) for at in range(0, len(symbol), block)]
+    near = lambda i, j: triples(symbol[max(0, i - 3) : j])[min(i, 3) :]
+    cube = np.zeros(ALPHABET**3, np.int64)
+    for i, j in spans:
+        cube += np.bincount(near(i, j), minlength=len(cube))
+    cube = cube.reshape(ALPHABET, ALPHABET, ALPHABET)
     counts = [cube.sum((1, 2)), cube.sum(2), cube]
     counts[1][END] = counts[2][END] = counts[2][:, END] = 0
     codes, known = np.zeros(1, np.uint64), np.zeros(1, np.int64)  # of the level before: hashes, and where they stand in its table
@@ -138,14 +137,17 @@ def frequent(symbol: np.ndarray, least: float, depth: int = DEPTH):
     label = np.full(ALPHABET**3, -1, np.int32)
     open_ = known % ALPHABET != END
     label[known[open_]] = np.flatnonzero(open_)
-    label = label[three]
-    del three
-    at = np.flatnonzero(label >= 0).astype(np.int32)
-    label = label[at]
+    parts = []
+    for i, j in spans:
+        own = label[near(i, j)]
+        inside = np.flatnonzero(own >= 0)
+        parts.append(((inside + i).astype(np.int32), own[inside]))
     for k in range(4, depth + 1):
-        key = label * np.int32(ALPHABET)
-        key += symbol[at - np.int32(k)]
-        seen = _occurrences(key, len(codes) * ALPHABET) >= least
+        keys = lambda at, own: own * np.int32(ALPHABET) + symbol[at - np.int32(k)]  # noqa: B023, E731
+        seen = np.zeros(len(codes) * ALPHABET, np.int64)
+        for at, own in parts:
+            seen += np.bincount(keys(at, own), minlength=len(seen))
+        seen = seen >= least
         kept = np.flatnonzero(seen)
         if not len(kept):
             return
@@ -154,9 +156,10 @@ def frequent(symbol: np.ndarray, least: float, depth: int = DEPTH):
         yield np.full(len(kept), k, np.int32), parent, (kept % ALPHABET).astype(np.int32), codes
         label = np.where(seen, np.cumsum(seen, dtype=np.int32) - np.int32(1), np.int32(-1))
         label.reshape(-1, ALPHABET)[:, END] = -1
-        label = label[key]
-        goes_on = label >= 0
-        at, label = at[goes_on], label[goes_on]
+        for n, (at, own) in enumerate(parts):
+            own = label[keys(at, own)]
+            goes_on = own >= 0
+            parts[n] = at[goes_on], own[goes_on]
 
 
 def _own(parent: np.ndarray, symbol: np.ndarray) -> np.ndarray:
