@@ -34,9 +34,9 @@ from ngraph.llm.textkernel import Texts, Words, mix
 #: Longest context, in symbols; the frequent ones are far shorter but for repeated junk.
 DEPTH = 7
 #: A context is a candidate from SUPPORT * total ** POWER occurrences on, total being the training symbols, and from LEAST at least.
-SUPPORT, POWER, LEAST = 0.0007, 0.77, 16
+SUPPORT, POWER, LEAST = 0.00029, 0.82, 16
 #: Symbols of a chunk that proposes contexts; some 20 bytes each.
-CHUNK = 12_000_000
+CHUNK = 8_000_000
 #: Weight of the suffix's distribution, in observations.
 PRIOR = 12.0
 #: Nats of gain that a context must bring for each symbol seen after it.
@@ -268,12 +268,11 @@ def _merge(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.n
 COUNTED = "bucket int, codes binary, counts binary"
 
 
-def next_counts(rows: DataFrame, trie: Trie) -> DataFrame:
+def next_counts(rows: DataFrame, held, nodes: int) -> DataFrame:
     """How often each symbol follows each node as the longest context (code >= 0: node and symbol), and of every character
-    (code -1 - character): packed arrays, one row a bucket of nodes."""
-    held = rows.sparkSession.sparkContext.broadcast(trie)
+    (code -1 - character): packed arrays, one row a bucket of nodes. `held` is the broadcast trie."""
     buckets = parallelism(rows.sparkSession)
-    narrow = np.int32 if len(trie.suffix) * ALPHABET < 2**31 else np.int64
+    narrow = np.int32 if nodes * ALPHABET < 2**31 else np.int64
 
     def run(batches):
         parts, emitted = [], np.zeros(_EMIT, np.int64)
@@ -383,7 +382,9 @@ def build(rows: DataFrame, least: float | None = None, chunk: int = CHUNK) -> Tr
     found = materialise(proposed(rows, least, total, chunk), "contexts").toArrow()
     trie = Trie.from_codes(*(found.column(c).to_numpy() for c in ("depth", "parent", "symbol", "code")))
     del found
-    counts = materialise(next_counts(rows, trie), "next-symbols").toArrow()
+    held = rows.sparkSession.sparkContext.broadcast(trie)
+    counts = materialise(next_counts(rows, held, len(trie.suffix)), "next-symbols").toArrow()
+    held.unpersist()
     return grown(trie, _joined(counts, "codes", np.int64)[0], _joined(counts, "counts", np.int64)[0], least)
 
 
