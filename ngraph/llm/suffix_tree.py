@@ -266,6 +266,7 @@ def _merge(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.n
 
 
 COUNTED = "bucket int, codes binary, counts binary"
+STEPPED = "bucket int, first long, steps binary, counts binary"
 
 
 def next_counts(rows: DataFrame, held, nodes: int) -> DataFrame:
@@ -289,18 +290,21 @@ def next_counts(rows: DataFrame, held, nodes: int) -> DataFrame:
             seen = np.flatnonzero(emitted)
             keys, counts = np.concatenate([keys, -1 - seen]), np.concatenate([counts, emitted[seen]])
             bucket = (keys // ALPHABET) % buckets
-            order = np.argsort(bucket, kind="stable")
+            order = np.lexsort((keys, bucket))
             bounds = np.searchsorted(bucket[order], np.arange(buckets + 1)).tolist()
             keys, counts = keys[order], counts[order].astype(np.uint32)
-            packed = [(k, keys[i:j].tobytes(), counts[i:j].tobytes()) for k, (i, j) in enumerate(zip(bounds[:-1], bounds[1:], strict=True)) if j > i]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*packed, strict=True), (pa.int32(), pa.binary(), pa.binary()), strict=True)], ["bucket", "codes", "counts"])
+            for k, (i, j) in enumerate(zip(bounds[:-1], bounds[1:], strict=True)):  # codes rise within a bucket: steps are small
+                for at in np.split(np.arange(i, j), np.flatnonzero(np.diff(keys[i:j]) >= 2**32) + 1) if j > i else ():
+                    steps = np.diff(keys[at]).astype(np.uint32)
+                    yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), pa.array([int(keys[at[0]])]), pa.array([steps.tobytes()], pa.binary()), pa.array([counts[at].tobytes()], pa.binary())], ["bucket", "first", "steps", "counts"])
 
     def add(table: pa.Table) -> pa.Table:
-        keys, counts = _joined(table, "codes", np.int64)[0], _joined(table, "counts", np.uint32)[0]
+        keys = [np.append(0, np.cumsum(np.frombuffer(x, np.uint32), dtype=np.int64)) + i for i, x in zip(table.column("first").to_pylist(), table.column("steps").to_pylist(), strict=True)]
+        keys, counts = np.concatenate(keys), _joined(table, "counts", np.uint32)[0]
         keys, counts = _merge([(keys, counts.astype(np.int64))])
         return pa.table({"bucket": table.column("bucket").slice(0, 1), "codes": pa.array([keys.tobytes()], pa.binary()), "counts": pa.array([counts.tobytes()], pa.binary())})
 
-    return rows.mapInArrow(run, COUNTED).groupBy("bucket").applyInArrow(add, COUNTED)
+    return rows.mapInArrow(run, STEPPED).groupBy("bucket").applyInArrow(add, COUNTED)
 
 
 @dataclass
@@ -398,7 +402,7 @@ def _emission(emitted: np.ndarray) -> np.ndarray:
     return np.log10(np.maximum(smooth, 1e-12) / np.maximum(total[_CLASS], 1e-12)).astype(np.float32)
 
 
-PACKED = "bucket int, hashes binary, trained binary, pairs binary, pair_doc binary, pair_n binary, docs binary, idents binary, own binary"
+PACKED = "bucket int, hashes binary, trained binary, pairs binary, pair_doc binary, pair_n binary, docs binary, n_docs int, idents binary, own binary"
 
 
 def _pack(piece: pa.RecordBatch, tree: Tree, buckets: int):
@@ -423,18 +427,20 @@ def _pack(piece: pa.RecordBatch, tree: Tree, buckets: int):
     keys = keys[order]
     word_at = np.searchsorted(rank[order], np.arange(buckets + 1))
     pair_at = np.concatenate([[0], np.cumsum(pairs, dtype=np.int64)])[word_at]
-    ids, idents = (piece.column(c).to_numpy().tobytes() for c in ("row", "doc_id"))
+    ids, idents = (piece.column(c).to_numpy() for c in ("row", "doc_id"))
+    in_a_row = bool((np.diff(ids) == 1).all())  # rows of a slice are numbered in a row: the first number tells them all
+    ids, idents = (ids[:1] if in_a_row else ids).tobytes(), idents.tobytes()
     own = np.stack([words.count + 1.0, tree.scores(words)]).tobytes()
     home = int(keys[0] % np.uint64(buckets)) if len(keys) else 0
-    rows = [(b, keys[i:j].tobytes(), trained[i:j].tobytes(), pairs[i:j].tobytes(), pair_doc[s:t].tobytes(), pair_n[s:t].tobytes(), ids, idents, own if b == home else None) for b in range(buckets) for i, j, s, t in [(word_at[b], word_at[b + 1], pair_at[b], pair_at[b + 1])] if j > i or b == home]
-    kinds = [pa.int32(), *[pa.binary()] * 8]
-    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["bucket", "hashes", "trained", "pairs", "pair_doc", "pair_n", "docs", "idents", "own"])
+    rows = [(b, keys[i:j].tobytes(), trained[i:j].tobytes(), pairs[i:j].tobytes(), pair_doc[s:t].tobytes(), pair_n[s:t].tobytes(), ids, texts.n, *((idents, own) if b == home else (None, None))) for b in range(buckets) for i, j, s, t in [(word_at[b], word_at[b + 1], pair_at[b], pair_at[b + 1])] if j > i or b == home]
+    kinds = [pa.int32(), *[pa.binary()] * 6, pa.int32(), *[pa.binary()] * 2]
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["bucket", "hashes", "trained", "pairs", "pair_doc", "pair_n", "docs", "n_docs", "idents", "own"])
 
 
 _NO_ID = -(2**63)
 #: What a bucket adds to its documents, packed by hash of the document; one row more holds the bucket's own totals.
-PARTIAL = "target int, ids binary, idents binary, sums binary, train_tokens long, distinct long"
-SUMS = ("n_tokens", "tree", "logs", "known")
+PARTIAL = "target int, ids binary, logs binary, known binary, own_ids binary, idents binary, own binary, train_tokens long, distinct long"
+OWN, SUMS = ("n_tokens", "tree"), ("n_tokens", "tree", "logs", "known")
 SUMMED = "row long, doc_id long, " + ", ".join(f"{c} double" for c in SUMS) + ", train_tokens long, distinct long"
 
 
@@ -453,41 +459,46 @@ def _reduce(table: pa.Table, buckets: int) -> pa.Table:
     keys, inverse = np.unique(hashes, return_inverse=True)
     count = np.bincount(inverse, weights=trained, minlength=len(keys))
     of_pair = np.repeat(count[inverse], pairs)
-    flat, sizes = _joined(table, "docs", np.int64)
+    sizes = table.column("n_docs").to_numpy().astype(np.int64)
     base = np.concatenate([[0], np.cumsum(sizes)])
     place = pair_doc + np.repeat(base[:-1], pair_sizes)
     n = int(base[-1])
+    named = [np.frombuffer(x, np.int64) for x in table.column("docs").to_pylist()]
+    flat = np.concatenate([x if len(x) == m else x[0] + np.arange(m) for x, m in zip(named, sizes.tolist(), strict=True)]) if named else np.zeros(0, np.int64)
     logs = np.bincount(place, weights=pair_n * np.log10(of_pair + 0.1), minlength=n)
-    known = np.bincount(place, weights=pair_n * (of_pair > 0), minlength=n).astype(np.int64)
-    own = np.zeros((2, n))
-    for at, raw in zip(base.tolist(), table.column("own").to_pylist(), strict=False):
-        if raw is not None:
-            part = np.frombuffer(raw).reshape(2, -1)
-            own[:, at : at + part.shape[1]] = part
-    touched = np.flatnonzero((np.bincount(place, minlength=n) > 0) | (own[0] > 0))
-    flat, idents = flat[touched], _joined(table, "idents", np.int64)[0][touched]
-    sums = np.stack([own[0], own[1], logs, known], 1)[touched]
-    rank = (mix(flat.view(np.uint64)) % np.uint64(buckets)).astype(np.int64)
-    order = np.argsort(rank, kind="stable")
-    flat, idents, sums = flat[order], idents[order], sums[order]
-    bounds = np.searchsorted(rank[order], np.arange(buckets + 1)).tolist()
-    rows = [(t, flat[i:j].tobytes(), idents[i:j].tobytes(), sums[i:j].tobytes(), None, None) for t, (i, j) in enumerate(zip(bounds[:-1], bounds[1:], strict=True)) if j > i]
-    rows.append((-1, None, None, None, int(trained.sum(dtype=np.int64)), int((count > 0).sum())))
-    kinds = [pa.int32(), *[pa.binary()] * 3, pa.int64(), pa.int64()]
-    return pa.Table.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["target", "ids", "idents", "sums", "train_tokens", "distinct"])
+    known = np.bincount(place, weights=pair_n * (of_pair > 0), minlength=n).astype(np.uint32)
+    touched = np.flatnonzero(np.bincount(place, minlength=n) > 0)
+    home = [(i, np.frombuffer(x, np.int64), np.frombuffer(y).reshape(len(OWN), -1)) for i, x, y in zip(base[:-1].tolist(), table.column("idents").to_pylist(), table.column("own").to_pylist(), strict=True) if x is not None]
+    mine = np.concatenate([i + np.arange(len(x)) for i, x, _ in home]) if home else np.zeros(0, np.int64)
+    idents = np.concatenate([x for _, x, _ in home]) if home else np.zeros(0, np.int64)
+    own = np.concatenate([y.T for *_, y in home]) if home else np.zeros((0, len(OWN)))
+
+    def dealt_out(ids: np.ndarray, *columns: np.ndarray):
+        rank = (mix(ids.view(np.uint64)) % np.uint64(buckets)).astype(np.int64)
+        order = np.argsort(rank, kind="stable")
+        bounds = np.searchsorted(rank[order], np.arange(buckets + 1)).tolist()
+        return [[c[order][i:j].tobytes() for c in (ids, *columns)] for i, j in zip(bounds[:-1], bounds[1:], strict=True)]
+
+    parts = zip(dealt_out(flat[touched], logs[touched], known[touched]), dealt_out(flat[mine], idents, own), strict=True)
+    rows = [(t, *x, *y, None, None) for t, (x, y) in enumerate(parts) if x[0] or y[0]]
+    rows.append((-1, *[None] * 6, int(trained.sum(dtype=np.int64)), int((count > 0).sum())))
+    kinds = [pa.int32(), *[pa.binary()] * 6, pa.int64(), pa.int64()]
+    return pa.Table.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["target", "ids", "logs", "known", "own_ids", "idents", "own", "train_tokens", "distinct"])
 
 
 def _by_document(table: pa.Table) -> pa.Table:
     """One row a document with its sums; of the totals' target, one row with the totals alone."""
     whole = [sum(x or 0 for x in table.column(c).to_pylist()) for c in ("train_tokens", "distinct")]
+    names = ["row", "doc_id", *SUMS, "train_tokens", "distinct"]
     if table.column("target")[0].as_py() < 0:
-        return pa.Table.from_arrays([*[pa.nulls(1, pa.int64())] * 2, *[pa.nulls(1, pa.float64())] * len(SUMS), *(pa.array([x], pa.int64()) for x in whole)], ["row", "doc_id", *SUMS, "train_tokens", "distinct"])
-    ids, _ = _joined(table, "ids", np.int64)
-    sums = _joined(table, "sums", np.float64)[0].reshape(-1, len(SUMS))
-    keys, sample, inverse = np.unique(ids, return_index=True, return_inverse=True)
-    idents = _joined(table, "idents", np.int64)[0][sample]
-    columns = [pa.array(np.bincount(inverse, weights=sums[:, k], minlength=len(keys))) for k in range(len(SUMS))]
-    return pa.Table.from_arrays([pa.array(keys), pa.array(idents), *columns, *[pa.nulls(len(keys), pa.int64())] * 2], ["row", "doc_id", *SUMS, "train_tokens", "distinct"])
+        return pa.Table.from_arrays([*[pa.nulls(1, pa.int64())] * 2, *[pa.nulls(1, pa.float64())] * len(SUMS), *(pa.array([x], pa.int64()) for x in whole)], names)
+    keys, idents = _joined(table, "own_ids", np.int64)[0], _joined(table, "idents", np.int64)[0]  # every row has its own part once
+    own = _joined(table, "own", np.float64)[0].reshape(-1, len(OWN))
+    order = np.argsort(keys, kind="stable")
+    place = np.searchsorted(keys[order], _joined(table, "ids", np.int64)[0])
+    sums = [np.bincount(place, weights=_joined(table, c, kind)[0], minlength=len(keys)) for c, kind in (("logs", np.float64), ("known", np.uint32))]
+    columns = [pa.array(own[order, k].copy()) for k in range(len(OWN))] + [pa.array(x) for x in sums]
+    return pa.Table.from_arrays([pa.array(keys[order]), pa.array(idents[order]), *columns, *[pa.nulls(len(keys), pa.int64())] * 2], names)
 
 
 def scored(documents: DataFrame, train: Column, *, key: str = "doc_id", text: str = "text", least: float | None = None) -> DataFrame:
