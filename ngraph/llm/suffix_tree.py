@@ -259,8 +259,12 @@ class Trie:
 
 def _merge(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
     keys, counts = (np.concatenate(x) for x in zip(*parts, strict=True))
-    order = np.argsort(keys, kind="stable")
-    keys, counts = keys[order], counts[order]
+    if len(keys) and keys.min() >= 0 and keys.max() < 2**31 and counts.max() < 2**32:  # sorted as one number each
+        both = np.sort(keys << 32 | counts)
+        keys, counts = both >> 32, both & (2**32 - 1)
+    else:
+        order = np.argsort(keys, kind="stable")
+        keys, counts = keys[order], counts[order]
     first = np.flatnonzero(np.append(True, keys[1:] != keys[:-1]))
     return keys[first], np.add.reduceat(counts, first)
 
@@ -288,9 +292,9 @@ def next_counts(rows: DataFrame, held, nodes: int) -> DataFrame:
         if parts:
             keys, counts = _merge(parts)
             seen = np.flatnonzero(emitted)
-            keys, counts = np.concatenate([keys, -1 - seen]), np.concatenate([counts, emitted[seen]])
-            bucket = (keys // ALPHABET) % buckets
-            order = np.lexsort((keys, bucket))
+            keys, counts = np.concatenate([(-1 - seen)[::-1], keys]), np.concatenate([emitted[seen][::-1], counts])
+            bucket = ((keys // ALPHABET) % buckets).astype(np.uint16 if buckets < 2**16 else np.int64)
+            order = np.argsort(bucket, kind="stable")
             bounds = np.searchsorted(bucket[order], np.arange(buckets + 1)).tolist()
             keys, counts = keys[order], counts[order].astype(np.uint32)
             for k, (i, j) in enumerate(zip(bounds[:-1], bounds[1:], strict=True)):  # codes rise within a bucket: steps are small
