@@ -63,7 +63,7 @@ def _classes() -> np.ndarray:
 
 
 _CLASS = _classes()
-_LOWER = np.arange(256)
+_LOWER = np.arange(256, dtype=np.uint16)
 _LOWER[65:91] += 32
 
 
@@ -76,23 +76,23 @@ class Stream:
         keep = words.inside.copy()
         inner = np.flatnonzero(words.doc[1:] == words.doc[:-1]) if len(words.doc) else np.zeros(0, np.int64)
         keep[words.end[inner]] = True  # one separator after each word but a text's last
-        lead = np.zeros(len(data) + 1, np.int32)
-        is_lead = data >= 0xC0
-        lead[1:][is_lead] = (data[is_lead] & 0x3F).astype(np.int32) + 1
-        keep &= ~is_lead
-        place = np.flatnonzero(keep)
+        code = _LOWER[data]
+        code[~words.inside] = 32
+        code[code == 0] = 1  # code 0 is the end's
+        other = np.flatnonzero(data >= 0x80)
+        if len(other):  # a lead byte goes; a tail byte takes the lead just before it along
+            lead = data[other] >= 0xC0
+            before = np.where(other > 0, data[other - 1], 0)
+            known = np.where(before >= 0xC0, (before & 0x3F).astype(np.int32) + 1, 0)
+            code[other] = 256 + known * 64 + (data[other] & 0x3F)
+            keep[other[lead]] = False
         counts = texts.per_text(keep)
-        at = np.arange(len(place)) + np.repeat(np.arange(texts.n), counts)
-        byte = data[place]
-        emit = _LOWER[byte].astype(np.int32)
-        tail = byte >= 0x80
-        emit[tail] = 256 + lead[place[tail]] * 64 + (byte[tail] & 0x3F)
-        emit[~words.inside[place]] = 32
-        emit[emit == 0] = 1  # code 0 is the end's
         self.first = np.concatenate([[0], np.cumsum(counts + 1)])
         n = int(self.first[-1])
-        self.emit = np.zeros(n, np.int32)
-        self.emit[at] = emit
+        body = np.ones(n, bool)
+        body[self.first[1:] - 1] = False
+        self.emit = np.zeros(n, np.uint16)
+        self.emit[body] = code[keep]
         self.symbol = _CLASS[self.emit]
 
     def sums(self, values: np.ndarray) -> np.ndarray:
