@@ -1,6 +1,7 @@
 """The experiment workloads: each sweeps one parameter and reports accuracy and cost, a row per setting.
 
-Sizes follow the tables they are given; results are one-row measures, so only those come to the driver."""
+Sizes follow the tables they are given; results are one-row measures, so only those come to the driver. Defaults are a few
+settings of one data set; the parameters take the whole ranges and any of DATASETS."""
 
 from __future__ import annotations
 
@@ -60,7 +61,7 @@ def totals(costs: DataFrame) -> dict[str, int]:
     return costs.agg(*(F.sum(c).alias(c) for c in costs.columns if c not in ("batch",))).first().asDict()
 
 
-def quality_growth(spark: SparkSession, sf_dir: str, datasets=("gm3",), steps: int = 10) -> DataFrame:
+def quality_growth(spark: SparkSession, sf_dir: str, datasets=("gm3",), steps: int = 4) -> DataFrame:
     """Accuracy after each of several rounds of additions, against the exact graph of everything so far."""
     rows = []
     for name in datasets:
@@ -78,7 +79,7 @@ def quality_growth(spark: SparkSession, sf_dir: str, datasets=("gm3",), steps: i
     return spark.createDataFrame(rows, "dataset string, step int, n long, na long, ec long, q double, recall double")
 
 
-def parallelism(spark: SparkSession, sf_dir: str, datasets=("gm3", "label"), parts=(1, 2, 4, 8, 16)) -> DataFrame:
+def parallelism(spark: SparkSession, sf_dir: str, datasets=("gm3",), parts=(1, 2, 4, 8, 16)) -> DataFrame:
     """The same additions on more and more partitions: accuracy, time, climbs stuck at a cut edge."""
     rows = []
     for name in datasets:
@@ -104,7 +105,7 @@ def depth(spark: SparkSession, sf_dir: str, datasets=("gm3",), depths=(0, 1, 2,
     return spark.createDataFrame(rows, "dataset string, depth int, q double, search_sims long, update_sims long, bound long")
 
 
-def search_speedup(spark: SparkSession, sf_dir: str, datasets=("gm3", "label"), speedups=(1.0, 2.0, 4.0, 8.0, 16.0, 32.0)) -> DataFrame:
+def search_speedup(spark: SparkSession, sf_dir: str, datasets=("gm3",), speedups=(1.0, 2.0, 4.0, 8.0, 16.0, 32.0)) -> DataFrame:
     """Smaller and smaller search budgets."""
     rows = []
     for name in datasets:
@@ -117,7 +118,7 @@ def search_speedup(spark: SparkSession, sf_dir: str, datasets=("gm3", "label"),
     return spark.createDataFrame(rows, "dataset string, speedup double, q double, search_sims long, update_sims long")
 
 
-def expansion(spark: SparkSession, sf_dir: str, datasets=("gm3", "label"), values=(1.01, 1.05, 1.1, 1.2, 1.5, 2.0, 3.0, 4.5, 6.0, None)) -> DataFrame:
+def expansion(spark: SparkSession, sf_dir: str, datasets=("gm3", "label"), values=(1.01, 1.1, 1.5, 2.0, 4.5, None)) -> DataFrame:
     """How bad a start must be to be dropped; no value means that none is."""
     rows = []
     for name in datasets:
@@ -130,7 +131,7 @@ def expansion(spark: SparkSession, sf_dir: str, datasets=("gm3", "label"), value
     return spark.createDataFrame(rows, "dataset string, e double, q double, sims long, rejected_starts long")
 
 
-def dimension(spark: SparkSession, sf_dir: str, datasets=("gm20", "emb20"), ks=(5, 10, 15, 20, 30)) -> DataFrame:
+def dimension(spark: SparkSession, sf_dir: str, datasets=("gm20", "emb20"), ks=(5, 10, 20)) -> DataFrame:
     """Neighbours per node in high dimension."""
     rows = []
     for name in datasets:
@@ -141,7 +142,7 @@ def dimension(spark: SparkSession, sf_dir: str, datasets=("gm20", "emb20"), ks=(
     return spark.createDataFrame(rows, "dataset string, k int, q double")
 
 
-def partitioning(spark: SparkSession, sf_dir: str, datasets=("gm3", "label"), p: int = 4, sweeps=(1, 2, 3, 5, 10)) -> DataFrame:
+def partitioning(spark: SparkSession, sf_dir: str, datasets=("gm3",), p: int = 4, sweeps=(1, 3)) -> DataFrame:
     """No partitioning, random placement, full sweeps and the sampled form."""
     rows = []
     for name in datasets:
@@ -156,7 +157,7 @@ def partitioning(spark: SparkSession, sf_dir: str, datasets=("gm3", "label"), p:
     return spark.createDataFrame(rows, "dataset string, method string, q double, edge_cut double, balance double")
 
 
-def scalability(spark: SparkSession, sf_dir: str, parts=(1, 2, 4, 8), per_part: int | None = None, adds: int = 100, truths: int = 200) -> DataFrame:
+def scalability(spark: SparkSession, sf_dir: str, parts=(1, 2, 4), per_part: int | None = None, adds: int = 100, truths: int = 200) -> DataFrame:
     """Nodes per partition fixed, partitions growing; accuracy on the exact lists of a few nodes."""
     points = materialise(P.ord3(spark, sf_dir), "points")
     per_part = per_part or max(100, points.count() // (2 * max(parts) + 1))
@@ -175,7 +176,7 @@ def scalability(spark: SparkSession, sf_dir: str, parts=(1, 2, 4, 8), per_part:
     return spark.createDataFrame(rows, "p int, n long, q double, recall double, seconds double, nodes_per_second double")
 
 
-def removals(spark: SparkSession, sf_dir: str, datasets=("gm3", "label"), shares=(0.005, 0.02, 0.05), depths=(0, 1, 2, 3)) -> DataFrame:
+def removals(spark: SparkSession, sf_dir: str, datasets=("gm3",), shares=(0.005, 0.02, 0.05), depths=(0, 1, 2, 3)) -> DataFrame:
     """Accuracy and evaluations of removals, against the naive ones."""
     rows = []
     for name in datasets:
@@ -264,11 +265,11 @@ def repeated_search(spark: SparkSession, sf_dir: str, times: int = 3) -> DataFra
 
 
 def quality_growth_text(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quality_growth(spark, sf_dir, ("label",))
+    return quality_growth(spark, sf_dir, ("label",), 2)
 
 
 def depth_text(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return depth(spark, sf_dir, ("label",))
+    return depth(spark, sf_dir, ("label",), (0, 2))
 
 
 WORKLOADS = {
