@@ -80,3 +80,18 @@ def test_other_values_take_tiles(spark):
     assert cells.fits(frame(spark, [[1.0], [float("nan")]], sim), sim) == (2, 0)
     assert cells.fits(frame(spark, [[1.0], [1.0, 2.0]], sim), sim) == (2, 0)
     assert cells.fits(frame(spark, ["a"], S.jaro_winkler()), S.jaro_winkler()) == (1, 0)
+
+
+#: Queries over exact graphs in few dimensions.
+BY_CELLS = ["exact_search"]
+
+
+@pytest.mark.parametrize("name", BY_CELLS)
+def test_query_makes_no_tiles(spark, small, data, monkeypatch, name):
+    from ngraph.plans import graph_queries
+
+    def tiles(*_):
+        raise AssertionError("every point in every block")
+
+    monkeypatch.setattr(exact, "_tiles", tiles)
+    assert graph_queries.QUERIES[name](spark, data).count() > 0
