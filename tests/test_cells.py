@@ -95,3 +95,10 @@ def test_query_makes_no_tiles(spark, small, data, monkeypatch, name):
 
     monkeypatch.setattr(exact, "_tiles", tiles)
     assert graph_queries.QUERIES[name](spark, data).count() > 0
+
+
+@pytest.mark.parametrize("name", ["cost_bounds", "eager_model", "source_mixture"])
+def test_query_reads_a_given_table(spark, data, name):
+    from ngraph.plans import graph_queries, streaming_queries  # noqa: F401  (registers)
+
+    assert [f for f in graph_queries.QUERIES[name](spark, data).inputFiles() if f.endswith((f"{data}/lineitem.parquet", f"{data}/part.parquet"))]
