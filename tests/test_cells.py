@@ -102,3 +102,20 @@ def test_query_reads_a_given_table(spark, data, name):
     from ngraph.plans import graph_queries, streaming_queries  # noqa: F401  (registers)
 
     assert [f for f in graph_queries.QUERIES[name](spark, data).inputFiles() if f.endswith((f"{data}/lineitem.parquet", f"{data}/part.parquet"))]
+
+
+def test_climbs_cross_regions(spark, small, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from ngraph.operators import search
+
+    sim, rng = S.euclidean(3), np.random.default_rng(4)
+    graph = exact.build_graph(frame(spark, np.round(rng.uniform(0, 5, (500, 3)), 1).tolist(), sim), 6, sim)
+    asks = frame(spark, rng.uniform(0, 5, (60, 3)).tolist(), sim, range(1000, 1060)).select(F.col("node_id").alias("query_id"), "point", F.lit(0).cast("long").alias("start"))
+    asks = asks.unionByName(frame(spark, [[1.0, 1.0, 1.0]], sim, [2000]).select(F.col("node_id").alias("query_id"), "point", F.lit(-7).cast("long").alias("start")))
+    expected = held(search._climb_by_steps(graph, search._climb_starts(graph, asks)))
+    monkeypatch.setattr(search, "REGION", 60)
+    monkeypatch.setattr(search, "CLIMBS", 7)
+    monkeypatch.setattr(search, "_climb_by_steps", None)  # a join a step
+    got = held(search.climb_single(graph, asks))
+    assert got == expected and len(got) == 60 and max(r[3] for r in got) > 3
