@@ -119,3 +119,16 @@ def test_climbs_cross_regions(spark, small, monkeypatch):
     monkeypatch.setattr(search, "_climb_by_steps", None)  # a join a step
     got = held(search.climb_single(graph, asks))
     assert got == expected and len(got) == 60 and max(r[3] for r in got) > 3
+
+
+def test_components_of_long_paths_take_few_rounds(spark, monkeypatch):
+    from ngraph.operators import components as C
+
+    n, rounds = 400, []
+    real = C.materialise
+    monkeypatch.setattr(C, "materialise", lambda df, tag: rounds.append(tag) or real(df, tag))
+    rows = [(i, i + 1) for i in range(10, n)] + [(5000, 5002), (5002, 5001), (7, 7)] + [(9000, 9001 + i) for i in range(50)]
+    got = held(C.components(spark.createDataFrame(rows, "src long, dst long")))
+    assert got == {(i, 10) for i in range(10, n + 1)} | {(i, 5000) for i in (5000, 5001, 5002)} | {(i, 9000) for i in range(9000, 9051)}
+    assert rounds.count("component-tops") <= 7 and rounds.count("component-edges") <= 7
+    assert C.components(spark.createDataFrame([(1, 1)], "src long, dst long")).count() == 0
