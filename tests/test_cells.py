@@ -132,3 +132,14 @@ def test_components_of_long_paths_take_few_rounds(spark, monkeypatch):
     assert got == {(i, 10) for i in range(10, n + 1)} | {(i, 5000) for i in (5000, 5001, 5002)} | {(i, 9000) for i in range(9000, 9051)}
     assert rounds.count("component-tops") <= 7 and rounds.count("component-edges") <= 7
     assert C.components(spark.createDataFrame([(1, 1)], "src long, dst long")).count() == 0
+
+
+def test_hops_both_ways_write_no_second_copy_of_the_edges(spark, data, monkeypatch):
+    from ngraph.operators import partition
+    from ngraph.plans import graph_queries
+
+    tags = []
+    real = partition.materialise
+    monkeypatch.setattr(partition, "materialise", lambda df, tag: tags.append(tag) or real(df, tag))
+    assert graph_queries.QUERIES["hop_distance"](spark, data).count() > 0
+    assert "hop-edges" not in tags
