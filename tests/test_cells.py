@@ -143,3 +143,17 @@ def test_hops_both_ways_write_no_second_copy_of_the_edges(spark, data, monkeypat
     monkeypatch.setattr(partition, "materialise", lambda df, tag: tags.append(tag) or real(df, tag))
     assert graph_queries.QUERIES["hop_distance"](spark, data).count() > 0
     assert "hop-edges" not in tags
+
+
+def test_medoids_by_bounds_equal_all_totals(spark, small, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from ngraph.operators import partition
+
+    sim = S.euclidean()
+    points = frame(spark, clouds(3), sim).where("node_id < 599").withColumn("part", (F.col("node_id") % 3).cast("int"))
+    expected = partition._tiled_medoids(points, sim, "distance").collect()
+    monkeypatch.setattr(partition, "_tiled_medoids", None)
+    assert {tuple(map(str, r)) for r in partition.recompute_medoids(points, sim).collect()} == {tuple(map(str, r)) for r in expected}
+    able = partition._able(points, points, cells.cut(points, 599, 3))
+    assert 3 <= able.count() < 599
