@@ -83,7 +83,7 @@ def test_other_values_take_tiles(spark):
 
 
 #: Queries over exact graphs in few dimensions.
-BY_CELLS = ["exact_search", "edge_cut", "remove_cost", "naive_add", "exact_knn_pivot", "remove_affected", "naive_remove", "remove_nodes", "remove_candidates"]
+BY_CELLS = ["exact_search", "edge_cut", "remove_cost", "naive_add", "exact_knn_pivot", "remove_affected", "heuristic_agreement", "naive_remove", "remove_nodes", "remove_candidates"]
 
 
 @pytest.mark.parametrize("name", BY_CELLS)
