@@ -157,3 +157,16 @@ def test_medoids_by_bounds_equal_all_totals(spark, small, monkeypatch):
     assert {tuple(map(str, r)) for r in partition.recompute_medoids(points, sim).collect()} == {tuple(map(str, r)) for r in expected}
     able = partition._able(points, points, cells.cut(points, 599, 3))
     assert 3 <= able.count() < 599
+
+
+def test_points_are_shuffled_once_and_lists_not_at_all(spark, small):
+    import re
+
+    found = cells.found(frame(spark, clouds(3), S.euclidean()), None, 7, S.euclidean(), cells.cut(frame(spark, clouds(3), S.euclidean()), 600, 3))
+    assert found.count() == 600
+    rows = found.where("ident >= 0")
+    rows.collect()
+    plan = re.split("== Initial Plan ==", rows._jdf.queryExecution().executedPlan().toString())[0]
+    assert plan.count("ReusedExchange") >= 2
+    # what other cells found goes home; a cell's own lists stay where they are made
+    assert len(re.findall(r"Exchange hashpartitioning", plan)) - plan.count("ReusedExchange") == 3
