@@ -170,3 +170,26 @@ def test_points_are_shuffled_once_and_lists_not_at_all(spark, small):
     assert plan.count("ReusedExchange") >= 2
     # what other cells found goes home; a cell's own lists stay where they are made
     assert len(re.findall(r"Exchange hashpartitioning", plan)) - plan.count("ReusedExchange") == 3
+
+
+def test_raw_visits_follow_no_group(spark, monkeypatch):
+    from ngraph.operators import propagate
+
+    sizes = []
+    real = propagate.materialise
+    monkeypatch.setattr(propagate, "materialise", lambda df, tag: sizes.append((tag, real(df, tag).count())) or real(df, tag))
+    edges = spark.createDataFrame([(i, (i + s) % 30) for i in range(30) for s in (1, 2, 5)] + [(30, 3), (31, 32)], "src long, dst long")
+    starts = spark.createDataFrame([(g, (g * 7 + s) % 33) for g in range(200) for s in range(3)] + [(500, 32), (501, 99)], "group_id long, node_id long")
+    got = {tuple(r) for r in propagate.raw_visits(edges, starts, 3).collect()}
+    near, expected = {}, set()
+    for a, b in edges.collect():
+        near.setdefault(a, []).append(b)
+    groups = {}
+    for g, n in starts.distinct().collect():
+        groups.setdefault(g, []).append(n)
+    for g, level in groups.items():
+        for depth in range(4):
+            expected |= {(g, depth, len(level))} if level else set()
+            level = [b for a in level for b in near.get(a, [])]
+    assert got == expected
+    assert all(n <= 32 for tag, n in sizes if tag == "visits")
