@@ -193,3 +193,21 @@ def test_raw_visits_follow_no_group(spark, monkeypatch):
             level = [b for a in level for b in near.get(a, [])]
     assert got == expected
     assert all(n <= 32 for tag, n in sizes if tag == "visits")
+
+
+def test_many_groups_walk_inside_regions(spark, small, monkeypatch):
+    from ngraph.operators import propagate
+
+    sim, rng = S.euclidean(3), np.random.default_rng(6)
+    graph = exact.build_graph(frame(spark, np.round(rng.uniform(0, 5, (500, 3)), 1).tolist(), sim), 6, sim)
+    rows = [(g, int(x)) for g in range(90) for x in rng.integers(0, 500, 1 + g % 3)] + [(7, 9999), (1000, 9999), (1001, -5)]
+    starts = spark.createDataFrame(rows, "group_id long, node_id long")
+    for name, value in (("REGION", 60), ("BROADCAST_FRONTIER", 0), ("LOT", 7), ("AT_ONCE", 2)):
+        monkeypatch.setattr(propagate, name, value)
+    for depth in (0, 1, 2, 4):
+        expected = held(propagate.reach(graph.edges, starts, depth))
+        monkeypatch.setattr(propagate, "reach", None)  # a join a hop
+        assert held(propagate.reach_near(graph, starts, depth)) == expected
+        monkeypatch.undo()
+        for name, value in (("REGION", 60), ("BROADCAST_FRONTIER", 0), ("LOT", 7), ("AT_ONCE", 2)):
+            monkeypatch.setattr(propagate, name, value)
