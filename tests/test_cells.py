@@ -211,3 +211,14 @@ def test_many_groups_walk_inside_regions(spark, small, monkeypatch):
         monkeypatch.undo()
         for name, value in (("REGION", 60), ("BROADCAST_FRONTIER", 0), ("LOT", 7), ("AT_ONCE", 2)):
             monkeypatch.setattr(propagate, name, value)
+
+
+def test_many_dimensions_have_large_cells(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    points = spark.range(30_000).select(F.col("id").alias("node_id"), F.array(*(F.rand(a) for a in range(20))).alias("point"))
+    assert cells.cut(points, 30_000, 20).cells == 1  # a point is sent to every cell near it
+    monkeypatch.setattr(cells, "SMALL", 40)
+    monkeypatch.setattr(cells, "LARGE", 300)  # bounds from a part of a cell's points
+    sim, some = S.euclidean(), clouds(20)
+    assert held(exact.build_blocked(frame(spark, some, sim), 7, sim)) == brute(range(600), some, range(600), some, 7, sim)
